@@ -474,7 +474,7 @@ def op_diff(spark, d):
     return relational.plan_diff(w2(spark, d), w2(spark, d, strategy="param_sets"))
 
 
-@_add("op_range_join_events", "SELECT a.event_id, b.event_id AS purchase_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.event_type = 'purchase' AND epoch_us(a.ts) >= epoch_us(b.ts) AND epoch_us(a.ts) < epoch_us(b.ts) + 3600 * 1000000")
+@_add("op_range_join_events", "SELECT a.event_id, b.event_id AS purchase_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.event_type = 'purchase' AND epoch_us(a.ts) >= epoch_us(b.ts) AND epoch_us(a.ts) < epoch_us(b.ts) + 3600000000::BIGINT")
 def op_range(spark, d):
     ev = load(spark, d, "events").withColumn("t", F.unix_micros(F.col("ts").cast("timestamp")))
     spans = ev.filter("event_type = 'purchase'").select("user_id", F.col("event_id").alias("purchase_id"), F.col("t").alias("low"), (F.col("t") + 3_600_000_000).alias("high"))
