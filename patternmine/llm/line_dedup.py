@@ -56,7 +56,8 @@ def line_dedup(docs: DataFrame, width: int = WIDTH) -> DataFrame:
     found = windows(base, width)
     later = join_hot(found, repeated(found), ["k1", "k2"], "n").filter(F.col("first").isNotNull() & (F.struct("doc_id", "pos") > F.col("first")))
     covers = later.groupBy("doc_id").agg(F.collect_set("pos").alias("__starts"))
-    joined = base.join(covers, "doc_id", "left")
+    # the covers are the small side: hashed, so that texts are neither sorted nor held
+    joined = base.join(covers.hint("shuffle_hash"), "doc_id", "left")
     return joined.select("doc_id", *_rewritten(width))
 
 
@@ -77,7 +78,7 @@ def dedup_documents(docs: DataFrame, width: int = WIDTH) -> DataFrame:
     found = windows(docs.select("doc_id", "text"), width)
     later = join_hot(found, repeated(found), ["k1", "k2"], "n").filter(F.col("first").isNotNull() & (F.struct("doc_id", "pos") > F.col("first")))
     covers = later.groupBy(F.col("doc_id")).agg(F.collect_set("pos").alias("__starts"))
-    joined = docs.join(covers, "doc_id", "left")
+    joined = docs.join(covers.hint("shuffle_hash"), "doc_id", "left")
     _, gone, text = _rewritten(width)
     out = joined.withColumn("__gone", gone).withColumn("text", text)
     return out.filter((F.col("__gone") == 0) | (F.col("text") != "")).select(*docs.columns)
