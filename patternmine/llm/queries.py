@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 from patternmine.llm import line_dedup as _lines
+from patternmine.llm import matroska as _matroska
 from patternmine.llm import mixing as _mixing
+from patternmine.llm import simhash as _simhash
 from patternmine.sources.readers import load
 
 TABLE: dict = {}
@@ -30,6 +32,16 @@ def op2(spark, d):
     return _mixing.mix(load(spark, d, "documents").select("doc_id", "source", "text"))
 
 
+@_add("op3_fingerprints")
+def op3(spark, d):
+    return _simhash.fingerprint_report(load(spark, d, "documents").select("doc_id", "text"))
+
+
+@_add("op4_matroska")
+def op4(spark, d):
+    return _matroska.media_report(load(spark, d, "documents"))
+
+
 def queries() -> dict:
     return dict(TABLE)
 
