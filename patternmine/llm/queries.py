@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
+from patternmine.llm import chat as _chat
+from patternmine.llm import language as _language
 from patternmine.llm import line_dedup as _lines
 from patternmine.llm import matroska as _matroska
 from patternmine.llm import mixing as _mixing
+from patternmine.llm import quality as _quality
 from patternmine.llm import simhash as _simhash
+from patternmine.llm import viterbi as _viterbi
 from patternmine.sources.readers import load
 
 TABLE: dict = {}
@@ -42,6 +46,31 @@ def op4(spark, d):
     return _matroska.media_report(load(spark, d, "documents"))
 
 
+@_add("op5_sentencepiece")
+def op5(spark, d):
+    return _viterbi.encode_documents(load(spark, d, "documents"))
+
+
+@_add("op7_chat_format")
+def op7(spark, d):
+    return _chat.conversation_digests(_chat.with_extra(load(spark, d, "conversations")))
+
+
+@_add("op9_quality")
+def op9(spark, d):
+    return _quality.quality_scores(load(spark, d, "documents"), load(spark, d, "labels"))
+
+
+@_add("op10_language")
+def op10(spark, d):
+    return _language.identify(_language.document_evidence(load(spark, d, "documents")))
+
+
+@_add("page_language")
+def page_language(spark, d):
+    return _language.identify(_language.page_evidence(load(spark, d, "pages")))
+
+
 def queries() -> dict:
     return dict(TABLE)
 
