@@ -82,8 +82,9 @@ class PieceModel:
 
     # -- search ------------------------------------------------------------
 
-    def _group(self, words: list[str]) -> list[list[int]]:
-        """Best pieces of words of one length, all at once; -1 - codepoint stands for an unknown character."""
+    def _group(self, words: list[str]) -> np.ndarray:
+        """Best pieces of words of one length, all at once, one row each, filled from the right;
+        -1 - codepoint stands for an unknown character."""
         n, size = len(words), len(words[0])
         codes = np.frombuffer("".join(words).encode("utf-32-le"), np.uint32).reshape(n, size)
         values = mix(codes)
@@ -107,15 +108,18 @@ class PieceModel:
             score[alone, -1] = best[alone, j - 1] + self.floor
             pick = score.argmax(axis=1)
             best[:, j], came[:, j], chosen[:, j] = score[rows, pick], spans[pick], ids[rows, pick]
-        out = []
-        for r in range(n):
-            back, j = [], size
-            while j:
-                p = int(chosen[r, j])
-                back.append(p if p >= 0 else -1 - int(codes[r, j - 1]))
-                j -= int(came[r, j])
-            out.append(back[::-1])
-        return out
+        found = np.full((n, size), _NO_PIECE, np.int64)
+        left, at = np.full(n, size), size - 1
+        while True:
+            active = np.flatnonzero(left)
+            if not len(active):
+                break
+            j = left[active]
+            p = chosen[active, j]
+            found[active, at] = np.where(p >= 0, p, -1 - codes[active, j - 1].astype(np.int64))
+            left[active] = j - came[active, j]
+            at -= 1
+        return found
 
     def _one(self, word: str) -> list[int]:
         """The same search for one long word."""
@@ -138,22 +142,47 @@ class PieceModel:
             j -= came[j]
         return back[::-1]
 
-    def segment(self, words: list[str]) -> list[list[int]]:
-        """Piece ids of words in which ``MARK`` means a space."""
-        out: list[list[int]] = [[] for _ in words]
+    def segment_flat(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """(piece ids of all words end to end, number of ids of each word); ``MARK`` means a space."""
+        parts: list[np.ndarray] = []
+        order: list[int] = []
+        counts = np.zeros(len(words), np.int64)
         by_length: dict[int, list[int]] = {}
         for i, w in enumerate(words):
             by_length.setdefault(len(w), []).append(i)
         for size, members in by_length.items():
             if size > LONG:
                 for i in members:
-                    out[i] = self._one(words[i])
+                    found = np.array(self._with_bytes(self._one(words[i])), np.int64)
+                    parts.append(found)
+                    counts[i] = len(found)
+                    order.append(i)
             elif size:
                 for a in range(0, len(members), 8192):
-                    part = members[a : a + 8192]
-                    for i, found in zip(part, self._group([words[i] for i in part]), strict=True):
-                        out[i] = found
-        return [self._with_bytes(x) if min(x, default=0) < 0 else x for x in out]
+                    part = np.array(members[a : a + 8192])
+                    grid = self._group([words[i] for i in part])
+                    used = grid != _NO_PIECE
+                    odd = (used & (grid < 0)).any(axis=1)
+                    counts[part[~odd]] = used[~odd].sum(axis=1)
+                    parts.append(grid[~odd][used[~odd]])
+                    order += part[~odd].tolist()
+                    for i, row, mask in zip(part[odd].tolist(), grid[odd], used[odd], strict=True):
+                        found = np.array(self._with_bytes(row[mask].tolist()), np.int64)
+                        parts.append(found)
+                        counts[i] = len(found)
+                        order.append(i)
+        if not parts:
+            return np.zeros(0, np.int64), counts
+        ids = np.concatenate(parts)
+        begins = np.zeros(len(words), np.int64)
+        n = counts[order]
+        begins[order] = np.cumsum(n) - n
+        ends = np.cumsum(counts)
+        return ids[np.arange(int(ends[-1])) + np.repeat(begins - (ends - counts), counts)], counts
+
+    def segment(self, words: list[str]) -> list[list[int]]:
+        ids, counts = self.segment_flat(words)
+        return [x.tolist() for x in np.split(ids, np.cumsum(counts)[:-1])] if words else []
 
     def _with_bytes(self, found: list[int]) -> list[int]:
         out: list[int] = []
@@ -209,6 +238,7 @@ class PieceModel:
 
 #: stands for a literal mark inside the search; a private character that is no piece
 _LITERAL = "\U0010fffd"
+_NO_PIECE = -(1 << 40)
 
 
 class Encoder:
@@ -238,10 +268,9 @@ class Encoder:
             lengths.append(len(ws))
         if len(known) > old:
             fresh = list(known)[old:]
-            found = self.model.segment(fresh)
-            counts = np.array([len(f) for f in found], np.int64)
+            found, counts = self.model.segment_flat(fresh)
             self.begins = np.concatenate([self.begins, len(self.flat) + np.cumsum(counts) - counts])
-            self.flat = np.concatenate([self.flat, np.array([i for f in found for i in f], np.int32)])
+            self.flat = np.concatenate([self.flat, found.astype(np.int32)])
             self.counts = np.concatenate([self.counts, counts])
         c = np.array(codes, np.int64)
         n = self.counts[c]
