@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from patternmine.llm import chat as _chat
+from patternmine.llm import jaccard as _jaccard
 from patternmine.llm import language as _language
 from patternmine.llm import line_dedup as _lines
 from patternmine.llm import matroska as _matroska
@@ -51,6 +52,11 @@ def op5(spark, d):
     return _viterbi.encode_documents(load(spark, d, "documents"))
 
 
+@_add("op6_jaccard_join")
+def op6(spark, d):
+    return _jaccard.link_components(load(spark, d, "documents"))
+
+
 @_add("op7_chat_format")
 def op7(spark, d):
     return _chat.conversation_digests(_chat.with_extra(load(spark, d, "conversations")))
