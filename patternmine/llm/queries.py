@@ -8,6 +8,7 @@ from patternmine.llm import language as _language
 from patternmine.llm import line_dedup as _lines
 from patternmine.llm import matroska as _matroska
 from patternmine.llm import mixing as _mixing
+from patternmine.llm import pitman_yor as _pitman_yor
 from patternmine.llm import quality as _quality
 from patternmine.llm import simhash as _simhash
 from patternmine.llm import viterbi as _viterbi
@@ -62,6 +63,11 @@ def op7(spark, d):
     return _chat.conversation_digests(_chat.with_extra(load(spark, d, "conversations")))
 
 
+@_add("op8_pitman_yor")
+def op8(spark, d):
+    return _pitman_yor.score_documents(load(spark, d, "documents"))
+
+
 @_add("op9_quality")
 def op9(spark, d):
     return _quality.quality_scores(load(spark, d, "documents"), load(spark, d, "labels"))
