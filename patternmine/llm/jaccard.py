@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from patternmine.llm.components import components, replace
 from patternmine.llm.flat import Flat, mix, pieces
-from patternmine.llm.util import cut, join_hot, lookup
+from patternmine.llm.util import cut, drop, join_hot, lookup, release
 
 WORDS = 4
 #: a link: 100 * common >= PERCENT * union
@@ -35,7 +35,6 @@ HEAVY_TOKENS = 65_536
 HEAVY_FROM = 16
 LARGEST_BOUNDARY = 20
 BLOCK_ROWS = 256
-SALTS = 64
 _BITMAP_WORDS = 1 << 20
 
 
@@ -215,11 +214,29 @@ def set_table(docs: DataFrame, ids: DataFrame, words: int = WORDS) -> DataFrame:
 
 
 def _attach(pairs: DataFrame, column: str, other: str, sets: DataFrame, name: str) -> DataFrame:
-    """The set of ``column`` joined to each pair; a node in very many pairs is spread over salts."""
-    salt = F.pmod(F.xxhash64(other), F.lit(SALTS)).cast("int")
-    salted = pairs.withColumn("__salt", salt)
-    copies = salted.select(column, "__salt").distinct().join(sets.withColumnRenamed("id", column), column)
-    return salted.join(copies.withColumnRenamed("items", name), [column, "__salt"]).drop("__salt")
+    """The set of ``column`` joined to each pair.  A node in more than a block of pairs
+    is spread over as many salts as it has blocks."""
+    salts = pairs.groupBy(column).agg(F.ceil(F.count(F.lit(1)) / F.lit(BLOCK_ROWS)).cast("int").alias("__salts"), F.count(F.lit(1)).alias("__w"))
+    known = join_hot(pairs, salts, [column], "__w")
+    salted = known.withColumn("__salt", F.pmod(F.xxhash64(other), F.col("__salts")).cast("int"))
+    copies = sets.join(salts.select(F.col(column).alias("id"), "__salts").hint("shuffle_hash"), "id")
+    copies = copies.select(F.col("id").alias(column), F.explode(F.sequence(F.lit(0), F.col("__salts") - 1)).alias("__salt"), F.col("items").alias(name))
+    return salted.drop("__salts").join(copies, [column, "__salt"]).drop("__salt")
+
+
+def local_counts(sketch: DataFrame) -> DataFrame:
+    """(token, c): shingles that occur more than once in a task's share of the prefixes.
+
+    This only decides which shingles come last in the order of rarity; the join
+    is exact with any order.
+    """
+
+    def run(batches):
+        found = [b.column(0).flatten().to_numpy() for b in batches]
+        token, c = np.unique(np.concatenate(found), return_counts=True) if found else (np.zeros(0, np.int64), np.zeros(0, np.int64))
+        yield pa.RecordBatch.from_arrays([pa.array(token[c > 1]), pa.array(c[c > 1].astype(np.int64))], names=["token", "c"])
+
+    return sketch.select("prefix").mapInArrow(run, "token long, c long")
 
 
 def verified(pairs: DataFrame, docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
@@ -242,11 +259,13 @@ def link_components(docs: DataFrame, words: int = WORDS, percent: int = PERCENT)
     """
     docs = docs.select("doc_id", "text")
     sketch = cut(sketches(docs, words, percent))
-    members = sketch.select("doc_id", "n", "s1", "s2")
-    classes = members.filter("n > 0 AND doc_id IS NOT NULL").groupBy("s1", "s2").agg(F.count(F.lit(1)).alias("__w"), F.min("doc_id").alias("node"))
-    often = sketch.select(F.explode("prefix").alias("token")).groupBy("token").agg(F.count(F.lit(1)).alias("c")).filter(F.col("c") >= HEAVY_FROM)
+    often = local_counts(sketch).groupBy("token").agg(F.sum("c").alias("c")).filter(F.col("c") >= HEAVY_FROM)
     heavy = often.orderBy(F.desc("c"), "token").limit(HEAVY_TOKENS).select("token").toArrow().column("token").to_numpy()
     heavy = np.sort(heavy.view(np.uint64))
+    members = cut(sketch.select("doc_id", "n", "s1", "s2"))
+    drop(docs.sparkSession, sketch)
+    release(docs.sparkSession)
+    classes = members.filter("n > 0 AND doc_id IS NOT NULL").groupBy("s1", "s2").agg(F.count(F.lit(1)).alias("__w"), F.min("doc_id").alias("node"))
     small = {r["n"]: r["c"] for r in members.filter(F.col("n").between(1, LARGEST_BOUNDARY + 4)).groupBy("n").agg(F.count(F.lit(1)).alias("c")).collect()}
     boundary = choose_boundary(small, list_length=4.0, percent=percent)
 
@@ -257,8 +276,12 @@ def link_components(docs: DataFrame, words: int = WORDS, percent: int = PERCENT)
     shared = cut(nodes.select("token", "node", "n", "pos", F.count(F.lit(1)).over(lists).alias("m"), pivot.alias("pivot")).filter("m > 1"))
 
     stars = shared.filter((F.col("node") != F.col("pivot.node")) & _feasible(F.col("n"), F.col("pos"), F.col("pivot.n"), F.col("pivot.pos"), percent))
-    stars = stars.select(F.least("node", "pivot.node").alias("a"), F.greatest("node", "pivot.node").alias("b")).distinct()
+    # each node tries the pivot that it shares most lists with; other pairs wait for the second round
+    best = stars.groupBy("node", F.col("pivot.node").alias("with")).agg(F.count(F.lit(1)).alias("c"))
+    best = best.groupBy("node").agg(F.max(F.struct("c", (-F.col("with")).alias("less"))).alias("best"))
+    stars = best.select("node", (-F.col("best.less")).alias("with")).select(F.least("node", "with").alias("a"), F.greatest("node", "with").alias("b")).distinct()
     found = components(verified(stars, docs, words, percent))
+    release(docs.sparkSession)
 
     placed = lookup(shared.select("token", "node", "n", "pos"), "node", found, "node").withColumn("comp", F.coalesce("root", "node")).drop("root")
     least = F.greatest(F.min("n").over(lists), F.ceil(F.col("n") * percent / 100)).cast("long")
