@@ -155,13 +155,7 @@ def signature_rows(docs: DataFrame, heavy: np.ndarray, boundary: int, words: int
                             owners.append(np.full(len(key), own))
                             places.append(np.zeros(len(key), np.int64))
                     if n >= lists_from:
-                        if len(heavy):
-                            at = np.searchsorted(heavy, u)
-                            at[at == len(heavy)] = 0
-                            often = heavy[at] == u
-                            if often.any():
-                                u = np.concatenate([u[~often], u[often]])
-                        head = u[: prefix_length(n, percent)]
+                        head = _rarest_first(u, heavy)[: prefix_length(n, percent)]
                         tokens.append(head)
                         owners.append(np.full(len(head), own))
                         places.append(np.arange(len(head)))
@@ -193,8 +187,21 @@ def _bitmap(ids: DataFrame) -> np.ndarray:
     return out
 
 
-def set_table(docs: DataFrame, ids: DataFrame, words: int = WORDS) -> DataFrame:
-    """(id, items) for the documents in ``ids`` (and perhaps a few others)."""
+def _rarest_first(u: np.ndarray, heavy: np.ndarray) -> np.ndarray:
+    """The order of rarity: by hash, the very frequent shingles last."""
+    if not len(heavy):
+        return u
+    at = np.searchsorted(heavy, u)
+    at[at == len(heavy)] = 0
+    often = heavy[at] == u
+    return np.concatenate([u[~often], u[often]]) if often.any() else u
+
+
+def set_table(docs: DataFrame, ids: DataFrame, words: int = WORDS, heads: tuple[np.ndarray, int] | None = None) -> DataFrame:
+    """(id, n, items) for the documents in ``ids`` (and perhaps a few others).
+
+    ``heads`` = (very frequent shingles, percent) gives only the prefix of each set.
+    """
     bits = _bitmap(ids)
     slot = F.pmod(F.xxhash64("doc_id"), F.lit(_BITMAP_WORDS * 64)).alias("slot")
 
@@ -205,12 +212,15 @@ def set_table(docs: DataFrame, ids: DataFrame, words: int = WORDS) -> DataFrame:
             batch = batch.filter(pa.array(wanted.astype(bool)))
             for part in pieces(batch, "text") if batch.num_rows else ():
                 sets = shingle_sets(part.column(1), words)
+                sizes = pa.array([len(x) for x in sets], pa.int32())
+                if heads:
+                    sets = [_rarest_first(u, heads[0])[: prefix_length(len(u), heads[1])] if len(u) else u for u in sets]
                 ends = np.concatenate([np.zeros(1, np.int64), np.cumsum([len(x) for x in sets])])
                 lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(_signed(np.concatenate(sets))))
-                yield pa.RecordBatch.from_arrays([part.column(0).cast(pa.int64()), lists], names=["id", "items"])
+                yield pa.RecordBatch.from_arrays([part.column(0).cast(pa.int64()), sizes, lists], names=["id", "n", "items"])
 
     rows = docs.filter("doc_id IS NOT NULL").select("doc_id", "text", slot)
-    return rows.mapInArrow(run, "id long, items array<long>")
+    return rows.mapInArrow(run, "id long, n int, items array<long>")
 
 
 def _attach(pairs: DataFrame, column: str, other: str, sets: DataFrame, name: str) -> DataFrame:
@@ -220,7 +230,7 @@ def _attach(pairs: DataFrame, column: str, other: str, sets: DataFrame, name: st
     known = join_hot(pairs, salts, [column], "__w")
     salted = known.withColumn("__salt", F.pmod(F.xxhash64(other), F.col("__salts")).cast("int"))
     copies = sets.join(salts.select(F.col(column).alias("id"), "__salts").hint("shuffle_hash"), "id")
-    copies = copies.select(F.col("id").alias(column), F.explode(F.sequence(F.lit(0), F.col("__salts") - 1)).alias("__salt"), F.col("items").alias(name))
+    copies = copies.select(F.col("id").alias(column), F.explode(F.sequence(F.lit(0), F.col("__salts") - 1)).alias("__salt"), F.struct("n", "items").alias(name))
     return salted.drop("__salts").join(copies, [column, "__salt"]).drop("__salt")
 
 
@@ -239,14 +249,28 @@ def local_counts(sketch: DataFrame) -> DataFrame:
     return sketch.select("prefix").mapInArrow(run, "token long, c long")
 
 
-def verified(pairs: DataFrame, docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
-    """Of the candidate pairs (a, b) of doc ids, those that are linked, by their exact sets."""
-    pairs = cut(pairs)
+def _with_sets(pairs: DataFrame, docs: DataFrame, words: int, heads=None) -> DataFrame:
     ids = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
-    sets = set_table(docs, ids, words)
-    both = _attach(_attach(pairs, "a", "b", sets, "x"), "b", "a", sets, "y")
-    common = F.size(F.array_intersect("x", "y"))
-    return both.filter(common * F.lit(100 + percent) >= _needed(F.size("x"), F.size("y"), percent)).select("a", "b")
+    sets = set_table(docs, ids, words, heads)
+    return _attach(_attach(pairs, "a", "b", sets, "x"), "b", "a", sets, "y")
+
+
+def verified(pairs: DataFrame, docs: DataFrame, heavy: np.ndarray, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
+    """Of the candidate pairs (a, b) of doc ids, those that are linked, by their exact sets.
+
+    Prefixes are compared first: of two sets, what lies behind the prefix that
+    ends earlier is at most its rest, so the overlap is at most the common part
+    of the prefixes plus the longer rest.  Only pairs that can still be linked
+    have their whole sets fetched.
+    """
+    pairs = cut(pairs)
+    heads = _with_sets(pairs, docs, words, (heavy, percent))
+    rest = F.greatest(F.col("x.n") - F.size("x.items"), F.col("y.n") - F.size("y.items"))
+    most = F.size(F.array_intersect("x.items", "y.items")) + rest
+    hopeful = cut(heads.filter(most * F.lit(100 + percent) >= _needed(F.col("x.n"), F.col("y.n"), percent)).select("a", "b"))
+    both = _with_sets(hopeful, docs, words)
+    common = F.size(F.array_intersect("x.items", "y.items"))
+    return both.filter(common * F.lit(100 + percent) >= _needed(F.col("x.n"), F.col("y.n"), percent)).select("a", "b")
 
 
 def link_components(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
@@ -280,7 +304,7 @@ def link_components(docs: DataFrame, words: int = WORDS, percent: int = PERCENT)
     best = stars.groupBy("node", F.col("pivot.node").alias("with")).agg(F.count(F.lit(1)).alias("c"))
     best = best.groupBy("node").agg(F.max(F.struct("c", (-F.col("with")).alias("less"))).alias("best"))
     stars = best.select("node", (-F.col("best.less")).alias("with")).select(F.least("node", "with").alias("a"), F.greatest("node", "with").alias("b")).distinct()
-    found = components(verified(stars, docs, words, percent))
+    found = components(verified(stars, docs, heavy, words, percent))
     release(docs.sparkSession)
 
     placed = lookup(shared.select("token", "node", "n", "pos"), "node", found, "node").withColumn("comp", F.coalesce("root", "node")).drop("root")
@@ -288,7 +312,7 @@ def link_components(docs: DataFrame, words: int = WORDS, percent: int = PERCENT)
     useful = (F.min("comp").over(lists) != F.max("comp").over(lists)) & ((F.col("n") - F.col("pos")) * (100 + percent) >= _needed(F.col("n"), least, percent))
     open_rows = placed.withColumn("__keep", useful).filter("__keep").drop("__keep")
     again = open_rows.withColumn("m", F.count(F.lit(1)).over(lists)).withColumn("__two", F.min("comp").over(lists) != F.max("comp").over(lists)).filter("__two")
-    links = cut(verified(_cross_pairs(cut(again), percent), docs, words, percent))
+    links = cut(verified(_cross_pairs(cut(again), percent), docs, heavy, words, percent))
     if not links.isEmpty():
         ends = replace(replace(links, "a", found), "b", found)
         merged = components(ends.filter("a <> b"))

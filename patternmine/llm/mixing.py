@@ -170,12 +170,18 @@ def mix_documents(docs: DataFrame, **how) -> DataFrame:
     keys = ["sid", "__bucket", "__row"]
     turns = met.groupBy(*keys, "turn").agg(F.min("from").alias("__from"), F.sum("words").alias("__words"))
     chosen = placed.join(turns, keys).select("doc_id", "source", "size", "__from", "__words")
-    nth = chosen.groupBy("doc_id", "source", "size").agg(F.collect_list(F.struct("__from", "__words")).alias("__takes"))
-    sized = docs.withColumn("__size", count_words(F.col("text"))).withColumn("__copy", F.row_number().over(Window.partitionBy("doc_id", "source", "__size").orderBy("text")))
-    joined = sized.filter("__copy = 1").join(
-        nth.select(F.col("doc_id").alias("__d"), F.col("source").alias("__s"), F.col("size").alias("__n"), "__takes"),
-        F.col("doc_id").eqNullSafe(F.col("__d")) & F.col("source").eqNullSafe(F.col("__s")) & (F.col("__size") == F.col("__n")),
-    )
+    name = ["doc_id", "source", "size"]
+    nth = chosen.groupBy(*name).agg(F.collect_list(F.struct("__from", "__words")).alias("__takes"))
+    rows = placed.groupBy(*name).agg(F.count(F.lit(1)).alias("__rows"))
+    same = [F.col("doc_id").eqNullSafe(F.col("__d")), F.col("source").eqNullSafe(F.col("__s")), F.col("size") == F.col("__n")]
+    nth = nth.join(rows.select(F.col("doc_id").alias("__d"), F.col("source").alias("__s"), F.col("size").alias("__n"), "__rows"), same)
+    nth = nth.select("__d", "__s", "__n", "__rows", "__takes")
+    sized = docs.withColumn("__size", count_words(F.col("text")))
+    # texts are only sorted where rows repeat; all others stream past the hashed takes
+    met = sized.join(nth.hint("shuffle_hash"), [F.col("doc_id").eqNullSafe(F.col("__d")), F.col("source").eqNullSafe(F.col("__s")), F.col("__size") == F.col("__n")])
+    nth_row = F.row_number().over(Window.partitionBy("__d", "__s", "__n").orderBy("text"))
+    repeats = met.filter("__rows > 1").withColumn("__nth", nth_row).filter("__nth = 1").drop("__nth")
+    joined = met.filter("__rows = 1").unionByName(repeats)
     each = joined.select(*docs.columns, "__size", F.explode("__takes").alias("__t"))
     whole = F.col("__t.__words") >= F.col("__size")
     words = F.split(F.btrim(F.col("text"), F.lit(" \t\n\x0b\x0c\r")), "[\\x20\\x09-\\x0D]+")

@@ -89,20 +89,35 @@ class Restaurants:
             self.t[r, w] = 1 + (np.cumsum(weight, axis=1) < u).sum(axis=1)
         r, w = np.nonzero(c > EXACT_COUNT)
         if len(r):
-            # many customers: seat them one after another, jumping from new table to new table
+            # many customers: seat them one after another, jumping from new table to new table;
+            # where new tables are frequent, in strides of a fifth with a Poisson number of them
             rest, most, p = total[r, 0] - self.t[r, w], c[r, w].astype(np.float64), parent[w]
             t, j = np.ones(len(r)), np.ones(len(r))
             live = np.arange(len(r))
             while len(live):
                 mass = (self.theta + self.d * (rest[live] + t[live])) * p[live]
-                seated = j[live] - self.d * t[live]
-                with np.errstate(over="ignore"):
-                    nxt = np.ceil(np.minimum(seated * rng.random(len(live)) ** (-1.0 / mass), 1e18) + self.d * t[live])
-                nxt = np.maximum(nxt, j[live] + 1)
-                on = nxt <= most[live]
+                stride = mass > 4
+                if stride.any():
+                    own = live[stride]
+                    to = np.minimum(np.ceil(j[own] * 1.2), most[own])
+                    held = j[own] - self.d * t[own] + mass[stride]
+                    fresh = rng.poisson(mass[stride] * np.log1p((to - j[own]) / held))
+                    t[own] += np.minimum(fresh, to - j[own])
+                    j[own] = to
+                single = ~stride
+                on = np.ones(len(live), bool)
+                on[stride] = j[live[stride]] < most[live[stride]]
+                if single.any():
+                    own = live[single]
+                    seated = j[own] - self.d * t[own]
+                    with np.errstate(over="ignore"):
+                        nxt = np.ceil(np.minimum(seated * rng.random(len(own)) ** (-1.0 / mass[single]), 1e18) + self.d * t[own])
+                    nxt = np.maximum(nxt, j[own] + 1)
+                    ok = nxt <= most[own]
+                    j[own[ok]] = nxt[ok]
+                    t[own[ok]] += 1
+                    on[single] = ok
                 live = live[on]
-                j[live] = nxt[on]
-                t[live] += 1
             self.t[r, w] = t.astype(np.int64)
 
     def sample_strength(self) -> None:
