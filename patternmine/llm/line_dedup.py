@@ -81,6 +81,8 @@ def dedup_documents(docs: DataFrame, width: int = WIDTH) -> DataFrame:
     joined = docs.join(covers.hint("shuffle_hash"), "doc_id", "left")
     _, gone, text = _rewritten(width)
     out = joined.withColumn("__gone", gone).withColumn("text", text)
+    if "n_chars" in docs.columns:
+        out = out.withColumn("n_chars", F.char_length("text").cast("long"))
     return out.filter((F.col("__gone") == 0) | (F.col("text") != "")).select(*docs.columns)
 
 

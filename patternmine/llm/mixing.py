@@ -186,4 +186,7 @@ def mix_documents(docs: DataFrame, **how) -> DataFrame:
     whole = F.col("__t.__words") >= F.col("__size")
     words = F.split(F.btrim(F.col("text"), F.lit(" \t\n\x0b\x0c\r")), "[\\x20\\x09-\\x0D]+")
     taken = F.array_join(F.slice(words, (F.col("__t.__from") + 1).cast("int"), F.col("__t.__words").cast("int")), " ")
-    return each.withColumn("text", F.when(whole, F.col("text")).otherwise(taken)).select(*docs.columns)
+    out = each.withColumn("text", F.when(whole, F.col("text")).otherwise(taken))
+    if "n_chars" in docs.columns:
+        out = out.withColumn("n_chars", F.char_length("text").cast("long"))
+    return out.select(*docs.columns)
