@@ -2,7 +2,7 @@
 
 Each node points to its least neighbour, pointers are shortened to roots, edges
 are rewritten to roots; what is left is contracted again.  Every table is
-written to the shared folder; lookups survive keys that hold most of the rows.
+written to the shared folder.
 """
 
 from __future__ import annotations
@@ -10,13 +10,17 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from patternmine.llm.util import cut, lookup
+from patternmine.llm.util import cut
 
 
 def replace(df: DataFrame, column: str, to: DataFrame) -> DataFrame:
-    """``column`` replaced by its ``root`` where ``to`` (node, root) has one."""
-    found = lookup(df, column, to.select(F.col("node").alias("__node"), F.col("root").alias("__to")), "__node")
-    return found.withColumn(column, F.coalesce("__to", column)).drop("__to")
+    """``column`` replaced by its ``root`` where ``to`` (node, root) has one.
+
+    Both sides come from stored tables, so a value that most rows share is
+    split at run time (skewed join).
+    """
+    table = to.select(F.col("node").alias(column), F.col("root").alias("__to"))
+    return df.join(table, column, "left").withColumn(column, F.coalesce("__to", column)).select(*df.columns)
 
 
 def components(edges: DataFrame) -> DataFrame:

@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from patternmine.llm.components import components, replace
 from patternmine.llm.flat import Flat, mix, pieces
-from patternmine.llm.util import cut, drop, join_hot, lookup, release
+from patternmine.llm.util import cut, drop, join_hot, release
 
 WORDS = 4
 #: a link: 100 * common >= PERCENT * union
@@ -226,9 +226,8 @@ def set_table(docs: DataFrame, ids: DataFrame, words: int = WORDS, heads: tuple[
 def _attach(pairs: DataFrame, column: str, other: str, sets: DataFrame, name: str) -> DataFrame:
     """The set of ``column`` joined to each pair.  A node in more than a block of pairs
     is spread over as many salts as it has blocks."""
-    salts = pairs.groupBy(column).agg(F.ceil(F.count(F.lit(1)) / F.lit(BLOCK_ROWS)).cast("int").alias("__salts"), F.count(F.lit(1)).alias("__w"))
-    known = join_hot(pairs, salts, [column], "__w")
-    salted = known.withColumn("__salt", F.pmod(F.xxhash64(other), F.col("__salts")).cast("int"))
+    salts = cut(pairs.groupBy(column).agg(F.ceil(F.count(F.lit(1)) / F.lit(BLOCK_ROWS)).cast("int").alias("__salts")))
+    salted = pairs.join(salts, column).withColumn("__salt", F.pmod(F.xxhash64(other), F.col("__salts")).cast("int"))
     copies = sets.join(salts.select(F.col(column).alias("id"), "__salts").hint("shuffle_hash"), "id")
     copies = copies.select(F.col("id").alias(column), F.explode(F.sequence(F.lit(0), F.col("__salts") - 1)).alias("__salt"), F.struct("n", "items").alias(name))
     return salted.drop("__salts").join(copies, [column, "__salt"]).drop("__salt")
@@ -307,18 +306,21 @@ def link_components(docs: DataFrame, words: int = WORDS, percent: int = PERCENT)
     found = components(verified(stars, docs, heavy, words, percent))
     release(docs.sparkSession)
 
-    placed = lookup(shared.select("token", "node", "n", "pos"), "node", found, "node").withColumn("comp", F.coalesce("root", "node")).drop("root")
+    # how many lists a node shares with anyone bounds what it can have in common with any one
+    info = shared.groupBy("node").agg(F.count(F.lit(1)).alias("k")).join(found, "node", "left")
+    info = info.select("node", "k", F.coalesce("root", "node").alias("comp"))
+    placed = shared.select("token", "node", "n", "pos").join(info, "node")
     least = F.greatest(F.min("n").over(lists), F.ceil(F.col("n") * percent / 100)).cast("long")
     useful = (F.min("comp").over(lists) != F.max("comp").over(lists)) & ((F.col("n") - F.col("pos")) * (100 + percent) >= _needed(F.col("n"), least, percent))
     open_rows = placed.withColumn("__keep", useful).filter("__keep").drop("__keep")
     again = open_rows.withColumn("m", F.count(F.lit(1)).over(lists)).withColumn("__two", F.min("comp").over(lists) != F.max("comp").over(lists)).filter("__two")
-    links = cut(verified(_cross_pairs(cut(again), percent), docs, heavy, words, percent))
+    links = cut(verified(_cross_pairs(cut(again), percent, shared_least(boundary + 1, percent)), docs, heavy, words, percent))
     if not links.isEmpty():
         ends = replace(replace(links, "a", found), "b", found)
         merged = components(ends.filter("a <> b"))
         found = _merge(found, merged)
 
-    rooted = lookup(classes, "node", found, "node").select("s1", "s2", "__w", F.coalesce("root", "node").alias("component_id"))
+    rooted = classes.join(found, "node", "left").select("s1", "s2", "__w", F.coalesce("root", "node").alias("component_id"))
     joined = join_hot(members, rooted, ["s1", "s2"], "__w")
     own = F.when(F.col("n") == 0, F.col("doc_id")).otherwise(F.coalesce("component_id", "doc_id"))
     return joined.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), own).alias("component_id"))
@@ -330,8 +332,9 @@ def _merge(found: DataFrame, merged: DataFrame) -> DataFrame:
     return cut(moved.unionByName(merged.join(found.select("node"), "node", "left_anti")))
 
 
-def _cross_pairs(rows: DataFrame, percent: int) -> DataFrame:
-    """Pairs of different components in one list whose positions allow a link.
+def _cross_pairs(rows: DataFrame, percent: int, lists_from: int) -> DataFrame:
+    """Pairs of different components in one list that may be linked, as far as the positions in
+    this list and the numbers of shared lists tell (the latter from ``lists_from`` shingles on).
 
     Lists longer than a block are cut into blocks, and each pair of blocks is a
     join key of its own, so a long list is spread over many tasks.
@@ -339,9 +342,11 @@ def _cross_pairs(rows: DataFrame, percent: int) -> DataFrame:
     parts = F.ceil(F.col("m") / F.lit(BLOCK_ROWS)).cast("int")
     own = rows.withColumn("parts", parts).withColumn("own", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int"))
     spread = own.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    left = spread.select("token", F.col("own").alias("r"), F.col("other").alias("c"), F.col("node").alias("a"), F.col("n").alias("an"), F.col("pos").alias("ap"), F.col("comp").alias("ac"))
-    right = spread.select("token", F.col("other").alias("r"), F.col("own").alias("c"), F.col("node").alias("b"), F.col("n").alias("bn"), F.col("pos").alias("bp"), F.col("comp").alias("bc"))
-    met = left.join(right, ["token", "r", "c"]).filter((F.col("a") < F.col("b")) & (F.col("ac") != F.col("bc")) & _feasible(F.col("an"), F.col("ap"), F.col("bn"), F.col("bp"), percent))
+    left = spread.select("token", F.col("own").alias("r"), F.col("other").alias("c"), F.col("node").alias("a"), F.col("n").alias("an"), F.col("pos").alias("ap"), F.col("comp").alias("ac"), F.col("k").alias("ak"))
+    right = spread.select("token", F.col("other").alias("r"), F.col("own").alias("c"), F.col("node").alias("b"), F.col("n").alias("bn"), F.col("pos").alias("bp"), F.col("comp").alias("bc"), F.col("k").alias("bk"))
+    rest = F.ceil(F.greatest("an", "bn") * F.lit(percent) / F.lit(100)) - 1
+    enough = (F.least("an", "bn") < lists_from) | ((F.least("ak", "bk") + rest) * F.lit(100 + percent) >= _needed(F.col("an"), F.col("bn"), percent))
+    met = left.join(right, ["token", "r", "c"]).filter(enough & (F.col("a") < F.col("b")) & (F.col("ac") != F.col("bc")) & _feasible(F.col("an"), F.col("ap"), F.col("bn"), F.col("bp"), percent))
     return met.select("a", "b").distinct()
 
 

@@ -78,13 +78,6 @@ def join_hot(left: DataFrame, right: DataFrame, keys: list[str], weight: str, ho
     return out.select(*left.columns, *[hit[c].alias(c) for c in payload])
 
 
-def lookup(left: DataFrame, key: str, table: DataFrame, table_key: str, hot: int = HOT_KEYS) -> DataFrame:
-    """``join_hot`` on one key, with the keys' frequencies counted in ``left``."""
-    n = left.groupBy(key).agg(F.count(F.lit(1)).alias("__n"))
-    weighed = n.join(table.withColumnRenamed(table_key, key), key)
-    return join_hot(left, weighed, [key], "__n", hot)
-
-
 def words_of(text, lower: bool = False):
     """Words between ASCII white space (space and 0x09 to 0x0D) as an array column."""
     space = " \t\n\x0b\x0c\r"
