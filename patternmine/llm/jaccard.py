@@ -4,7 +4,7 @@ The join is size-aware.  Sets up to a boundary size enumerate the subsets of a
 fixed size (per level of the larger set) that any linked partner must share;
 larger sets are found through inverted lists of their rarest shingles.  The
 boundary is the one of least estimated cost.  A few very frequent shingles
-(at most 65,536, found by count) come last in the order of rarity.
+(at most 262,144, found by count) come last in the order of rarity.
 
 Equal sets are one node.  In each list every node is first compared with one
 pivot; links are contracted to components; only pairs of different components
@@ -31,10 +31,14 @@ from patternmine.llm.util import cut, drop, join_hot, release
 WORDS = 4
 #: a link: 100 * common >= PERCENT * union
 PERCENT = 85
-HEAVY_TOKENS = 65_536
-HEAVY_FROM = 16
+HEAVY_TOKENS = 262_144
+HEAVY_FROM = 4
+SAMPLE_SHINGLES = 4_000_000
 LARGEST_BOUNDARY = 20
 BLOCK_ROWS = 256
+#: turns of pivots on lists of at least LONG_LIST nodes before pairs are made
+ROUNDS = 1
+LONG_LIST = 48
 _BITMAP_WORDS = 1 << 20
 
 
@@ -106,23 +110,41 @@ def _identity(u: np.ndarray) -> tuple[int, int]:
     return int.from_bytes(d[:8], "big", signed=True), int.from_bytes(d[8:], "big", signed=True)
 
 
-def sketches(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
-    """(doc_id, n, s1, s2, prefix): size and identity of each set, and its first shingles by hash."""
+def sketches(docs: DataFrame, words: int = WORDS) -> DataFrame:
+    """(doc_id, n, s1, s2, often, times): size and identity of each set.
+
+    After each few million shingles, and at a task's end, comes a row with
+    n = -1 that holds the shingles which more than one of these sets has.  They
+    only decide which shingles come last in the order of rarity; the join is
+    exact with any order.
+    """
+
+    def frame(docs_, n, ids, often, times):
+        ends = [0, *np.cumsum([len(x) for x in often]).tolist()]
+        token = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(_signed(np.concatenate(often))))
+        count = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(times), pa.int32()))
+        return pa.RecordBatch.from_arrays([docs_, pa.array(n, pa.int64()), pa.array([x for x, _ in ids], pa.int64()), pa.array([x for _, x in ids], pa.int64()), token, count], names=["doc_id", "n", "s1", "s2", "often", "times"])
+
+    def repeated(held):
+        token, c = np.unique(np.concatenate(held), return_counts=True)
+        return frame(pa.array([None], pa.int64()), [-1], [(0, 0)], [token[c > 1]], [c[c > 1]])
 
     def run(batches):
+        held, size = [], 0
+        none = np.zeros(0, np.uint64)
         for batch in batches:
             for part in pieces(batch, "text"):
                 sets = shingle_sets(part.column(1), words)
-                ids = [_identity(u) for u in sets]
-                heads = [u[: prefix_length(len(u), percent)] if len(u) else u for u in sets]
-                ends = np.concatenate([np.zeros(1, np.int64), np.cumsum([len(x) for x in heads])])
-                flat = _signed(np.concatenate(heads)) if heads else np.zeros(0, np.int64)
-                lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(flat))
-                yield pa.RecordBatch.from_arrays(
-                    [part.column(0).cast(pa.int64()), pa.array([len(u) for u in sets], pa.int64()), pa.array([x for x, _ in ids], pa.int64()), pa.array([x for _, x in ids], pa.int64()), lists], names=["doc_id", "n", "s1", "s2", "prefix"]
-                )
+                yield frame(part.column(0).cast(pa.int64()), [len(u) for u in sets], [_identity(u) for u in sets], [none] * len(sets), [none] * len(sets))
+                held += sets
+                size += sum(map(len, sets))
+                if size > SAMPLE_SHINGLES:
+                    yield repeated(held)
+                    held, size = [], 0
+        if held:
+            yield repeated(held)
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, s1 long, s2 long, prefix array<long>")
+    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, s1 long, s2 long, often array<long>, times array<int>")
 
 
 def signature_rows(docs: DataFrame, heavy: np.ndarray, boundary: int, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
@@ -233,21 +255,6 @@ def _attach(pairs: DataFrame, column: str, other: str, sets: DataFrame, name: st
     return salted.drop("__salts").join(copies, [column, "__salt"]).drop("__salt")
 
 
-def local_counts(sketch: DataFrame) -> DataFrame:
-    """(token, c): shingles that occur more than once in a task's share of the prefixes.
-
-    This only decides which shingles come last in the order of rarity; the join
-    is exact with any order.
-    """
-
-    def run(batches):
-        found = [b.column(0).flatten().to_numpy() for b in batches]
-        token, c = np.unique(np.concatenate(found), return_counts=True) if found else (np.zeros(0, np.int64), np.zeros(0, np.int64))
-        yield pa.RecordBatch.from_arrays([pa.array(token[c > 1]), pa.array(c[c > 1].astype(np.int64))], names=["token", "c"])
-
-    return sketch.select("prefix").mapInArrow(run, "token long, c long")
-
-
 def _with_sets(pairs: DataFrame, docs: DataFrame, words: int, heads=None) -> DataFrame:
     ids = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
     sets = set_table(docs, ids, words, heads)
@@ -281,24 +288,27 @@ def link_components(docs: DataFrame, words: int = WORDS, percent: int = PERCENT)
     links and appear each.  Extra columns are ignored.
     """
     docs = docs.select("doc_id", "text")
-    sketch = cut(sketches(docs, words, percent))
-    often = local_counts(sketch).groupBy("token").agg(F.sum("c").alias("c")).filter(F.col("c") >= HEAVY_FROM)
+    sketch = cut(sketches(docs, words))
+    repeats = sketch.filter("n < 0").select(F.explode(F.arrays_zip("often", "times")).alias("r")).select(F.col("r.often").alias("token"), F.col("r.times").alias("c"))
+    often = repeats.groupBy("token").agg(F.sum("c").alias("c")).filter(F.col("c") >= HEAVY_FROM)
     heavy = often.orderBy(F.desc("c"), "token").limit(HEAVY_TOKENS).select("token").toArrow().column("token").to_numpy()
     heavy = np.sort(heavy.view(np.uint64))
-    members = cut(sketch.select("doc_id", "n", "s1", "s2"))
+    members = cut(sketch.filter("n >= 0").select("doc_id", "n", "s1", "s2"))
     drop(docs.sparkSession, sketch)
     release(docs.sparkSession)
     classes = members.filter("n > 0 AND doc_id IS NOT NULL").groupBy("s1", "s2").agg(F.count(F.lit(1)).alias("__w"), F.min("doc_id").alias("node"))
     small = {r["n"]: r["c"] for r in members.filter(F.col("n").between(1, LARGEST_BOUNDARY + 4)).groupBy("n").agg(F.count(F.lit(1)).alias("c")).collect()}
     boundary = choose_boundary(small, list_length=4.0, percent=percent)
+    lists_from = shared_least(boundary + 1, percent)
 
     rows = signature_rows(docs, heavy, boundary, words, percent).repartition("token")
     nodes = rows.groupBy("token", "s1").agg(F.min("doc_id").alias("node"), F.max("n").alias("n"), F.max("pos").alias("pos"))
     lists = Window.partitionBy("token")
-    pivot = F.first(F.struct("node", "n", "pos")).over(lists.orderBy("pos", "node"))
-    shared = cut(nodes.select("token", "node", "n", "pos", F.count(F.lit(1)).over(lists).alias("m"), pivot.alias("pivot")).filter("m > 1"))
-
-    stars = shared.filter((F.col("node") != F.col("pivot.node")) & _feasible(F.col("n"), F.col("pos"), F.col("pivot.n"), F.col("pivot.pos"), percent))
+    shared = cut(nodes.select("token", "node", "n", "pos", F.count(F.lit(1)).over(lists).alias("m")).filter("m > 1"))
+    # the pivot of a list is the member that meets most others in all its lists: the middle of a group
+    weight = shared.groupBy("node").agg(F.sum("m").alias("met"), F.count(F.lit(1)).alias("k"))
+    pivot = F.first(F.struct("node", "n", "pos")).over(lists.orderBy(F.desc("met"), "node"))
+    stars = shared.join(weight, "node").withColumn("pivot", pivot).filter((F.col("node") != F.col("pivot.node")) & _feasible(F.col("n"), F.col("pos"), F.col("pivot.n"), F.col("pivot.pos"), percent))
     # each node tries the pivot that it shares most lists with; other pairs wait for the second round
     best = stars.groupBy("node", F.col("pivot.node").alias("with")).agg(F.count(F.lit(1)).alias("c"))
     best = best.groupBy("node").agg(F.max(F.struct("c", (-F.col("with")).alias("less"))).alias("best"))
@@ -306,19 +316,22 @@ def link_components(docs: DataFrame, words: int = WORDS, percent: int = PERCENT)
     found = components(verified(stars, docs, heavy, words, percent))
     release(docs.sparkSession)
 
-    # how many lists a node shares with anyone bounds what it can have in common with any one
-    info = shared.groupBy("node").agg(F.count(F.lit(1)).alias("k")).join(found, "node", "left")
-    info = info.select("node", "k", F.coalesce("root", "node").alias("comp"))
-    placed = shared.select("token", "node", "n", "pos").join(info, "node")
+    for turn in range(ROUNDS):
+        # long lists only: each member tries the list's pivot of this turn, so that groups grow together
+        far = _placed(shared.filter(F.col("m") >= LONG_LIST), weight, found)
+        pivot = F.first(F.struct("node", "n", "pos", "comp", "k")).over(lists.orderBy(F.xxhash64("node", F.lit(turn))))
+        tried = far.withColumn("q", pivot).filter(
+            (F.col("comp") != F.col("q.comp")) & _feasible(F.col("n"), F.col("pos"), F.col("q.n"), F.col("q.pos"), percent) & _enough(F.col("n"), F.col("k"), F.col("q.n"), F.col("q.k"), percent, lists_from)
+        )
+        tried = tried.select(F.least("node", "q.node").alias("a"), F.greatest("node", "q.node").alias("b")).distinct()
+        found = _grown(found, cut(verified(tried, docs, heavy, words, percent)))
+        release(docs.sparkSession)
+    placed = _placed(shared, weight, found).drop("met", "m")
     least = F.greatest(F.min("n").over(lists), F.ceil(F.col("n") * percent / 100)).cast("long")
     useful = (F.min("comp").over(lists) != F.max("comp").over(lists)) & ((F.col("n") - F.col("pos")) * (100 + percent) >= _needed(F.col("n"), least, percent))
     open_rows = placed.withColumn("__keep", useful).filter("__keep").drop("__keep")
     again = open_rows.withColumn("m", F.count(F.lit(1)).over(lists)).withColumn("__two", F.min("comp").over(lists) != F.max("comp").over(lists)).filter("__two")
-    links = cut(verified(_cross_pairs(cut(again), percent, shared_least(boundary + 1, percent)), docs, heavy, words, percent))
-    if not links.isEmpty():
-        ends = replace(replace(links, "a", found), "b", found)
-        merged = components(ends.filter("a <> b"))
-        found = _merge(found, merged)
+    found = _grown(found, cut(verified(_cross_pairs(cut(again), percent, lists_from), docs, heavy, words, percent)))
 
     rooted = classes.join(found, "node", "left").select("s1", "s2", "__w", F.coalesce("root", "node").alias("component_id"))
     joined = join_hot(members, rooted, ["s1", "s2"], "__w")
@@ -326,10 +339,25 @@ def link_components(docs: DataFrame, words: int = WORDS, percent: int = PERCENT)
     return joined.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), own).alias("component_id"))
 
 
-def _merge(found: DataFrame, merged: DataFrame) -> DataFrame:
-    """Components after a second round: roots follow ``merged``; nodes only met there are added."""
-    moved = replace(found, "root", merged)
-    return cut(moved.unionByName(merged.join(found.select("node"), "node", "left_anti")))
+def _placed(shared: DataFrame, weight: DataFrame, found: DataFrame) -> DataFrame:
+    """Rows of the lists with the node's component and how many lists it shares with anyone."""
+    info = weight.select("node", "k").join(found, "node", "left").select("node", "k", F.coalesce("root", "node").alias("comp"))
+    return shared.join(info, "node")
+
+
+def _grown(found: DataFrame, links: DataFrame) -> DataFrame:
+    """Components with further links: roots follow, nodes met for the first time are added."""
+    if links.isEmpty():
+        return found
+    merged = components(replace(replace(links, "a", found), "b", found).filter("a <> b"))
+    return cut(replace(found, "root", merged).unionByName(merged.join(found.select("node"), "node", "left_anti")))
+
+
+def _enough(an, ak, bn, bk, percent: int, lists_from: int):
+    """Whether the numbers of shared lists allow a link: the common part of two prefixes is at
+    most the smaller number, what lies behind at most the longer rest (small sets pass)."""
+    rest = F.ceil(F.greatest(an, bn) * F.lit(percent) / F.lit(100)) - 1
+    return (F.least(an, bn) < lists_from) | ((F.least(ak, bk) + rest) * F.lit(100 + percent) >= _needed(an, bn, percent))
 
 
 def _cross_pairs(rows: DataFrame, percent: int, lists_from: int) -> DataFrame:
@@ -344,8 +372,7 @@ def _cross_pairs(rows: DataFrame, percent: int, lists_from: int) -> DataFrame:
     spread = own.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
     left = spread.select("token", F.col("own").alias("r"), F.col("other").alias("c"), F.col("node").alias("a"), F.col("n").alias("an"), F.col("pos").alias("ap"), F.col("comp").alias("ac"), F.col("k").alias("ak"))
     right = spread.select("token", F.col("other").alias("r"), F.col("own").alias("c"), F.col("node").alias("b"), F.col("n").alias("bn"), F.col("pos").alias("bp"), F.col("comp").alias("bc"), F.col("k").alias("bk"))
-    rest = F.ceil(F.greatest("an", "bn") * F.lit(percent) / F.lit(100)) - 1
-    enough = (F.least("an", "bn") < lists_from) | ((F.least("ak", "bk") + rest) * F.lit(100 + percent) >= _needed(F.col("an"), F.col("bn"), percent))
+    enough = _enough(F.col("an"), F.col("ak"), F.col("bn"), F.col("bk"), percent, lists_from)
     met = left.join(right, ["token", "r", "c"]).filter(enough & (F.col("a") < F.col("b")) & (F.col("ac") != F.col("bc")) & _feasible(F.col("an"), F.col("ap"), F.col("bn"), F.col("bp"), percent))
     return met.select("a", "b").distinct()
 
