@@ -33,7 +33,8 @@ WORDS = 4
 PERCENT = 85
 HEAVY_TOKENS = 262_144
 HEAVY_FROM = 4
-SAMPLE_SHINGLES = 4_000_000
+SAMPLE_SHINGLES = 1_000_000
+PIECE = 2_000_000
 LARGEST_BOUNDARY = 20
 BLOCK_ROWS = 256
 #: turns of pivots on lists of at least LONG_LIST nodes before pairs are made
@@ -113,7 +114,7 @@ def _identity(u: np.ndarray) -> tuple[int, int]:
 def sketches(docs: DataFrame, words: int = WORDS) -> DataFrame:
     """(doc_id, n, s1, s2, often, times): size and identity of each set.
 
-    After each few million shingles, and at a task's end, comes a row with
+    After each million shingles, and at a task's end, comes a row with
     n = -1 that holds the shingles which more than one of these sets has.  They
     only decide which shingles come last in the order of rarity; the join is
     exact with any order.
@@ -133,7 +134,7 @@ def sketches(docs: DataFrame, words: int = WORDS) -> DataFrame:
         held, size = [], 0
         none = np.zeros(0, np.uint64)
         for batch in batches:
-            for part in pieces(batch, "text"):
+            for part in pieces(batch, "text", PIECE):
                 sets = shingle_sets(part.column(1), words)
                 yield frame(part.column(0).cast(pa.int64()), [len(u) for u in sets], [_identity(u) for u in sets], [none] * len(sets), [none] * len(sets))
                 held += sets
@@ -154,7 +155,7 @@ def signature_rows(docs: DataFrame, heavy: np.ndarray, boundary: int, words: int
     def run(batches):
         seen: dict[int, int] = {}
         for batch in batches:
-            for part in pieces(batch, "text"):
+            for part in pieces(batch, "text", PIECE):
                 tokens, owners, places = [], [], []
                 names, sizes, ids = [], [], []
                 for doc, u in zip(part.column(0).to_pylist(), shingle_sets(part.column(1), words), strict=True):
@@ -232,7 +233,7 @@ def set_table(docs: DataFrame, ids: DataFrame, words: int = WORDS, heads: tuple[
             slots = batch.column(2).to_numpy()
             wanted = (bits[slots >> 6] >> (slots & 63)) & 1
             batch = batch.filter(pa.array(wanted.astype(bool)))
-            for part in pieces(batch, "text") if batch.num_rows else ():
+            for part in pieces(batch, "text", PIECE) if batch.num_rows else ():
                 sets = shingle_sets(part.column(1), words)
                 sizes = pa.array([len(x) for x in sets], pa.int32())
                 if heads:
