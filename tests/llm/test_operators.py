@@ -29,7 +29,7 @@ def test_line_dedup(docs):
     got = {r["doc_id"]: r for r in line_dedup.line_dedup(docs).collect()}
     assert got[30]["text"] == "first line" and got[30]["n_removed"] == 5
     assert got[31]["text"] == "" and got[90]["text"] is None and got[None]["text"] == "no id here"
-    assert got[3]["n_removed"] == 8  # a row given twice: both copies stay or go together
+    assert got[3]["n_removed"] == 0  # a row given twice is one document: nothing in it is later than itself
     assert line_dedup.line_dedup(docs.limit(0)).count() == 0
     assert "n" in line_dedup.dedup_documents(docs).columns
 
