@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from patternmine.llm.util import cut
+from patternmine.llm.util import cut, cut_counting, release
 
 
 def replace(df: DataFrame, column: str, to: DataFrame) -> DataFrame:
@@ -25,18 +25,24 @@ def replace(df: DataFrame, column: str, to: DataFrame) -> DataFrame:
 
 def components(edges: DataFrame) -> DataFrame:
     """(node, root) for every node of ``edges`` (a, b): root is the least node reachable."""
-    edges = cut(edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).filter("a < b").distinct())
+    spark = edges.sparkSession
+    edges, _ = _ordered(edges)
     roots = None
     while True:
         # the larger end keeps its least neighbour; the smaller ends stay roots for now
         parents = cut(edges.groupBy(F.col("b").alias("node")).agg(F.min("a").alias("root")))
-        while True:
-            jumped = cut(replace(parents.select("node", "root", F.col("root").alias("was")), "root", parents))
-            parents, moved = jumped.select("node", "root"), jumped.filter("root < was").isEmpty()
-            if moved:
-                break
+        moved = True
+        while moved:
+            jumped, moved = cut_counting(replace(parents.withColumn("was", F.col("root")), "root", parents), F.col("root") < F.col("was"))
+            parents = jumped.select("node", "root")
         roots = parents if roots is None else cut(replace(roots, "root", parents).unionByName(parents.join(roots.select("node"), "node", "left_anti")))
-        edges = replace(replace(edges, "a", parents), "b", parents).filter("a <> b")
-        edges = cut(edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
-        if edges.isEmpty():
+        edges, left = _ordered(replace(replace(edges, "a", parents), "b", parents))
+        release(spark)
+        if not left:
             return roots
+
+
+def _ordered(edges: DataFrame) -> tuple[DataFrame, int]:
+    """Distinct edges with the least end first, loops gone, and how many they are."""
+    rows = edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).filter("a < b").distinct()
+    return cut_counting(rows, F.lit(True))

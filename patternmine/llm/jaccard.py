@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from patternmine.llm.components import components, replace
 from patternmine.llm.flat import Flat, mix, pieces
-from patternmine.llm.util import cut, drop, join_hot, release
+from patternmine.llm.util import cut, cut_counting, drop, join_hot, release
 
 WORDS = 4
 #: a link: 100 * common >= PERCENT * union
@@ -280,6 +280,25 @@ def verified(pairs: DataFrame, docs: DataFrame, heavy: np.ndarray, words: int =
     return both.filter(common * F.lit(100 + percent) >= _needed(F.col("x.n"), F.col("y.n"), percent)).select("a", "b")
 
 
+def most_frequent(counts: DataFrame, most: int) -> np.ndarray:
+    """Sorted tokens of (token, c) whose count reaches the least level that at most ``most`` reach.
+
+    Levels are eighths of a power of two, so their table is small however many
+    tokens there are, and no task sorts them all.
+    """
+    level = F.floor(F.log2("c") * 8)
+    levels = sorted(((r["l"], r["k"]) for r in counts.groupBy(level.alias("l")).agg(F.count(F.lit(1)).alias("k")).collect()), reverse=True)
+    total, least = 0, None
+    for at, k in levels:
+        total += k
+        if total > most:
+            break
+        least = at
+    if least is None:
+        return np.zeros(0, np.uint64)
+    return np.sort(counts.filter(level >= least).select("token").toArrow().column("token").to_numpy().view(np.uint64))
+
+
 def link_components(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
     """(doc_id, n_shingles, component_id) per document.
 
@@ -291,9 +310,7 @@ def link_components(docs: DataFrame, words: int = WORDS, percent: int = PERCENT)
     docs = docs.select("doc_id", "text")
     sketch = cut(sketches(docs, words))
     repeats = sketch.filter("n < 0").select(F.explode(F.arrays_zip("often", "times")).alias("r")).select(F.col("r.often").alias("token"), F.col("r.times").alias("c"))
-    often = repeats.groupBy("token").agg(F.sum("c").alias("c")).filter(F.col("c") >= HEAVY_FROM)
-    heavy = often.orderBy(F.desc("c"), "token").limit(HEAVY_TOKENS).select("token").toArrow().column("token").to_numpy()
-    heavy = np.sort(heavy.view(np.uint64))
+    heavy = most_frequent(cut(repeats.groupBy("token").agg(F.sum("c").alias("c")).filter(F.col("c") >= HEAVY_FROM)), HEAVY_TOKENS)
     members = cut(sketch.filter("n >= 0").select("doc_id", "n", "s1", "s2"))
     drop(docs.sparkSession, sketch)
     release(docs.sparkSession)
@@ -325,14 +342,14 @@ def link_components(docs: DataFrame, words: int = WORDS, percent: int = PERCENT)
             (F.col("comp") != F.col("q.comp")) & _feasible(F.col("n"), F.col("pos"), F.col("q.n"), F.col("q.pos"), percent) & _enough(F.col("n"), F.col("k"), F.col("q.n"), F.col("q.k"), percent, lists_from)
         )
         tried = tried.select(F.least("node", "q.node").alias("a"), F.greatest("node", "q.node").alias("b")).distinct()
-        found = _grown(found, cut(verified(tried, docs, heavy, words, percent)))
+        found = _grown(found, verified(tried, docs, heavy, words, percent))
         release(docs.sparkSession)
     placed = _placed(shared, weight, found).drop("met", "m")
     least = F.greatest(F.min("n").over(lists), F.ceil(F.col("n") * percent / 100)).cast("long")
     useful = (F.min("comp").over(lists) != F.max("comp").over(lists)) & ((F.col("n") - F.col("pos")) * (100 + percent) >= _needed(F.col("n"), least, percent))
     open_rows = placed.withColumn("__keep", useful).filter("__keep").drop("__keep")
     again = open_rows.withColumn("m", F.count(F.lit(1)).over(lists)).withColumn("__two", F.min("comp").over(lists) != F.max("comp").over(lists)).filter("__two")
-    found = _grown(found, cut(verified(_cross_pairs(cut(again), percent, lists_from), docs, heavy, words, percent)))
+    found = _grown(found, verified(_cross_pairs(cut(again), percent, lists_from), docs, heavy, words, percent))
 
     rooted = classes.join(found, "node", "left").select("s1", "s2", "__w", F.coalesce("root", "node").alias("component_id"))
     joined = join_hot(members, rooted, ["s1", "s2"], "__w")
@@ -348,7 +365,8 @@ def _placed(shared: DataFrame, weight: DataFrame, found: DataFrame) -> DataFrame
 
 def _grown(found: DataFrame, links: DataFrame) -> DataFrame:
     """Components with further links: roots follow, nodes met for the first time are added."""
-    if links.isEmpty():
+    links, n = cut_counting(links, F.lit(True))
+    if not n:
         return found
     merged = components(replace(replace(links, "a", found), "b", found).filter("a <> b"))
     return cut(replace(found, "root", merged).unionByName(merged.join(found.select("node"), "node", "left_anti")))

@@ -6,7 +6,7 @@ import gc
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 #: keys that are joined by broadcast because they are the most frequent ones; the bound of such a table
@@ -40,6 +40,12 @@ def cut(df: DataFrame, partitions: int | None = None) -> DataFrame:
     return spark.read.schema(schema).parquet(path)
 
 
+def cut_counting(df: DataFrame, which: Column) -> tuple[DataFrame, int]:
+    """``cut``, and how many rows are as ``which`` says, counted while they are written."""
+    seen = Observation()
+    return cut(df.observe(seen, F.count_if(which).alias("n"))), seen.get.get("n") or 0
+
+
 def release(spark: SparkSession) -> None:
     """Let Spark delete the shuffle files of plans that nothing refers to any more."""
     gc.collect()

@@ -152,6 +152,33 @@ def test_jaccard_against_brute_force(spark, words, percent):
     assert got == {i: (len(s), find(i)) for i, s in sets.items()}
 
 
+def test_most_frequent_keeps_whole_levels(spark):
+    counts = spark.createDataFrame([(-1, 64), (2, 64), (3, 9), (4, 9), (5, 9), (6, 4)], "token long, c long")
+    top = np.sort(np.array([-1, 2]).view(np.uint64)).tolist()
+    assert jaccard.most_frequent(counts, 6).size == 6
+    assert jaccard.most_frequent(counts, 4).tolist() == top == jaccard.most_frequent(counts, 2).tolist()
+    assert jaccard.most_frequent(counts, 1).size == 0 == jaccard.most_frequent(counts.limit(0), 5).size
+
+
+def test_components_against_union_find(spark):
+    rnd = random.Random(5)
+    edges = [(rnd.randrange(120), rnd.randrange(120)) for _ in range(90)] + [(200 + k, 201 + k) for k in range(20)] + [(7, 7), (3, 7), (3, 7)]
+    root = {x: x for e in edges if e[0] != e[1] for x in e}
+
+    def find(x):
+        return x if root[x] == x else find(root[x])
+
+    for a, b in edges:
+        if a != b:
+            x, y = find(a), find(b)
+            root[max(x, y)] = min(x, y)
+    from patternmine.llm.components import components
+
+    df = spark.createDataFrame(edges, "a long, b long")
+    assert {r["node"]: r["root"] for r in components(df).collect()} == {x: find(x) for x in root}
+    assert components(df.limit(0)).count() == 0
+
+
 def test_chat(spark):
     t = chat.Template("{% if 1 + 1 == 2 %}A{% else %}B{% endif %}{{ 'x' ~ 3 | string }}")
     assert t.tree == (chat.Out(chat.Const("Ax3")),)
