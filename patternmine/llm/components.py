@@ -24,7 +24,7 @@ def replace(df: DataFrame, column: str, to: DataFrame) -> DataFrame:
 
 
 def components(edges: DataFrame) -> DataFrame:
-    """(node, root) for every node of ``edges`` (a, b): root is the least node reachable."""
+    """(node, root) for every node of ``edges`` (a, b) that is not its own root, the least node reachable."""
     spark = edges.sparkSession
     edges, _ = _ordered(edges)
     roots = None

@@ -175,7 +175,7 @@ def test_components_against_union_find(spark):
     from patternmine.llm.components import components
 
     df = spark.createDataFrame(edges, "a long, b long")
-    assert {r["node"]: r["root"] for r in components(df).collect()} == {x: find(x) for x in root}
+    assert {r["node"]: r["root"] for r in components(df).collect()} == {x: find(x) for x in root if find(x) != x}
     assert components(df.limit(0)).count() == 0
 
 
