@@ -86,7 +86,8 @@ def shingle_sets(texts: pa.Array, words: int = WORDS) -> list[np.ndarray]:
     rolled = mix(h)
     for k in range(1, words):
         nxt = np.zeros_like(rolled)
-        nxt[: len(h) - k] = h[k:] if len(h) > k else nxt[:0]
+        if len(h) > k:
+            nxt[:-k] = h[k:]
         rolled = mix(rolled * np.uint64(3) + nxt)
     out = []
     for a, b in zip(first[:-1].tolist(), first[1:].tolist(), strict=True):

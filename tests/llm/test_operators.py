@@ -152,6 +152,16 @@ def test_jaccard_against_brute_force(spark, words, percent):
     assert got == {i: (len(s), find(i)) for i, s in sets.items()}
 
 
+@pytest.mark.parametrize("words", [4, 5])
+def test_a_short_text_alone_in_its_piece(spark, words):
+    for n in range(words):
+        alone = jaccard.shingle_sets(pa.array([" ".join(["ab", "c", "d", "e"][:n])]), words)
+        assert [len(x) for x in alone] == [min(n, 1)]
+    for text in ("one two", "one two three"):
+        df = spark.createDataFrame([(1, text)], "doc_id long, text string").coalesce(1)
+        assert [(r["doc_id"], r["n"]) for r in jaccard.sketches(df, words).filter("n >= 0").collect()] == [(1, 1)]
+
+
 def test_most_frequent_keeps_whole_levels(spark):
     counts = spark.createDataFrame([(-1, 64), (2, 64), (3, 9), (4, 9), (5, 9), (6, 4)], "token long, c long")
     top = np.sort(np.array([-1, 2]).view(np.uint64)).tolist()
