@@ -1,23 +1,22 @@
 """LM scoring with a hierarchical Pitman-Yor model.
 
-Tokens are words and one end per text.  The 511 most frequent words and the end
-are classes of their own, all other words form one class.  Each class is a
-context restaurant for the next token's class; all context restaurants share
-one parent, whose base is uniform.  Seating (tables per dish) is sampled by
-Gibbs sweeps over the whole matrix of class counts, whose size is bounded, and
-predictive probabilities are averaged over samples.  Words inside the open
-class have a Pitman-Yor restaurant of their own with a continuous base, so an
-unknown word takes the mass of a new table.
-
-Counts come from all training texts.  Counts of the most frequent words (at most
-262,144) are sent to workers; all other words of a text are joined by shuffle.
+Tokens are words and one end per text.  Each word, and the end, is a context
+restaurant of its own for the next token; all share one parent over words,
+whose base is uniform over the known words and one unknown word.  The counts of
+all pairs of neighbours are a table, and so is the seating (tables per context
+and dish): each sweep joins a cell with the tables of its context and the
+parent's probability of its word, and seats it anew.  A cell of one customer
+always has one table and is not visited.  Predictive probabilities are averaged
+over samples.
+
+Numbers of the most frequent words and pairs (at most 262,144 each) are sent to
+workers; those of all others are joined by shuffle, so every pair counts.
 """
 
 from __future__ import annotations
 
 import math
 import zlib
-from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -25,26 +24,32 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from patternmine.llm.flat import Flat, pieces
-from patternmine.llm.util import cut, release
+from patternmine.llm.flat import Flat, mix, pieces
+from patternmine.llm.util import cut, drop, release
 
-OWN_CLASSES = 511
 LOCAL_WORDS = 262_144
 #: the end token's key; the words' keys are scrambled 64-bit hashes
 END_KEY = -7_234_567_890_123_456_789
-RARE, END = 0, 1
 PARTS, HELD = 7, 2
 BURN, SAMPLES = 3, 5
 EXACT_COUNT = 48
 _GRID = np.geomspace(0.05, 200.0, 24)
-gammaln = np.vectorize(math.lgamma, otypes=[float])
+
+
+def gammaln(x) -> np.ndarray:
+    """log gamma of positive numbers: Stirling's series eight places on."""
+    x = np.asarray(x, float)
+    y = x + 8
+    back = np.log(x * (x + 1) * (x + 2) * (x + 3)) + np.log((x + 4) * (x + 5) * (x + 6) * (x + 7))
+    return (y - 0.5) * np.log(y) - y + 0.5 * math.log(2 * math.pi) + 1 / (12 * y) - 1 / (360 * y**3) + 1 / (1260 * y**5) - back
+
 
 
 def is_held_out(doc_id) -> bool:
     return doc_id is not None and zlib.crc32(str(doc_id).encode()) % PARTS == HELD
 
 
-# -- the sampler (bounded matrices only) ---------------------------------------------
+# -- the sampler ---------------------------------------------
 
 
 def stirling_logs(most: int, d: float) -> np.ndarray:
@@ -64,6 +69,69 @@ def discount_of(counts: np.ndarray) -> float:
     return float(np.clip(one / (one + 2 * two), 0.05, 0.9)) if one else 0.05
 
 
+def strength_logs(n: np.ndarray, tables: np.ndarray, d: float) -> np.ndarray:
+    """For each strength of the grid, the log probability of so many tables for so many customers, summed."""
+    return np.array([(tables * np.log(d) + gammaln(x / d + tables) - gammaln(x / d) - gammaln(x + n) + gammaln(x)).sum() for x in _GRID])
+
+
+def draw_strength(logs: np.ndarray, rng: np.random.Generator) -> float:
+    logs = logs - 0.02 * _GRID
+    p = np.exp(logs - logs.max())
+    return float(rng.choice(_GRID, p=p / p.sum()))
+
+
+def seat(c, t, total, p, theta: float, d: float, logs: np.ndarray, rng: np.random.Generator) -> np.ndarray:
+    """New numbers of tables of cells with c >= 2 customers.
+
+    ``total`` is the number of tables of the cell's restaurant and ``p`` the
+    parent's probability of its dish, both as they were before this sweep.
+    """
+    out = t.astype(np.int64)
+    least = 1
+    for most in (4, 12, EXACT_COUNT):
+        cells = np.flatnonzero((c > least) & (c <= most))
+        least = most
+        k = np.arange(most)
+        for own in np.array_split(cells, len(cells) * most // 2_000_000 + 1):
+            rest = (total[own] - t[own])[:, None]
+            weight = logs[c[own], 1 : most + 1] + np.cumsum(np.log(theta + d * (rest + k)), axis=1) + (k + 1) * np.log(p[own])[:, None]
+            weight = np.cumsum(np.exp(weight - weight.max(axis=1, keepdims=True)), axis=1)
+            out[own] = 1 + (weight < rng.random(len(own))[:, None] * weight[:, -1:]).sum(axis=1)
+    r = np.flatnonzero(c > EXACT_COUNT)
+    if len(r):
+        # many customers: seat them one after another, jumping from new table to new table;
+        # where new tables are frequent, in strides of a fifth with a Poisson number of them
+        rest, most, p = (total - t)[r], c[r].astype(np.float64), p[r]
+        new, j = np.ones(len(r)), np.ones(len(r))
+        live = np.arange(len(r))
+        while len(live):
+            mass = (theta + d * (rest[live] + new[live])) * p[live]
+            stride = mass > 4
+            if stride.any():
+                own = live[stride]
+                to = np.minimum(np.ceil(j[own] * 1.2), most[own])
+                held = j[own] - d * new[own] + mass[stride]
+                fresh = rng.poisson(mass[stride] * np.log1p((to - j[own]) / held))
+                new[own] += np.minimum(fresh, to - j[own])
+                j[own] = to
+            single = ~stride
+            on = np.ones(len(live), bool)
+            on[stride] = j[live[stride]] < most[live[stride]]
+            if single.any():
+                own = live[single]
+                seated = j[own] - d * new[own]
+                with np.errstate(over="ignore"):
+                    nxt = np.ceil(np.minimum(seated * rng.random(len(own)) ** (-1.0 / mass[single]), 1e18) + d * new[own])
+                nxt = np.maximum(nxt, j[own] + 1)
+                ok = nxt <= most[own]
+                j[own[ok]] = nxt[ok]
+                new[own[ok]] += 1
+                on[single] = ok
+            live = live[on]
+        out[r] = new.astype(np.int64)
+    return out
+
+
 class Restaurants:
     """Dishes' customers ``c`` (restaurants x dishes) and tables ``t`` under a common parent."""
 
@@ -76,63 +144,15 @@ class Restaurants:
 
     def sweep(self, parent: np.ndarray) -> None:
         """Resample the tables of every dish given the parent's probabilities and the other tables."""
-        c, rng = self.c, self.rng
-        total = self.t.sum(axis=1, keepdims=True)
-        r, w = np.nonzero((c >= 2) & (c <= EXACT_COUNT))
-        if len(r):
-            rest = (total[r, 0] - self.t[r, w])[:, None]
-            k = np.arange(EXACT_COUNT)
-            opened = np.cumsum(np.log(self.theta + self.d * (rest + k)), axis=1)
-            weight = self.logs[c[r, w], 1:] + opened + (k + 1) * np.log(parent[w])[:, None]
-            weight = np.exp(weight - weight.max(axis=1, keepdims=True))
-            u = rng.random(len(r))[:, None] * weight.sum(axis=1, keepdims=True)
-            self.t[r, w] = 1 + (np.cumsum(weight, axis=1) < u).sum(axis=1)
-        r, w = np.nonzero(c > EXACT_COUNT)
-        if len(r):
-            # many customers: seat them one after another, jumping from new table to new table;
-            # where new tables are frequent, in strides of a fifth with a Poisson number of them
-            rest, most, p = total[r, 0] - self.t[r, w], c[r, w].astype(np.float64), parent[w]
-            t, j = np.ones(len(r)), np.ones(len(r))
-            live = np.arange(len(r))
-            while len(live):
-                mass = (self.theta + self.d * (rest[live] + t[live])) * p[live]
-                stride = mass > 4
-                if stride.any():
-                    own = live[stride]
-                    to = np.minimum(np.ceil(j[own] * 1.2), most[own])
-                    held = j[own] - self.d * t[own] + mass[stride]
-                    fresh = rng.poisson(mass[stride] * np.log1p((to - j[own]) / held))
-                    t[own] += np.minimum(fresh, to - j[own])
-                    j[own] = to
-                single = ~stride
-                on = np.ones(len(live), bool)
-                on[stride] = j[live[stride]] < most[live[stride]]
-                if single.any():
-                    own = live[single]
-                    seated = j[own] - self.d * t[own]
-                    with np.errstate(over="ignore"):
-                        nxt = np.ceil(np.minimum(seated * rng.random(len(own)) ** (-1.0 / mass[single]), 1e18) + self.d * t[own])
-                    nxt = np.maximum(nxt, j[own] + 1)
-                    ok = nxt <= most[own]
-                    j[own[ok]] = nxt[ok]
-                    t[own[ok]] += 1
-                    on[single] = ok
-                live = live[on]
-            self.t[r, w] = t.astype(np.int64)
+        total = self.t.sum(axis=1)
+        r, w = np.nonzero(self.c >= 2)
+        self.t[r, w] = seat(self.c[r, w], self.t[r, w], total[r], parent[w], self.theta, self.d, self.logs, self.rng)
 
     def sample_strength(self) -> None:
         """Strength from a grid, by the probability of the tables opened."""
         n, tables = self.c.sum(axis=1).astype(float), self.t.sum(axis=1).astype(float)
-        n, tables = n[n > 0], tables[n > 0]
-        if not len(n):
-            return
-        logs = []
-        for theta in _GRID:
-            opened = tables * np.log(self.d) + gammaln(theta / self.d + tables) - gammaln(theta / self.d)
-            logs.append((opened - gammaln(theta + n) + gammaln(theta)).sum() - 0.02 * theta)
-        logs = np.array(logs)
-        p = np.exp(logs - logs.max())
-        self.theta = float(self.rng.choice(_GRID, p=p / p.sum()))
+        if (n > 0).any():
+            self.theta = draw_strength(strength_logs(n[n > 0], tables[n > 0], self.d), self.rng)
 
     def predictive(self, parent: np.ndarray) -> np.ndarray:
         n = self.c.sum(axis=1, keepdims=True)
@@ -161,120 +181,242 @@ def class_model(counts: np.ndarray, burn: int = BURN, samples: int = SAMPLES, se
     return out / samples
 
 
-@dataclass
-class Lexicon:
-    """What workers need: frequent words with counts and classes, and totals."""
-
-    keys: np.ndarray
-    counts: np.ndarray
-    classes: np.ndarray
-    n: int
-    v: int
-    end_count: int
-    matrix: np.ndarray | None = None
-    discount: float = 0.5
-    strength: float = 1.0
-    rare_tokens: int = 0
-    rare_types: int = 0
-
-    def look(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(counts, classes); count -1 where the word is not among the frequent ones."""
-        if not len(self.keys):
-            return np.full(len(keys), -1), np.zeros(len(keys), np.int64)
-        at = np.searchsorted(self.keys, keys)
-        at[at == len(self.keys)] = 0
-        hit = self.keys[at] == keys
-        return np.where(hit, self.counts[at], -1), np.where(hit, self.classes[at], RARE)
-
-    def rare_log(self, c):
-        """log10 P(word | open class) for a count in training; zero is an unknown word."""
-        new = max(self.strength + self.discount * self.rare_types, 1e-9)
-        return np.log10(np.where(c > 0, np.maximum(c - self.discount, 1e-9), new) / (self.rare_tokens + self.strength))
+# -- counting ---------------------------------------------------------------------
 
 
-# -- counting ---------------------------------------------------------------------
+def _bigrams(part: pa.RecordBatch):
+    """(word before, word, text) of every token, ends included; a text begins after an end."""
+    f = Flat(part.column(1))
+    f.find_words()
+    tokens = np.insert(f.word_hashes().view(np.int64), f.first[1:], END_KEY)
+    before = np.concatenate([np.full(1, END_KEY), tokens[:-1]])
+    return before, tokens, np.repeat(np.arange(f.docs), np.diff(f.first) + 1), np.diff(f.first) + 1
 
 
-def _training(part: pa.RecordBatch) -> pa.RecordBatch:
-    own = [not is_held_out(x) for x in part.column(0).to_pylist()]
-    return part.filter(pa.array(own, pa.bool_()))
+def pair_keys(u: np.ndarray, w: np.ndarray) -> np.ndarray:
+    return mix(mix(u.view(np.uint64)) * np.uint64(3) + w.view(np.uint64)).view(np.int64)
 
 
-def word_counts(docs: DataFrame) -> DataFrame:
-    """(key, c) over the training texts; each task sums before it sends."""
+def bigram_counts(docs: DataFrame) -> DataFrame:
+    """(u, w, c): how often w follows u in the training texts, 0 where only held-out texts have it."""
 
     def merge(found):
-        keys, inverse = np.unique(np.concatenate([k for k, _ in found]), return_inverse=True)
-        return keys, np.bincount(inverse, np.concatenate([c for _, c in found])).astype(np.int64)
+        u, w, c = (np.concatenate(x) for x in zip(*found, strict=True))
+        _, at, inverse = np.unique(pair_keys(u, w), return_index=True, return_inverse=True)
+        return u[at], w[at], np.bincount(inverse, c, len(at)).astype(np.int64)
 
     def run(batches):
-        found, ends, held = [], 0, 0
+        found, held = [], 0
         for batch in batches:
-            for part in pieces(_training(batch), "text"):
-                f = Flat(part.column(1))
-                f.find_words()
-                keys, c = np.unique(f.word_hashes().view(np.int64), return_counts=True)
-                found.append((keys, c))
-                held += len(keys)
-                ends += f.docs
+            for part in pieces(batch, "text", 3_000_000):
+                u, w, doc, _ = _bigrams(part)
+                own = np.array([not is_held_out(x) for x in part.column(0).to_pylist()])
+                found.append(merge([(u, w, own[doc].astype(np.int64))]))
+                held += len(found[-1][0])
                 if held > 2_000_000:
-                    found = [merge(found)]
-                    held = len(found[0][0])
-        if ends:
-            found.append((np.array([END_KEY]), np.array([ends])))
-            keys, c = merge(found)
-            for a in range(0, len(keys), 100_000):
-                yield pa.RecordBatch.from_arrays([pa.array(keys[a : a + 100_000]), pa.array(c[a : a + 100_000])], names=["key", "c"])
-
-    return docs.select("doc_id", "text").mapInArrow(run, "key long, c long").groupBy("key").agg(F.sum("c").alias("c"))
-
-
-def lexicon(vocabulary: DataFrame, own: int = OWN_CLASSES, local: int = LOCAL_WORDS) -> Lexicon:
-    totals = vocabulary.agg(F.sum("c"), F.count(F.lit(1)), F.sum(F.when(F.col("key") == END_KEY, F.col("c")))).first()
-    top = vocabulary.filter(F.col("key") != END_KEY).orderBy(F.desc("c"), "key").limit(local).toArrow()
-    keys, counts = top.column("key").to_numpy(), top.column("c").to_numpy()
-    order = np.lexsort((keys, -counts))
-    classes = np.zeros(len(keys), np.int64)
-    classes[order[:own]] = np.arange(2, 2 + len(order[:own]))
-    by = np.argsort(keys)
-    out = Lexicon(keys[by], counts[by], classes[by], totals[0] or 0, totals[1], totals[2] or 0)
-    kept = int(counts[order[:own]].sum())
-    out.rare_tokens, out.rare_types = out.n - out.end_count - kept, max(0, out.v - (1 if out.end_count else 0) - len(order[:own]))
-    # rare words: how many were seen once and twice decides the discount
-    small = {r["c"]: r["n"] for r in vocabulary.filter(F.col("c") <= 2).groupBy("c").agg(F.count(F.lit(1)).alias("n")).collect()}
-    one, two = small.get(1, 0), small.get(2, 0)
-    out.discount = float(np.clip(one / (one + 2 * two), 0.05, 0.95)) if one else 0.05
-    return out
+                    yield _frame(merge(found))
+                    found, held = [], 0
+        if found:
+            yield _frame(merge(found))
 
+    def _frame(cells):
+        return pa.RecordBatch.from_arrays([pa.array(x) for x in cells], names=["u", "w", "c"])
 
-def _class_pairs(f: Flat, classes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(class before, class, text) of every token, ends included; a text begins after an end."""
-    n = np.diff(f.first)
-    tokens = np.insert(classes, f.first[1:], END)
-    doc = np.repeat(np.arange(f.docs), n + 1)
-    before = np.concatenate([np.full(1, END), tokens[:-1]])
-    return before, tokens, doc
+    return docs.select("doc_id", "text").mapInArrow(run, "u long, w long, c long").groupBy("u", "w").agg(F.sum("c").alias("c"))
 
 
-def class_counts(docs: DataFrame, lex: Lexicon, own: int = OWN_CLASSES) -> np.ndarray:
-    """Bigram counts of classes over the training texts: a matrix of bounded size."""
-    k = own + 2
+# -- the distributed sampler ------------------------------------------------------
+
+
+class Known:
+    """Numbers of the most frequent words, for workers: by key, with default from a joined column."""
+
+    def __init__(self, table: pa.Table, columns: list[str]):
+        keys = table.column("key").to_numpy()
+        by = np.argsort(keys)
+        self.keys = keys[by]
+        self.values = {c: _numbers(table.column(c).combine_chunks())[by] for c in columns}
+
+    def fill(self, keys: np.ndarray, column: str, joined: np.ndarray) -> np.ndarray:
+        if not len(self.keys):
+            return joined
+        at = np.minimum(np.searchsorted(self.keys, keys), len(self.keys) - 1)
+        hit = self.keys[at] == keys
+        out = joined.copy()
+        out[hit] = self.values[column][at[hit]]
+        return out
+
+    def has(self, keys: np.ndarray) -> np.ndarray:
+        if not len(self.keys):
+            return np.zeros(len(keys), bool)
+        return self.keys[np.minimum(np.searchsorted(self.keys, keys), len(self.keys) - 1)] == keys
 
-    def run(batches):
-        counts = np.zeros(k * k, np.int64)
-        for batch in batches:
-            for part in pieces(_training(batch), "text"):
-                f = Flat(part.column(1))
-                f.find_words()
-                before, token, _ = _class_pairs(f, lex.look(f.word_hashes().view(np.int64))[1])
-                counts += np.bincount(before * k + token, minlength=k * k)
-        where = np.flatnonzero(counts)
-        yield pa.RecordBatch.from_arrays([pa.array(where, pa.int32()), pa.array(counts[where])], names=["cell", "n"])
 
-    rows = docs.select("doc_id", "text").mapInArrow(run, "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n")).toArrow()
-    out = np.zeros(k * k, np.int64)
-    out[rows.column("cell").to_numpy()] = rows.column("n").to_numpy()
-    return out.reshape(k, k)
+def _numbers(x: pa.Array) -> np.ndarray:
+    """A number or array column as float64 (rows x values); null is zero."""
+    if pa.types.is_list(x.type):
+        width = SAMPLES
+        out = np.zeros((len(x), width))
+        full = x.is_valid().to_numpy(zero_copy_only=False)
+        out[full] = x.drop_null().flatten().to_numpy(zero_copy_only=False).reshape(-1, width)
+        return out
+    return x.fill_null(0).to_numpy(zero_copy_only=False).astype(np.float64)
+
+
+def _with_words(cells: DataFrame, words: DataFrame, of_u: list[str], of_w: list[str]) -> DataFrame:
+    """``cells`` with columns of their context and of their word, null for frequent words, which workers know.
+
+    Rows of frequent words get a spread key that matches nothing; other words have few cells.
+    """
+    rare = words.filter("NOT local")
+    near, far = cells.filter("lu AND lw"), cells.filter("NOT (lu AND lw)")
+    spread = F.xxhash64("u", "w")
+    far = far.withColumn("__u", F.when(F.col("lu"), spread).otherwise(F.col("u"))).withColumn("__w", F.when(F.col("lw"), spread).otherwise(F.col("w")))
+    far = far.join(rare.select(F.col("key").alias("__u"), *[F.col(c).alias(f"u_{c}") for c in of_u]), "__u", "left")
+    far = far.join(rare.select(F.col("key").alias("__w"), *[F.col(c).alias(f"w_{c}") for c in of_w]), "__w", "left")
+    return near.unionByName(far.drop("__u", "__w"), allowMissingColumns=True)
+
+
+class Model:
+    """The seating of all word contexts: ``cells`` (u, w, c, ...) and ``words`` (key, ...) are tables."""
+
+    def __init__(self, counts: DataFrame, local: int, seed: int):
+        self.rng, self.seed, self.spark = np.random.default_rng(seed), seed, counts.sparkSession
+        nexts = counts.groupBy(F.col("w").alias("key")).agg(F.sum("c").alias("n"), F.count_if(F.expr("c = 1")).alias("once_w"), F.count_if(F.expr("c > 0")).alias("q"))
+        contexts = counts.groupBy(F.col("u").alias("key")).agg(F.count_if(F.expr("c = 1")).alias("once_u"), F.count_if(F.expr("c > 0")).alias("tables"))
+        # every token follows one token and precedes one, ends included, so both have the same keys and counts
+        words = cut(nexts.join(contexts, "key"))
+        top = words.filter("n > 0").orderBy(F.desc("n"), "key").limit(local).select("key", "n").toArrow()
+        self.known = Known(top, ["n"])
+        self.words = cut(self._marked(words))
+        self.drop(words)
+        got = self.words.agg(F.sum("n"), F.count_if(F.expr("n > 0")), F.sum("q"), F.count_if(F.expr("q = 1")), F.count_if(F.expr("q = 2")), F.sum(F.when(F.col("key") == END_KEY, F.col("n")))).first()
+        self.tokens, self.types, self.customers, self.ends = got[0] or 0, got[1] or 0, got[2] or 0, got[5] or 0
+        small = {r["c"]: r["n"] for r in counts.filter("c IN (1, 2)").groupBy("c").agg(F.count(F.lit(1)).alias("n")).collect()}
+        self.d, self.d0 = self._discount(small.get(1, 0), small.get(2, 0)), self._discount(got[3] or 0, got[4] or 0)
+        self.theta, self.theta0, self.tables0 = 1.0, 1.0, self.types
+        self.base = 1.0 / (self.types + 1)
+        self.thetas: list[float] = []
+        self.words = self.words.withColumn("s", F.least("q", F.lit(1))).withColumn("ts", F.lit(None).cast("array<double>")).withColumn("ps", F.lit(None).cast("array<double>"))
+        self.words = self.words.withColumn("p", self._parent())
+        cells = self._marked(counts.withColumn("t", F.least("c", F.lit(1))), "lu", "u", "lw", "w").withColumn("kept", F.lit(None).cast("array<int>"))
+        self.once = cut(cells.filter("c < 2"))
+        self.cells = cut(cells.filter("c >= 2"))
+
+    @staticmethod
+    def _discount(one: int, two: int) -> float:
+        return float(np.clip(one / (one + 2 * two), 0.05, 0.9)) if one else 0.05
+
+    def _marked(self, df: DataFrame, *names: str) -> DataFrame:
+        """Flags whether a word is a frequent one."""
+        names = names or ("local", "key")
+        flags, keys, known = names[::2], names[1::2], self.known
+
+        def run(batches):
+            for b in batches:
+                for flag, key in zip(flags, keys, strict=True):
+                    b = b.append_column(flag, pa.array(known.has(b.column(key).to_numpy())))
+                yield b
+
+        return df.mapInArrow(run, ", ".join([f"{c} {t}" for c, t in df.dtypes] + [f"{f} boolean" for f in flags]))
+
+    def _parent(self):
+        """P(word) of the shared parent, from the columns q (customers) and s (tables)."""
+        fresh = (self.theta0 + self.d0 * self.tables0) * self.base
+        return (F.col("q") - F.lit(self.d0) * F.col("s") + F.lit(float(fresh))) / F.lit(float(self.customers + self.theta0))
+
+    def drop(self, *frames: DataFrame) -> None:
+        drop(self.spark, *frames)
+
+    def sweep(self, turn: int, keep: bool) -> None:
+        known = Known(self.words.filter("local").select("key", "tables", "p").toArrow(), ["tables", "p"])
+        theta, d, seed, logs = self.theta, self.d, self.seed, stirling_logs(EXACT_COUNT, self.d)
+
+        def run(batches):
+            rng = np.random.default_rng([seed, turn, TaskContext.get().partitionId()])
+            for b in batches:
+                u, w, c, t = (b.column(x).to_numpy() for x in ("u", "w", "c", "t"))
+                has = "u_tables" in b.schema.names
+                total = known.fill(u, "tables", _numbers(b.column("u_tables")) if has else np.zeros(len(u)))
+                p = known.fill(w, "p", _numbers(b.column("w_p")) if has else np.zeros(len(u)))
+                at = b.schema.get_field_index("t")
+                yield b.set_column(at, "t", pa.array(seat(c, t, total, p, theta, d, logs, rng))).select(names)
+
+        names = ["u", "w", "c", "t", "lu", "lw", "kept"]
+        old = self.cells
+        seated = _with_words(old, self.words, ["tables"], ["p"]).mapInArrow(run, "u long, w long, c long, t long, lu boolean, lw boolean, kept array<int>")
+        if keep:
+            seated = seated.withColumn("kept", F.concat(F.coalesce("kept", F.array().cast("array<int>")), F.array(F.col("t").cast("int"))))
+        self.cells = cut(seated)
+        self.drop(old)
+        self._count(turn, keep)
+
+    def _count(self, turn: int, keep: bool) -> None:
+        """Tables of each context and word after a sweep; then the parent's seating and both strengths."""
+        d, d0, theta0, tables0, base, seed = self.d, self.d0, self.theta0, self.tables0, self.base, self.seed
+        by = lambda c: self.cells.groupBy(F.col(c).alias("key")).agg(F.sum("t").alias(f"more_{c}"))
+        zero = lambda c: F.coalesce(F.col(c), F.lit(0))
+        old = self.words
+        words = old.join(by("u"), "key", "left").join(by("w"), "key", "left")
+        words = words.withColumn("tables", F.col("once_u") + zero("more_u")).withColumn("q", F.col("once_w") + zero("more_w")).drop("more_u", "more_w", "p")
+        logs = stirling_logs(EXACT_COUNT, d0)
+
+        def parent(batches):
+            rng = np.random.default_rng([seed, turn, 1 << 20, TaskContext.get().partitionId()])
+            for b in batches:
+                q, s = b.column("q").to_numpy(), b.column("s").to_numpy()
+                s = np.minimum(np.maximum(s, np.minimum(q, 1)), q)
+                many = np.flatnonzero(q >= 2)
+                s[many] = seat(q[many], s[many], np.full(len(many), tables0), np.full(len(many), base), theta0, d0, logs, rng)
+                yield b.set_column(b.schema.get_field_index("s"), "s", pa.array(s))
+
+        self.words = cut(words.withColumn("s", F.col("s").cast("long")).mapInArrow(parent, ", ".join(f"{c} {'long' if c == 's' else t}" for c, t in words.dtypes)))
+        got = self.words.agg(F.sum("q"), F.sum("s")).first()
+        self.customers, self.tables0 = got[0] or 0, got[1] or 0
+
+        def grid(batches):
+            total = np.zeros(len(_GRID))
+            for b in batches:
+                n, tables = b.column(0).to_numpy().astype(float), b.column(1).to_numpy().astype(float)
+                total += strength_logs(n, tables, d)
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(_GRID))), pa.array(total)], names=["i", "x"])
+
+        sums = self.words.filter("n > 0").select("n", "tables").mapInArrow(grid, "i long, x double").groupBy("i").agg(F.sum("x").alias("x"))
+        found = {r["i"]: r["x"] for r in sums.collect()}
+        if self.customers:
+            self.theta = draw_strength(np.array([found[i] for i in range(len(_GRID))]), self.rng)
+            self.theta0 = draw_strength(strength_logs(np.array([float(self.customers)]), np.array([float(self.tables0)]), d0), self.rng)
+        p = self._parent()
+        if keep:
+            self.thetas.append(self.theta)
+            add = lambda c, x: F.concat(F.coalesce(F.col(c), F.array().cast("array<double>")), F.array(x.cast("double")))
+            self.words = self.words.withColumn("ts", add("ts", F.col("tables"))).withColumn("ps", add("ps", p))
+        self.words = self.words.withColumn("p", p)
+        new = cut(self.words)
+        self.drop(self.words, *([old] if turn else []))
+        self.words = new
+
+    def predictive(self) -> DataFrame:
+        """(pair, c, score, base, seen) of every pair of the corpus: log10 P(w | u) averaged over samples, log10(count + 1)."""
+        known = Known(self.words.filter("local").select("key", "n", "ts", "ps").toArrow(), ["n", "ts", "ps"])
+        d, thetas = self.d, np.array(self.thetas)
+
+        def run(batches):
+            for b in batches:
+                u, w = b.column("u").to_numpy(), b.column("w").to_numpy()
+                c = b.column("c").to_numpy()[:, None]
+                get = lambda keys, column, name: known.fill(keys, column, _numbers(b.column(name)))
+                n, tables = get(u, "n", "u_n")[:, None], get(u, "ts", "u_ts")
+                p, n_w = get(w, "ps", "w_ps"), get(w, "n", "w_n")
+                t = _numbers(b.column("kept")) if b.column("kept").null_count < len(u) else np.zeros((len(u), SAMPLES))
+                t = np.where(c >= 2, t, np.minimum(c, 1))
+                met = ((c - d * t + (thetas + d * tables) * p) / (n + thetas)).mean(axis=1)
+                arrays = [pair_keys(u, w), c[:, 0], np.log10(met), np.log10(n_w + 1), n_w > 0]
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in arrays], names=["pair", "c", "score", "base", "seen"])
+
+        cells = self.cells.unionByName(self.once.withColumn("t", F.col("t").cast("long")))
+        joined = _with_words(cells, self.words, ["n", "ts"], ["n", "ps"])
+        return joined.mapInArrow(run, "pair long, c long, score double, base double, seen boolean")
 
 
 # -- scoring ----------------------------------------------------------------------
@@ -282,48 +424,39 @@ def class_counts(docs: DataFrame, lex: Lexicon, own: int = OWN_CLASSES) -> np.nd
 _ROWS = "rid long, doc_id long, held_out boolean, n_tokens long, n_known long, base double, score double, light array<long>, times array<int>"
 
 
-def _local_scores(docs: DataFrame, lex: Lexicon) -> DataFrame:
-    """Per text: everything the frequent words decide, and its other words with their numbers."""
-    logs = np.log10(lex.matrix)
-    floor = float(np.log10(lex.n + lex.v + 1))
+def _local_scores(docs: DataFrame, known: Known) -> DataFrame:
+    """Per text: the sums over its most frequent pairs, and its other pairs with their numbers."""
 
     def run(batches):
         rid = TaskContext.get().partitionId() << 33
         for batch in batches:
             for part in pieces(batch, "text", 3_000_000):
-                f = Flat(part.column(1))
-                f.find_words()
-                keys = f.word_hashes().view(np.int64)
-                count, cls = lex.look(keys)
-                before, token, doc = _class_pairs(f, cls)
-                score = np.bincount(doc, logs[before, token], f.docs)
-                owner = f.doc_of_word()
-                here = count >= 0
-                rare = here & (cls == RARE)
-                score += np.bincount(owner[rare], lex.rare_log(count[rare]), f.docs)
-                words = np.diff(f.first)
-                base = np.bincount(owner[here], np.log10(count[here] + 1.0), f.docs) + np.log10(lex.end_count + 1.0) - (words + 1) * floor
-                known = np.bincount(owner[here & (count > 0)], minlength=f.docs) + (1 if lex.end_count else 0)
-                o, k = owner[~here], keys[~here]
+                u, w, doc, n = _bigrams(part)
+                docs_ = len(n)
+                keys = pair_keys(u, w)
+                here = known.has(keys)
+                at = lambda c: np.bincount(doc[here], known.fill(keys[here], c, np.zeros(here.sum())), docs_)  # noqa: E731, B023
+                score, base, seen = at("score"), at("base"), at("seen")
+                o, k = doc[~here], keys[~here]
                 order = np.lexsort((k, o))
                 o, k = o[order], k[order]
                 new = np.ones(len(k), bool)
                 new[1:] = (k[1:] != k[:-1]) | (o[1:] != o[:-1])
-                at = np.flatnonzero(new)
-                times = np.diff(np.append(at, len(k)))
-                ends = np.concatenate([np.zeros(1, np.int64), np.cumsum(np.bincount(o[at], minlength=f.docs))])
+                first = np.flatnonzero(new)
+                times = np.diff(np.append(first, len(k)))
+                ends = np.concatenate([np.zeros(1, np.int64), np.cumsum(np.bincount(o[first], minlength=docs_))])
                 held = [is_held_out(x) for x in part.column(0).to_pylist()]
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(rid + np.arange(f.docs)), part.column(0).cast(pa.int64()), pa.array(held, pa.bool_()), pa.array(words + 1), pa.array(known.astype(np.int64)), pa.array(base), pa.array(score),
-                     pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(k[at])), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(times, pa.int32()))],
+                    [pa.array(rid + np.arange(docs_)), part.column(0).cast(pa.int64()), pa.array(held, pa.bool_()), pa.array(n), pa.array(seen.astype(np.int64)), pa.array(base), pa.array(score),
+                     pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(k[first])), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(times, pa.int32()))],
                     names=["rid", "doc_id", "held_out", "n_tokens", "n_known", "base", "score", "light", "times"],
                 )
-                rid += f.docs
+                rid += docs_
 
     return docs.select("doc_id", "text").mapInArrow(run, _ROWS)
 
 
-def score_documents(docs: DataFrame, own: int = OWN_CLASSES, local: int = LOCAL_WORDS, seed: int = 5) -> DataFrame:
+def score_documents(docs: DataFrame, local: int = LOCAL_WORDS, seed: int = 5) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) per document.
 
     Null text is empty: one end token.  Rows without id are learnt from.  A
@@ -331,24 +464,28 @@ def score_documents(docs: DataFrame, own: int = OWN_CLASSES, local: int = LOCAL_
     every token is unknown.  Extra columns are ignored.
     """
     docs = docs.select("doc_id", "text")
-    vocabulary = cut(word_counts(docs))
-    lex = lexicon(vocabulary, own, local)
-    lex.matrix = class_model(class_counts(docs, lex, own), seed=seed)
-    rows = cut(_local_scores(docs, lex))
+    counts = cut(bigram_counts(docs))
+    model = Model(counts, local, seed)
+    model.drop(counts)
+    for i in range(BURN + SAMPLES):
+        model.sweep(i, i >= BURN)
+        release(docs.sparkSession)
+    pairs = cut(model.predictive())
+    model.drop(model.cells, model.once, model.words)
+    top = pairs.orderBy(F.desc("c"), "pair").limit(local).select(F.col("pair").alias("key"), "score", "base", F.col("seen").cast("int").alias("seen"))
+    rows = cut(_local_scores(docs, Known(top.toArrow(), ["score", "base", "seen"])))
     release(docs.sparkSession)
-    # a word outside the frequent ones is in few training texts, so its key is never hot
-    light = rows.select("rid", F.explode(F.arrays_zip("light", "times")).alias("w")).select("rid", F.col("w.light").alias("key"), F.col("w.times").alias("times"))
-    met = light.join(vocabulary, "key", "left").withColumn("c", F.coalesce("c", F.lit(0)))
-    new = float(max(lex.strength + lex.discount * lex.rare_types, 1e-9))
-    inside = F.log10(F.when(F.col("c") > 0, F.greatest(F.col("c") - F.lit(lex.discount), F.lit(1e-9))).otherwise(F.lit(new)) / F.lit(float(lex.rare_tokens + lex.strength)))
-    sums = met.groupBy("rid").agg(
-        F.sum(F.when(F.col("c") > 0, F.col("times")).otherwise(F.lit(0))).alias("k"), F.sum(F.log10(F.col("c") + F.lit(1.0)) * F.col("times")).alias("b"), F.sum(inside * F.col("times")).alias("s")
+    # a pair outside the frequent ones is in few texts, so its key is never hot
+    light = rows.select("rid", F.explode(F.arrays_zip("light", "times")).alias("w")).select("rid", F.col("w.light").alias("pair"), F.col("w.times").alias("times"))
+    sums = light.join(pairs.drop("c"), "pair").groupBy("rid").agg(
+        F.sum(F.when(F.col("seen"), F.col("times")).otherwise(F.lit(0))).alias("k"), F.sum(F.col("base") * F.col("times")).alias("b"), F.sum(F.col("score") * F.col("times")).alias("s")
     )
     done = rows.drop("light", "times").join(sums, "rid", "left")
     zero = lambda c: F.coalesce(F.col(c), F.lit(0))
+    floor = F.lit(float(np.log10(model.tokens + model.types + 1)))
     return done.select(
-        "doc_id", "held_out", "n_tokens", (F.col("n_known") + zero("k")).alias("n_known"), F.lit(lex.n).cast("long").alias("train_tokens"),
-        (F.col("base") + zero("b")).alias("base_score"), (F.col("score") + zero("s")).alias("score"),
+        "doc_id", "held_out", "n_tokens", (F.col("n_known") + zero("k")).alias("n_known"), F.lit(model.tokens).cast("long").alias("train_tokens"),
+        (F.col("base") + zero("b") - F.col("n_tokens") * floor).alias("base_score"), (F.col("score") + zero("s")).alias("score"),
     )
 
 

@@ -241,3 +241,16 @@ def test_pipeline(spark, docs):
         step = stage(spark, step, "")
         assert k == 4 or step.columns == ["doc_id", "text", "lang", "source", "n_chars"]
     assert "token_ids" in step.columns
+
+
+@pytest.mark.parametrize("local", [4, 262_144])
+def test_pitman_yor_knows_the_context_of_rare_words(spark, local):
+    train = [i for i in range(5000) if not pitman_yor.is_held_out(i)]
+    held = [i for i in range(5000) if pitman_yor.is_held_out(i)]
+    rows = [(train[i], " ".join([f"a{i} b{i}"] * 3)) for i in range(700)]
+    rows += [(held[i], f"a{600 + i} b{600 + i}") for i in range(20)] + [(held[100 + i], f"a{600 + i} b{640 + i}") for i in range(20)] + [(held[200], "never met")]
+    got = {r["doc_id"]: r for r in pitman_yor.score_documents(spark.createDataFrame(rows, "doc_id long, text string"), local=local).collect()}
+    assert len(got) == len(rows) and got[held[200]]["n_known"] == 1 and got[train[0]]["n_known"] == 7
+    for i in range(20):
+        assert got[held[i]]["base_score"] == pytest.approx(got[held[100 + i]]["base_score"])
+        assert got[held[i]]["score"] > got[held[100 + i]]["score"] + 1
