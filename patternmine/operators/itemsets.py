@@ -3,6 +3,8 @@ is a candidate only if all its subsets one item smaller survived."""
 
 from __future__ import annotations
 
+from itertools import count
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -46,8 +48,8 @@ def occurrences(baskets: DataFrame, earlier: DataFrame | None, cands: DataFrame
     return out if cands is None else out.join(cands, item_columns(k), "left_semi")
 
 
-def frequent_itemsets(baskets: DataFrame, at_least: int, max_k: int = 4, mode: str = "cache") -> dict[int, DataFrame]:
-    """Level -> (item_1..item_k, support), up to the last level that is not empty.
+def frequent_itemsets(baskets: DataFrame, at_least: int, max_k: int | None = None, mode: str = "cache") -> dict[int, DataFrame]:
+    """Level -> (item_1..item_k, support), up to the last level that is not empty, or to ``max_k``.
 
     ``baskets`` has columns basket, item and is a set.  Each level is kept by
     ``mode`` ("cache", or "checkpoint" to cut the lineage in the shared folder)
@@ -60,7 +62,7 @@ def frequent_itemsets(baskets: DataFrame, at_least: int, max_k: int = 4, mode: s
     levels[1] = one
     kept = materialize(shrink(baskets, one), mode)
     occ = occurrences(kept, None, None, 1)
-    for k in range(2, max_k + 1):
+    for k in count(2) if max_k is None else range(2, max_k + 1):
         # at level 2 a candidate is any two survivors, which the shrunk baskets give already
         cands = materialize(candidates(levels[k - 1], k), mode) if k > 2 else None
         occ = occurrences(kept, occ, cands, k)
@@ -72,8 +74,8 @@ def frequent_itemsets(baskets: DataFrame, at_least: int, max_k: int = 4, mode: s
     return levels
 
 
-def maximal_itemsets(baskets: DataFrame, at_least: int, max_k: int = 4, mode: str = "cache") -> DataFrame:
-    """Frequent sets contained in no larger frequent set: (size, items array, support)."""
+def maximal_itemsets(baskets: DataFrame, at_least: int, max_k: int | None = None, mode: str = "cache") -> DataFrame:
+    """Frequent sets (with ``max_k``, of so many items at most) contained in no larger one: (size, items array, support)."""
     levels = frequent_itemsets(baskets, at_least, max_k, mode)
     out = None
     for k, level in levels.items():

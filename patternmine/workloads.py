@@ -161,13 +161,14 @@ s AS (SELECT item AS item_1, count(*) AS support FROM w GROUP BY 1 HAVING count(
 SELECT 1 AS size, item_1, NULL::VARCHAR AS item_2, NULL::VARCHAR AS item_3, support FROM s UNION ALL SELECT 2, item_1, item_2, NULL, support FROM p UNION ALL SELECT 3, item_1, item_2, item_3, support FROM t""",
 )
 def w3_levels(spark, d, c=60):
-    levels = frequent_itemsets(A.basket_brands(spark, d), c, 3)
+    """All levels; three item columns, or as many as the largest set has."""
+    levels = frequent_itemsets(A.basket_brands(spark, d), c)
+    most = max(3, *levels)
     out = None
-    for k in (1, 2, 3):
-        if k in levels:
-            cols = [F.col(f"item_{i}") if i <= k else F.lit(None).cast("string").alias(f"item_{i}") for i in (1, 2, 3)]
-            part = levels[k].select(F.lit(k).alias("size"), *cols, "support")
-            out = part if out is None else out.unionByName(part)
+    for k, level in levels.items():
+        cols = [F.col(f"item_{i}") if i <= k else F.lit(None).cast("string").alias(f"item_{i}") for i in range(1, most + 1)]
+        part = level.select(F.lit(k).alias("size"), *cols, "support")
+        out = part if out is None else out.unionByName(part)
     return out
 
 
@@ -178,7 +179,7 @@ SELECT 3 AS size, item_1 || ',' || item_2 || ',' || item_3 AS items, support FRO
 SELECT 2, item_1 || ',' || item_2, support FROM p WHERE NOT EXISTS (SELECT 1 FROM t WHERE p.item_1 IN (t.item_1, t.item_2, t.item_3) AND p.item_2 IN (t.item_1, t.item_2, t.item_3))""",
 )
 def w13(spark, d, c=60):
-    out = maximal_itemsets(A.basket_brands(spark, d), c, 4)
+    out = maximal_itemsets(A.basket_brands(spark, d), c)
     return out.select("size", F.concat_ws(",", "items").alias("items"), "support")
 
 

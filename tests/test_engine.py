@@ -93,3 +93,17 @@ def test_stream_counts(spark, tmp_path):
     q.processAllAvailable()
     q.stop()
     assert rows(read_pair_support(spark, str(tmp_path / "out"), 2)) == {("buy", "view", 2)}
+
+
+def test_itemsets_of_any_size(spark, monkeypatch):
+    from itertools import combinations
+
+    from patternmine import workloads
+
+    baskets = {1: "abcde", 2: "abcde", 3: "abf", 4: "abf", 5: "ag"}
+    found = {s: n for k in range(1, 6) for s in combinations("abcdefg", k) if (n := sum(set(s) <= set(b) for b in baskets.values())) >= 2}
+    largest = {s for s in found if not any(set(s) < set(x) for x in found)}
+    df = spark.createDataFrame([(b, i) for b, items in baskets.items() for i in items], "basket int, item string")
+    monkeypatch.setattr(workloads.A, "basket_brands", lambda spark, d: df)
+    assert rows(workloads.w13(spark, "", 2)) == {(len(s), ",".join(s), found[s]) for s in largest}
+    assert {(tuple(x for x in r[1:-1] if x), r[-1]) for r in workloads.w3_levels(spark, "", 2).collect()} == set(found.items())
