@@ -48,11 +48,11 @@ def occurrences(baskets: DataFrame, earlier: DataFrame | None, cands: DataFrame
     return out if cands is None else out.join(cands, item_columns(k), "left_semi")
 
 
-def frequent_itemsets(baskets: DataFrame, at_least: int, max_k: int | None = None, mode: str = "cache") -> dict[int, DataFrame]:
+def frequent_itemsets(baskets: DataFrame, at_least: int, max_k: int | None = None, mode: str = "checkpoint") -> dict[int, DataFrame]:
     """Level -> (item_1..item_k, support), up to the last level that is not empty, or to ``max_k``.
 
     ``baskets`` has columns basket, item and is a set.  Each level is kept by
-    ``mode`` ("cache", or "checkpoint" to cut the lineage in the shared folder)
+    ``mode`` ("checkpoint" cuts the lineage, which else multiplies at each level; "cache" suits few levels)
     because the next one reads it several times.
     """
     levels: dict[int, DataFrame] = {}
@@ -74,7 +74,7 @@ def frequent_itemsets(baskets: DataFrame, at_least: int, max_k: int | None = Non
     return levels
 
 
-def maximal_itemsets(baskets: DataFrame, at_least: int, max_k: int | None = None, mode: str = "cache") -> DataFrame:
+def maximal_itemsets(baskets: DataFrame, at_least: int, max_k: int | None = None, mode: str = "checkpoint") -> DataFrame:
     """Frequent sets (with ``max_k``, of so many items at most) contained in no larger one: (size, items array, support)."""
     levels = frequent_itemsets(baskets, at_least, max_k, mode)
     out = None
