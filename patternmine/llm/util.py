@@ -11,6 +11,8 @@ from pyspark.sql import functions as F
 
 #: keys that are joined by broadcast because they are the most frequent ones; the bound of such a table
 HOT_KEYS = 1000
+#: folders written by ``cut`` in this driver that have not been deleted
+_written: list[str] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -34,6 +36,7 @@ def cut(df: DataFrame, partitions: int | None = None) -> DataFrame:
     path = f"{shared_dir(spark)}/cut-{uuid.uuid4().hex}"
     schema = df.schema
     (df.coalesce(partitions) if partitions else df).write.parquet(path)
+    _written.append(path)
     jvm = spark.sparkContext._jvm
     place = jvm.org.apache.hadoop.fs.Path(path)
     place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(place)
@@ -52,13 +55,36 @@ def release(spark: SparkSession) -> None:
     spark.sparkContext._jvm.System.gc()
 
 
+def _delete(spark: SparkSession, path: str) -> None:
+    place = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(place, True)
+
+
 def drop(spark: SparkSession, *frames: DataFrame) -> None:
     """Delete the files of tables made by ``cut`` that no later plan reads."""
-    jvm = spark.sparkContext._jvm
     for df in frames:
         for f in {x.rsplit("/", 1)[0] for x in df.inputFiles()}:
-            place = jvm.org.apache.hadoop.fs.Path(f)
-            place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(place, True)
+            _delete(spark, f)
+
+
+def tables_so_far() -> int:
+    return len(_written)
+
+
+def drop_all_but_last(spark: SparkSession, since: int) -> None:
+    """Delete all tables that ``cut`` wrote after the mark ``since``, except the newest one."""
+    for path in _written[since:-1]:
+        _delete(spark, path)
+    del _written[since:-1]
+
+
+def row_key(df: DataFrame, seed: int = 0) -> Column:
+    """A hash of all columns that can be hashed, so that rows with one doc_id are told apart.
+
+    Rows that agree in all of them are interchangeable.
+    """
+    kinds = {c for c, t in df.dtypes if "map<" not in t and "variant" not in t}
+    return F.xxhash64(F.lit(seed), *[F.col(f"`{c}`") for c in df.columns if c in kinds])
 
 
 def join_hot(left: DataFrame, right: DataFrame, keys: list[str], weight: str, hot: int = HOT_KEYS) -> DataFrame:
