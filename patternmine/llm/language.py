@@ -11,15 +11,16 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from patternmine.llm.flat import Flat, pieces
 from patternmine.llm.util import cut, join_hot
 
-#: trigram hash buckets and most languages: together they bound the model that is sent to workers
+#: trigram hash buckets and languages of one block: together they bound what is sent to workers at once (4 MB)
 BUCKETS = 1 << 14
-MOST_LANGUAGES = 64
+BLOCK_LANGUAGES = 64
 NONE = "und"
 #: weight of a trigram (they overlap), trust in a declared language, pull of the level above
 TEMPER = 1 / 3
@@ -50,29 +51,50 @@ def trigrams(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 
 
 class TextModel:
-    """log P(bucket | language) with add-half smoothing, "und" flat."""
+    """log P(bucket | language) with add-half smoothing, "und" flat.
 
-    def __init__(self, languages: list[str], counts: np.ndarray):
+    Languages are held in blocks of ``BLOCK_LANGUAGES``, in the order of their names; "und" is the last class.
+    """
+
+    def __init__(self, languages: list[str], blocks: list[np.ndarray]):
         self.languages = [*languages, NONE]
-        rows = [np.log((c + 0.5) / (c.sum() + 0.5 * BUCKETS)) for c in counts]
-        self.table = np.vstack([*rows, np.full((1, BUCKETS), -np.log(BUCKETS))]).astype(np.float32)
+        self.blocks = [np.vstack([np.log((c + 0.5) / (c.sum() + 0.5 * BUCKETS)) for c in counts]).astype(np.float32) for counts in blocks]
 
     def likelihoods(self, texts: pa.Array) -> np.ndarray:
-        """(texts, languages): tempered log likelihoods."""
-        buckets, ranges = trigrams(texts)
-        out = np.zeros((len(ranges) - 1, len(self.languages)))
-        for k in range(len(self.languages)):
-            total = np.concatenate([np.zeros(1), np.cumsum(self.table[k][buckets], dtype=np.float64)])
-            out[:, k] = total[ranges[1:]] - total[ranges[:-1]]
-        return out * TEMPER
+        """(texts, languages): tempered log likelihoods, all blocks and "und"."""
+        n = np.maximum(np.diff(Flat(texts).offsets) - 2, 0)
+        return np.hstack([*[block_likelihoods(b, texts) for b in self.blocks], none_likelihood(n)[:, None]])
+
+
+def block_likelihoods(table: np.ndarray, texts: pa.Array) -> np.ndarray:
+    buckets, ranges = trigrams(texts)
+    out = np.zeros((len(ranges) - 1, len(table)))
+    for k, row in enumerate(table):
+        total = np.concatenate([np.zeros(1), np.cumsum(row[buckets], dtype=np.float64)])
+        out[:, k] = total[ranges[1:]] - total[ranges[:-1]]
+    return out * TEMPER
+
+
+def none_likelihood(n_trigrams: np.ndarray) -> np.ndarray:
+    return n_trigrams * np.float64(np.float32(-np.log(BUCKETS))) * TEMPER
 
 
 def train(docs: DataFrame) -> TextModel:
-    """Trigram counts by declared language over all whole texts (columns text, declared)."""
+    """Trigram counts by declared language over all whole texts (columns text, declared).
+
+    Every declared language has a class.  One job counts one block of languages,
+    so the driver receives a block's counts at a time, whatever their number.
+    """
     known = docs.filter(F.col("declared").isNotNull() & (F.col("declared") != NONE))
-    top = known.groupBy("declared").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "declared").limit(MOST_LANGUAGES)
-    languages = sorted(r["declared"] for r in top.collect())
+    languages = sorted(r["declared"] for r in known.select("declared").distinct().collect())
+    blocks = [_count(known, languages[i : i + BLOCK_LANGUAGES], len(languages) > BLOCK_LANGUAGES) for i in range(0, len(languages), BLOCK_LANGUAGES)]
+    return TextModel(languages, blocks)
+
+
+def _count(known: DataFrame, languages: list[str], some: bool) -> np.ndarray:
     place = {x: i for i, x in enumerate(languages)}
+    if some:
+        known = known.filter(F.col("declared").between(languages[0], languages[-1]))
 
     def run(batches):
         counts = np.zeros((len(languages), BUCKETS), np.int64)
@@ -86,81 +108,144 @@ def train(docs: DataFrame) -> TextModel:
         where = np.flatnonzero(counts)
         yield pa.RecordBatch.from_arrays([pa.array(where, pa.int64()), pa.array(counts.ravel()[where])], names=["cell", "n"])
 
-    counts = np.zeros(max(1, len(languages)) * BUCKETS)
+    counts = np.zeros(len(languages) * BUCKETS)
     rows = known.select("text", "declared").mapInArrow(run, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n"))
     table = rows.toArrow()
     counts[table.column("cell").to_numpy()] = table.column("n").to_numpy()
-    return TextModel(languages, counts.reshape(-1, BUCKETS)[: len(languages)])
+    return counts.reshape(-1, BUCKETS)
 
 
-def _arrays(model: TextModel):
-    names = F.array(*[F.lit(x) for x in model.languages])
-    return names, len(model.languages)
+_EVIDENCE = "doc_id long, rk long, declared string, suffix string, host string"
+
+
+def _scored(docs: DataFrame, model: TextModel) -> DataFrame:
+    """Log likelihoods of all classes per row, best class of the text alone, number of trigrams.
+
+    Each block of languages is a pass of its own that adds to the row; the text goes with the last.
+    """
+    plain = ["doc_id", "rk", "declared", "suffix", "host"]
+    if not model.blocks:
+        blocks = [np.zeros((0, BUCKETS), np.float32)]
+    else:
+        blocks = model.blocks
+    df = docs.withColumn("doc_id", F.col("doc_id").cast("long"))
+    for k, table in enumerate(blocks):
+        last = k == len(blocks) - 1
+
+        def run(batches, table=table, last=last, first=k == 0):
+            for batch in batches:
+                for part in pieces(batch, "text", 2_000_000):
+                    texts = part.column("text")
+                    logs = block_likelihoods(table, texts)
+                    if not first:
+                        logs = np.hstack([part.column("logs").flatten().to_numpy().reshape(len(logs), -1), logs])
+                    columns = {c: part.column(c) for c in plain}
+                    if last:
+                        n = np.maximum(np.diff(Flat(texts).offsets) - 2, 0)
+                        logs = np.hstack([logs, none_likelihood(n)[:, None]])
+                        columns |= {"best": pa.array(logs.argmax(1), pa.int32()), "n_trigrams": pa.array(n, pa.int64())}
+                    else:
+                        columns["text"] = texts
+                    columns["logs"] = pa.ListArray.from_arrays(pa.array(np.arange(len(logs) + 1) * logs.shape[1], pa.int32()), pa.array(logs.ravel()))
+                    yield pa.RecordBatch.from_arrays(list(columns.values()), names=list(columns))
+
+        df = df.mapInArrow(run, _EVIDENCE + (", best int, n_trigrams long" if last else ", text string") + ", logs array<double>")
+        if not last and k % 4 == 3:
+            df = cut(df)
+    key = lambda c: F.coalesce(F.concat(F.lit("="), F.col(c)), F.lit(""))
+    return cut(df.withColumn("skey", key("suffix")).withColumn("hkey", key("host")))
+
+
+def host_tallies(scored: DataFrame) -> tuple[DataFrame, dict[int, int]]:
+    """Decisions by text alone: per (hkey, skey) with those of the suffix, as sparse lists, and over all rows.
+
+    ``n``, ``classes``, ``counts`` are the host's, those with ``s`` in front the suffix's.
+    """
+    counted = scored.groupBy("hkey", "skey", "best").agg(F.count(F.lit(1)).alias("c"))
+
+    def lists(df, keys, name):
+        packed = F.array_sort(F.collect_list(F.struct("best", "c")))
+        df = df.groupBy(*keys).agg(F.sum("c").alias(f"{name}n"), packed.alias("__l"))
+        return df.select(*keys, f"{name}n", F.col("__l.best").alias(f"{name}classes"), F.col("__l.c").alias(f"{name}counts"))
 
+    suffixes = lists(counted.groupBy("skey", "best").agg(F.sum("c").alias("c")), ["skey"], "s").withColumn("__w", F.col("sn"))
+    everything = {r["best"]: r["c"] for r in counted.groupBy("best").agg(F.sum("c").alias("c")).collect()}
+    return join_hot(lists(counted, ["hkey", "skey"], ""), suffixes, ["skey"], "__w"), everything
 
-def host_priors(scored: DataFrame, model: TextModel) -> DataFrame:
-    """(hkey, n, prior array): counts of text-only decisions per host, smoothed by suffix, then by all."""
-    k = len(model.languages)
-    base = [(1 - NONE_PRIOR) / max(1, k - 1)] * (k - 1) + [NONE_PRIOR]
 
-    def smoothed(counts, total, parent):
-        return F.transform(F.sequence(F.lit(0), F.lit(k - 1)), lambda i: (F.get(counts, i) + F.lit(PULL) * F.get(parent, i)) / (total + F.lit(PULL)))
+def smoothed(counts: np.ndarray, total: np.ndarray, parent: np.ndarray) -> np.ndarray:
+    """Counts pulled towards the level above."""
+    return (counts + PULL * parent) / (total[:, None] + PULL)
 
-    tally = [F.sum(F.when(F.col("best") == i, 1).otherwise(0)).cast("double") for i in range(k)]
-    hosts = scored.groupBy("hkey", "skey").agg(F.count(F.lit(1)).alias("n"), F.array(*tally).alias("c"))
-    add = lambda: F.array(*[F.sum(F.get("c", F.lit(i))) for i in range(k)])
-    everything = hosts.agg(F.sum("n").alias("na"), add().alias("ca"))
-    suffixes = hosts.groupBy("skey").agg(F.sum("n").alias("ns"), add().alias("cs")).crossJoin(F.broadcast(everything))  # one row by construction
-    suffixes = suffixes.select("skey", smoothed(F.col("cs"), F.col("ns"), smoothed(F.col("ca"), F.col("na"), F.array(*[F.lit(x) for x in base]))).alias("ps"), F.col("ns").alias("__w"))
-    joined = join_hot(hosts, suffixes, ["skey"], "__w")
-    return joined.select("hkey", "skey", "n", smoothed(F.col("c"), F.col("n"), F.col("ps")).alias("prior"))
+
+def _fuse(scored: DataFrame, model: TextModel) -> DataFrame:
+    hosts, everything = host_tallies(scored)
+    names = model.languages
+    k = len(names)
+    place = {x: i for i, x in reversed(list(enumerate(names)))}
+    base = np.append(np.full(k - 1, (1 - NONE_PRIOR) / max(1, k - 1)), NONE_PRIOR)
+    whole = np.array([everything.get(i, 0) for i in range(k)], float)
+    whole = smoothed(whole[None], whole[None].sum(1), base)
+
+    def dense(part, name):
+        lists = part.column(f"{name}classes")
+        out = np.zeros((part.num_rows, k))
+        rows = np.repeat(np.arange(part.num_rows), pc.list_value_length(lists).to_numpy())
+        out[rows, lists.flatten().to_numpy()] = part.column(f"{name}counts").flatten().to_numpy()
+        return smoothed(out, part.column(f"{name}n").to_numpy().astype(float), dense(part, "s") if not name else whole)
+
+    def agreement(column, right):
+        said = np.array([place.get(x, -1) for x in column.to_pylist()], np.int64)
+        out = np.zeros((len(said), k))
+        out[said >= 0] = np.log((1 - right) / max(1, k - 1)) if k > 1 else 0.0
+        out[np.flatnonzero(said >= 0), said[said >= 0]] = np.log(right)
+        return out
+
+    def run(batches):
+        for batch in batches:
+            for at in range(0, batch.num_rows, max(1, 500_000 // k)):
+                part = batch.slice(at, max(1, 500_000 // k))
+                total = part.column("logs").flatten().to_numpy().reshape(-1, k) + np.log(dense(part, ""))
+                total = total + agreement(part.column("declared"), DECLARED_RIGHT) + agreement(part.column("suffix"), SUFFIX_RIGHT)
+                best = total.argmax(1)
+                confidence = 1 / np.exp(total - total.max(1, keepdims=True)).sum(1)
+                accepted = (best != k - 1) & (confidence >= REJECT_BELOW)
+                named = lambda at: pa.array([names[i] for i in at], pa.string())
+                arrays = [part.column("doc_id"), part.column("rk"), named(best), pa.array(confidence), pa.array(accepted), named(part.column("best").to_pylist()), part.column("n_trigrams")]
+                yield pa.RecordBatch.from_arrays(arrays, names=["doc_id", "rk", "language", "confidence", "accepted", "text_language", "n_trigrams"])
+
+    joined = join_hot(scored, hosts.withColumn("__w", F.col("n")), ["hkey", "skey"], "__w")
+    joined = joined.select("doc_id", "rk", "declared", "suffix", "best", "n_trigrams", "logs", "n", "classes", "counts", "sn", "sclasses", "scounts")
+    return joined.mapInArrow(run, "doc_id long, rk long, language string, confidence double, accepted boolean, text_language string, n_trigrams long")
 
 
 def identify(docs: DataFrame, model: TextModel | None = None) -> DataFrame:
     """(doc_id, language, confidence, accepted, text_language, n_trigrams) for rows of (doc_id, text, declared, suffix, host).
 
     ``declared``, ``suffix`` (as a language) and ``host`` may be null, which is
-    no evidence.  Null or very short text leaves the decision to the other
-    evidence.  Rows that "und" wins, or whose winner has less than
-    ``REJECT_BELOW``, are not accepted.  Repeated rows count each; ties go to
-    the first language by name; extra columns are ignored.
+    no evidence; so is a language that the model does not have.  Null or very
+    short text leaves the decision to the other evidence.  Rows that "und" wins,
+    or whose winner has less than ``REJECT_BELOW``, are not accepted.  Each row
+    is decided for itself, repeated rows and ids too; ties go to the first
+    language by name, "und" last; extra columns are ignored; an empty table
+    gives no rows.
     """
-    docs = docs.select("doc_id", "text", "declared", "suffix", "host")
-    model = model or train(docs)
+    return _decided(docs.withColumn("rk", F.lit(0).cast("long")), model).drop("rk")
 
-    def run(batches):
-        for batch in batches:
-            for part in pieces(batch, "text", 2_000_000):
-                logs = model.likelihoods(part.column("text"))
-                lists = pa.ListArray.from_arrays(pa.array(np.arange(len(logs) + 1) * logs.shape[1], pa.int32()), pa.array(logs.ravel()))
-                sizes = np.maximum(np.diff(Flat(part.column("text")).offsets) - 2, 0)
-                rest = [part.column(c) for c in ("doc_id", "declared", "suffix", "host")]
-                yield pa.RecordBatch.from_arrays([rest[0].cast(pa.int64()), *rest[1:], lists, pa.array(logs.argmax(1), pa.int32()), pa.array(sizes, pa.int64())], names=["doc_id", "declared", "suffix", "host", "logs", "best", "n_trigrams"])
-
-    schema = "doc_id long, declared string, suffix string, host string, logs array<double>, best int, n_trigrams long"
-    scored = docs.mapInArrow(run, schema)
-    key = lambda c: F.coalesce(F.concat(F.lit("="), F.col(c)), F.lit(""))
-    scored = cut(scored.withColumn("skey", key("suffix")).withColumn("hkey", key("host")))
-    priors = host_priors(scored, model)
-    names, k = _arrays(model)
 
-    def agreement(column, right):
-        wrong = (1 - right) / max(1, k - 1)
-        return lambda i: F.when(F.col(column).isNull() | ~F.array_contains(names, F.col(column)), F.lit(0.0)).otherwise(F.when(F.get(names, i) == F.col(column), F.lit(float(np.log(right)))).otherwise(F.lit(float(np.log(wrong)))))
+def _decided(docs: DataFrame, model: TextModel | None = None) -> DataFrame:
+    docs = docs.select("doc_id", "rk", "text", "declared", "suffix", "host")
+    model = model or train(docs)
+    return _fuse(_scored(docs, model), model)
+
 
-    said, suffixed = agreement("declared", DECLARED_RIGHT), agreement("suffix", SUFFIX_RIGHT)
-    joined = join_hot(scored, priors.withColumnRenamed("n", "__w"), ["hkey", "skey"], "__w")
-    total = F.transform(F.sequence(F.lit(0), F.lit(k - 1)), lambda i: F.get("logs", i) + F.log(F.get("prior", i)) + said(i) + suffixed(i))
-    fused = joined.withColumn("total", total).withColumn("top", F.array_max("total"))
-    mass = F.aggregate("total", F.lit(0.0), lambda a, x: a + F.exp(x - F.col("top")))
-    fused = fused.withColumn("confidence", F.lit(1.0) / mass).withColumn("language", F.element_at(names, F.array_position("total", F.col("top")).cast("int")))
-    accepted = (F.col("language") != NONE) & (F.col("confidence") >= REJECT_BELOW)
-    return fused.select("doc_id", "language", "confidence", accepted.alias("accepted"), F.get(names, F.col("best")).alias("text_language"), "n_trigrams")
+def _document_columns():
+    return ["doc_id", "text", F.col("lang").alias("declared"), F.lit(None).cast("string").alias("suffix"), F.col("source").alias("host")]
 
 
 def document_evidence(docs: DataFrame) -> DataFrame:
     """Documents: the stored language as the declared one, the source as the host."""
-    return docs.select("doc_id", "text", F.col("lang").alias("declared"), F.lit(None).cast("string").alias("suffix"), F.col("source").alias("host"))
+    return docs.select(*_document_columns())
 
 
 #: fixed values: what a country suffix or a path segment says
@@ -168,7 +253,11 @@ SUFFIX_LANGUAGE = {"de": "de", "at": "de", "fr": "fr", "es": "es", "mx": "es", "
 
 
 def page_evidence(pages: DataFrame) -> DataFrame:
-    """Pages: text between tags, the markup's language, the address's suffix or first path segment, the host."""
+    """Pages: text between tags, the markup's language, the address's suffix or first path segment, the host.
+
+    A null ``html`` is a null text without a declared language; a null or
+    unreadable ``url`` gives neither host nor suffix.
+    """
     said = F.lower(F.regexp_extract("html", r"<html[^>]*\blang\s*=\s*[\"']?([A-Za-z]{2})", 1))
     host = F.lower(F.regexp_extract("url", r"^[a-z]+://([^/:?#]+)", 1))
     places = F.create_map(*[F.lit(x) for kv in SUFFIX_LANGUAGE.items() for x in kv])
@@ -179,6 +268,12 @@ def page_evidence(pages: DataFrame) -> DataFrame:
 
 
 def accepted_documents(docs: DataFrame) -> DataFrame:
-    """Rows of ``docs`` that are accepted, unchanged.  Rows without id stay; ids decide for all their rows."""
-    found = identify(document_evidence(docs)).filter(~F.col("accepted")).select(F.col("doc_id").alias("__gone")).distinct()
-    return docs.join(found.hint("shuffle_hash"), F.col("doc_id") == F.col("__gone"), "left_anti")
+    """Rows of ``docs`` that are accepted, unchanged.
+
+    A row is found again by its id, text, language and source, which decide; so
+    rows that share an id are kept or dropped one by one.
+    """
+    key = F.xxhash64("text", "lang", "source")
+    found = _decided(docs.select(*_document_columns(), key.alias("rk")))
+    gone = found.filter(~F.col("accepted")).select(F.col("doc_id").alias("__id"), F.col("rk").alias("__rk")).distinct()
+    return docs.join(gone.hint("shuffle_hash"), F.col("doc_id").cast("long").eqNullSafe(F.col("__id")) & (key == F.col("__rk")), "left_anti")
