@@ -10,6 +10,9 @@ Equal sets are one node.  In each list every node is first compared with one
 pivot; links are contracted to components; only pairs of different components
 that share a list and whose positions allow a link are compared after that, so
 a large group of copies never makes all its pairs, and no link is lost.
+
+Rows are nodes by a key, a 64-bit hash of the row, so rows that share a doc_id
+but not a text stay apart; rows of equal sets are one node, the least key.
 """
 
 from __future__ import annotations
@@ -26,7 +29,7 @@ from pyspark.sql import functions as F
 
 from patternmine.llm.components import components, replace
 from patternmine.llm.flat import Flat, mix, pieces
-from patternmine.llm.util import cut, cut_counting, drop, join_hot, release
+from patternmine.llm.util import cut, cut_counting, drop, join_hot, release, row_key
 
 WORDS = 4
 #: a link: 100 * common >= PERCENT * union
@@ -41,6 +44,8 @@ BLOCK_ROWS = 256
 ROUNDS = 1
 LONG_LIST = 48
 _BITMAP_WORDS = 1 << 20
+#: sets that a worker remembers having written
+_REMEMBERED = 500_000
 
 
 def shared_least(n: int, percent: int = PERCENT) -> int:
@@ -113,7 +118,7 @@ def _identity(u: np.ndarray) -> tuple[int, int]:
 
 
 def sketches(docs: DataFrame, words: int = WORDS) -> DataFrame:
-    """(doc_id, n, s1, s2, often, times): size and identity of each set.
+    """(key, doc_id, n, s1, s2, often, times) of rows (key, doc_id, text): size and identity of each set.
 
     After each million shingles, and at a task's end, comes a row with
     n = -1 that holds the shingles which more than one of these sets has.  They
@@ -121,23 +126,26 @@ def sketches(docs: DataFrame, words: int = WORDS) -> DataFrame:
     exact with any order.
     """
 
-    def frame(docs_, n, ids, often, times):
+    def frame(keys, docs_, n, ids, often, times):
         ends = [0, *np.cumsum([len(x) for x in often]).tolist()]
         token = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(_signed(np.concatenate(often))))
         count = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(times), pa.int32()))
-        return pa.RecordBatch.from_arrays([docs_, pa.array(n, pa.int64()), pa.array([x for x, _ in ids], pa.int64()), pa.array([x for _, x in ids], pa.int64()), token, count], names=["doc_id", "n", "s1", "s2", "often", "times"])
+        return pa.RecordBatch.from_arrays(
+            [keys, docs_, pa.array(n, pa.int64()), pa.array([x for x, _ in ids], pa.int64()), pa.array([x for _, x in ids], pa.int64()), token, count],
+            names=["key", "doc_id", "n", "s1", "s2", "often", "times"],
+        )
 
     def repeated(held):
         token, c = np.unique(np.concatenate(held), return_counts=True)
-        return frame(pa.array([None], pa.int64()), [-1], [(0, 0)], [token[c > 1]], [c[c > 1]])
+        return frame(pa.array([None], pa.int64()), pa.array([None], pa.int64()), [-1], [(0, 0)], [token[c > 1]], [c[c > 1]])
 
     def run(batches):
         held, size = [], 0
         none = np.zeros(0, np.uint64)
         for batch in batches:
             for part in pieces(batch, "text", PIECE):
-                sets = shingle_sets(part.column(1), words)
-                yield frame(part.column(0).cast(pa.int64()), [len(u) for u in sets], [_identity(u) for u in sets], [none] * len(sets), [none] * len(sets))
+                sets = shingle_sets(part.column(2), words)
+                yield frame(part.column(0), part.column(1).cast(pa.int64()), [len(u) for u in sets], [_identity(u) for u in sets], [none] * len(sets), [none] * len(sets))
                 held += sets
                 size += sum(map(len, sets))
                 if size > SAMPLE_SHINGLES:
@@ -146,11 +154,11 @@ def sketches(docs: DataFrame, words: int = WORDS) -> DataFrame:
         if held:
             yield repeated(held)
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, s1 long, s2 long, often array<long>, times array<int>")
+    return docs.select("key", "doc_id", "text").mapInArrow(run, "key long, doc_id long, n long, s1 long, s2 long, often array<long>, times array<int>")
 
 
 def signature_rows(docs: DataFrame, heavy: np.ndarray, boundary: int, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
-    """(token, s1, doc_id, n, pos): subsets of small sets, prefixes of large ones."""
+    """(token, s1, key, n, pos) of rows (key, text): subsets of small sets, prefixes of large ones."""
     lists_from = shared_least(boundary + 1, percent)
 
     def run(batches):
@@ -159,25 +167,27 @@ def signature_rows(docs: DataFrame, heavy: np.ndarray, boundary: int, words: int
             for part in pieces(batch, "text", PIECE):
                 tokens, owners, places = [], [], []
                 names, sizes, ids = [], [], []
-                for doc, u in zip(part.column(0).to_pylist(), shingle_sets(part.column(1), words), strict=True):
+                if len(seen) > _REMEMBERED:
+                    seen.clear()
+                for key, u in zip(part.column(0).to_pylist(), shingle_sets(part.column(1), words), strict=True):
                     n = len(u)
-                    if not n or doc is None:
+                    if not n:
                         continue
                     s1 = _identity(u)[0]
-                    if seen.get(s1, doc + 1) <= doc:  # an equal set with a smaller id has written these rows
+                    if seen.get(s1, key + 1) <= key:  # an equal set with a smaller key has written these rows
                         continue
-                    seen[s1] = doc
+                    seen[s1] = key
                     own = len(names)
                     names.append(s1)
                     sizes.append(n)
-                    ids.append(doc)
+                    ids.append(key)
                     if n <= boundary:
                         scrambled = mix(u)
                         for level, size in subset_levels(n, boundary, percent):
-                            key = mix(scrambled[_subsets(n, size)].sum(axis=1, dtype=np.uint64) + np.uint64(level * 1_000_003 + size))
-                            tokens.append(key)
-                            owners.append(np.full(len(key), own))
-                            places.append(np.zeros(len(key), np.int64))
+                            subsets = mix(scrambled[_subsets(n, size)].sum(axis=1, dtype=np.uint64) + np.uint64(level * 1_000_003 + size))
+                            tokens.append(subsets)
+                            owners.append(np.full(len(subsets), own))
+                            places.append(np.zeros(len(subsets), np.int64))
                     if n >= lists_from:
                         head = _rarest_first(u, heavy)[: prefix_length(n, percent)]
                         tokens.append(head)
@@ -187,10 +197,10 @@ def signature_rows(docs: DataFrame, heavy: np.ndarray, boundary: int, words: int
                     own = np.concatenate(owners)
                     yield pa.RecordBatch.from_arrays(
                         [pa.array(_signed(np.concatenate(tokens))), pa.array(np.array(names, np.int64)[own]), pa.array(np.array(ids, np.int64)[own]), pa.array(np.array(sizes, np.int32)[own], pa.int32()), pa.array(np.concatenate(places), pa.int32())],
-                        names=["token", "s1", "doc_id", "n", "pos"],
+                        names=["token", "s1", "key", "n", "pos"],
                     )
 
-    return docs.select("doc_id", "text").mapInArrow(run, "token long, s1 long, doc_id long, n int, pos int")
+    return docs.select("key", "text").mapInArrow(run, "token long, s1 long, key long, n int, pos int")
 
 
 def _needed(a, b, percent):
@@ -222,12 +232,12 @@ def _rarest_first(u: np.ndarray, heavy: np.ndarray) -> np.ndarray:
 
 
 def set_table(docs: DataFrame, ids: DataFrame, words: int = WORDS, heads: tuple[np.ndarray, int] | None = None) -> DataFrame:
-    """(id, n, items) for the documents in ``ids`` (and perhaps a few others).
+    """(id, n, items) for the rows (key, text) whose key is in ``ids`` (and perhaps a few others).
 
     ``heads`` = (very frequent shingles, percent) gives only the prefix of each set.
     """
     bits = _bitmap(ids)
-    slot = F.pmod(F.xxhash64("doc_id"), F.lit(_BITMAP_WORDS * 64)).alias("slot")
+    slot = F.pmod(F.xxhash64("key"), F.lit(_BITMAP_WORDS * 64)).alias("slot")
 
     def run(batches):
         for batch in batches:
@@ -241,9 +251,9 @@ def set_table(docs: DataFrame, ids: DataFrame, words: int = WORDS, heads: tuple[
                     sets = [_rarest_first(u, heads[0])[: prefix_length(len(u), heads[1])] if len(u) else u for u in sets]
                 ends = np.concatenate([np.zeros(1, np.int64), np.cumsum([len(x) for x in sets])])
                 lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(_signed(np.concatenate(sets))))
-                yield pa.RecordBatch.from_arrays([part.column(0).cast(pa.int64()), sizes, lists], names=["id", "n", "items"])
+                yield pa.RecordBatch.from_arrays([part.column(0), sizes, lists], names=["id", "n", "items"])
 
-    rows = docs.filter("doc_id IS NOT NULL").select("doc_id", "text", slot)
+    rows = docs.select("key", "text", slot)
     return rows.mapInArrow(run, "id long, n int, items array<long>")
 
 
@@ -264,7 +274,7 @@ def _with_sets(pairs: DataFrame, docs: DataFrame, words: int, heads=None) -> Dat
 
 
 def verified(pairs: DataFrame, docs: DataFrame, heavy: np.ndarray, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
-    """Of the candidate pairs (a, b) of doc ids, those that are linked, by their exact sets.
+    """Of the candidate pairs (a, b) of keys, those that are linked, by their exact sets.
 
     Prefixes are compared first: of two sets, what lies behind the prefix that
     ends earlier is at most its rest, so the overlap is at most the common part
@@ -300,28 +310,25 @@ def most_frequent(counts: DataFrame, most: int) -> np.ndarray:
     return np.sort(counts.filter(level >= least).select("token").toArrow().column("token").to_numpy().view(np.uint64))
 
 
-def link_components(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
-    """(doc_id, n_shingles, component_id) per document.
+def linked_rows(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
+    """(key, doc_id, n, s1, s2, node) per row of (key, doc_id, text): ``node`` names its component.
 
-    component_id is the least doc_id reachable by links.  Texts without words
-    (null, empty) have no shingles and are linked with nothing.  Rows without
-    doc_id get no component.  Rows repeating a doc_id and text count once in
-    links and appear each.  Extra columns are ignored.
+    A row without words has no shingles and is its own component.
     """
-    docs = docs.select("doc_id", "text")
     sketch = cut(sketches(docs, words))
+    docs = docs.select("key", "text")
     repeats = sketch.filter("n < 0").select(F.explode(F.arrays_zip("often", "times")).alias("r")).select(F.col("r.often").alias("token"), F.col("r.times").alias("c"))
     heavy = most_frequent(cut(repeats.groupBy("token").agg(F.sum("c").alias("c")).filter(F.col("c") >= HEAVY_FROM)), HEAVY_TOKENS)
-    members = cut(sketch.filter("n >= 0").select("doc_id", "n", "s1", "s2"))
+    members = cut(sketch.filter("n >= 0").select("key", "doc_id", "n", "s1", "s2"))
     drop(docs.sparkSession, sketch)
     release(docs.sparkSession)
-    classes = members.filter("n > 0 AND doc_id IS NOT NULL").groupBy("s1", "s2").agg(F.count(F.lit(1)).alias("__w"), F.min("doc_id").alias("node"))
+    classes = members.filter("n > 0").groupBy("s1", "s2").agg(F.count(F.lit(1)).alias("__w"), F.min("key").alias("node"))
     small = {r["n"]: r["c"] for r in members.filter(F.col("n").between(1, LARGEST_BOUNDARY + 4)).groupBy("n").agg(F.count(F.lit(1)).alias("c")).collect()}
     boundary = choose_boundary(small, list_length=4.0, percent=percent)
     lists_from = shared_least(boundary + 1, percent)
 
     rows = signature_rows(docs, heavy, boundary, words, percent).repartition("token")
-    nodes = rows.groupBy("token", "s1").agg(F.min("doc_id").alias("node"), F.max("n").alias("n"), F.max("pos").alias("pos"))
+    nodes = rows.groupBy("token", "s1").agg(F.min("key").alias("node"), F.max("n").alias("n"), F.max("pos").alias("pos"))
     lists = Window.partitionBy("token")
     shared = cut(nodes.select("token", "node", "n", "pos", F.count(F.lit(1)).over(lists).alias("m")).filter("m > 1"))
     # the pivot of a list is the member that meets most others in all its lists: the middle of a group
@@ -352,10 +359,24 @@ def link_components(docs: DataFrame, words: int = WORDS, percent: int = PERCENT)
     again = open_rows.withColumn("m", F.count(F.lit(1)).over(lists)).withColumn("__two", F.min("comp").over(lists) != F.max("comp").over(lists)).filter("__two")
     found = _grown(found, verified(_cross_pairs(cut(again), percent, lists_from), docs, heavy, words, percent))
 
-    rooted = classes.join(found, "node", "left").select("s1", "s2", "__w", F.coalesce("root", "node").alias("component_id"))
+    rooted = classes.join(found, "node", "left").select("s1", "s2", "__w", F.coalesce("root", "node").alias("__node"))
     joined = join_hot(members, rooted, ["s1", "s2"], "__w")
-    own = F.when(F.col("n") == 0, F.col("doc_id")).otherwise(F.coalesce("component_id", "doc_id"))
-    return joined.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), own).alias("component_id"))
+    return joined.select("key", "doc_id", "n", "s1", "s2", F.when(F.col("n") == 0, F.col("key")).otherwise(F.col("__node")).alias("node"))
+
+
+def link_components(docs: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
+    """(doc_id, n_shingles, component_id) per row.
+
+    component_id is the least doc_id reachable by links.  Texts without words
+    (null, empty) have no shingles and are linked with nothing.  Rows of one
+    doc_id with different texts are nodes of their own; rows that repeat both are
+    one node and appear each.  Rows without doc_id link others as any row does; a
+    component without any doc_id has no component_id.  Extra columns are ignored.
+    """
+    rows = cut(linked_rows(docs.select(F.xxhash64("doc_id", "text").alias("key"), "doc_id", "text"), words, percent))
+    least = rows.groupBy("node").agg(F.min("doc_id").alias("component_id"), F.count(F.lit(1)).alias("__w"))
+    joined = join_hot(rows.select("doc_id", F.col("n").alias("n_shingles"), "node"), least.filter("__w > 1"), ["node"], "__w")
+    return joined.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
 def _placed(shared: DataFrame, weight: DataFrame, found: DataFrame) -> DataFrame:
@@ -398,6 +419,16 @@ def _cross_pairs(rows: DataFrame, percent: int, lists_from: int) -> DataFrame:
 
 
 def first_of_each(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
-    """Rows of ``docs`` whose document is the least of its component; rows without doc_id stay."""
-    found = link_components(docs, words, percent).filter("doc_id <> component_id").select(F.col("doc_id").alias("__gone")).distinct()
-    return docs.join(found.hint("shuffle_hash"), F.col("doc_id") == F.col("__gone"), "left_anti")
+    """One row of ``docs`` of each component: the least doc_id, a missing one last; of rows that
+    share it, the least hash.  Of rows that agree in all columns one stays.  Rows without words stay.
+    """
+    keyed = docs.withColumn("__key", row_key(docs))
+    rows = cut(linked_rows(keyed.select(F.col("__key").alias("key"), "doc_id", "text"), words, percent).filter("n > 0").select("key", "doc_id", "node"))
+    heads = rows.groupBy("node").agg(F.count(F.lit(1)).alias("__w"), F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "key")).alias("head")).filter("__w > 1")
+    gone = join_hot(rows, heads, ["node"], "__w").filter(F.col("head").isNotNull() & (F.col("key") != F.col("head.key"))).select(F.col("key").alias("__key")).distinct()
+    kept = keyed.join(gone.hint("shuffle_hash"), "__key", "left_anti")
+    same, n = cut_counting(rows.groupBy(F.col("key").alias("__key")).agg(F.count(F.lit(1)).alias("__n")).filter("__n > 1"), F.lit(True))
+    if n:
+        marked = kept.join(same.hint("shuffle_hash"), "__key", "left")
+        kept = marked.filter("__n IS NULL").unionByName(marked.filter("__n > 1").dropDuplicates(["__key"]))
+    return kept.select(*docs.columns)
