@@ -1,30 +1,52 @@
 """Mixing sources to target weights with a low-discrepancy schedule.
 
-Slot ``i`` takes the golden-ratio point frac(i * phi); cumulative target shares
-map it to a source; the slots of a source are ranked, and rank ``r`` takes block
-``r mod blocks`` of the source's shuffled documents, cut into blocks of equal
-word counts.  A source that is still short when the schedule ends gets its
-missing ranks in a last round, so each source gives its whole target.
+Slot ``i`` takes point ``i`` of a low-discrepancy sequence (golden ratio or van
+der Corput); cumulative target shares map it to a source; the slots of a source
+are ranked.  A source's documents stand in a shuffled order, end to end, as often
+as its target needs; rank ``r`` takes block ``r`` of that line: equal numbers of
+words, the last one cut at the target.  So any first part of the schedule is near
+the target shares, and the mix is read in the order of the slots.
+
+Tail: the schedule has as many slots as the targets need in all.  A source that
+the sequence gave fewer ranks than it needs (a few, by the discrepancy) gets the
+missing ones after the last slot, sources by turns; ranks beyond a target are idle.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from collections.abc import Callable
+
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from patternmine.llm.util import cut, join_hot
+from patternmine.llm.util import cut, join_hot, row_key
 from patternmine.operators.relational import range_join
 
 #: fixed values: weights of the sources in code point order, repeating
 WEIGHTS = (3, 1, 2)
 SHARE = 1.5
 CAP = 2.0
+#: words of a block, whatever the size of the corpus
+BLOCK = 256
 #: rows of one sorted bucket of a source, and slots of one ranked chunk
-BUCKET_ROWS = 16_384
+BUCKET_ROWS = 1_024
 CHUNK_SLOTS = 4_096
+#: words of one output partition of the mixed corpus, at most
+PART_WORDS = 8_000_000
 PHI = 0.6180339887498949
 
 
+def golden(i: Column) -> Column:
+    """frac(i * phi), in two parts so that large i lose no digits."""
+    high, low = (i / F.lit(1 << 20)).cast("long"), F.pmod(i, F.lit(1 << 20))
+    return F.pmod(F.pmod(high * F.lit((PHI * (1 << 20)) % 1.0), F.lit(1.0)) + low * F.lit(PHI), F.lit(1.0))
+
+
+def van_der_corput(i: Column) -> Column:
+    """The binary digits of i behind the point, in reverse."""
+    return F.conv(F.rpad(F.reverse(F.bin(i)), 52, "0"), 2, 10).cast("double") / F.lit(float(1 << 52))
+
+
 def count_words(text):
     return F.coalesce(F.regexp_count(text, F.lit("[^\\x20\\x09-\\x0D]+")), F.lit(0)).cast("long")
 
@@ -51,19 +73,17 @@ def source_targets(sizes: DataFrame, weights=WEIGHTS, share: float = SHARE, cap:
     return table.withColumn("target", target).select("skey", "source", "sid", "n_docs", "source_size", "weight", "target")
 
 
-def schedule(sources: DataFrame, block: int, slots: int) -> DataFrame:
-    """(slot, sid, rank): golden-ratio points mapped through cumulative targets and ranked per source."""
+def schedule(sources: DataFrame, slots: int, points: Callable[[Column], Column] = golden) -> DataFrame:
+    """(slot, sid, rank): points mapped through cumulative targets and ranked per source."""
     spark = sources.sparkSession
     order = Window.orderBy("sid").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     shares = sources.select("sid", (F.col("target") / F.sum("target").over(Window.partitionBy())).alias("p"))
     shares = shares.withColumn("high", F.sum("p").over(order))
     last = F.col("sid") == F.max("sid").over(Window.partitionBy())
     shares = shares.select("sid", F.lag("high", 1, 0.0).over(Window.orderBy("sid")).alias("low"), F.when(last, F.lit(2.0)).otherwise(F.col("high")).alias("high"))
-    high, low = (F.col("id") / F.lit(1 << 20)).cast("long"), F.pmod(F.col("id"), F.lit(1 << 20))
-    point = F.pmod(F.pmod(high * F.lit((PHI * (1 << 20)) % 1.0), F.lit(1.0)) + low * F.lit(PHI), F.lit(1.0))
-    points = spark.range(slots).select(F.col("id").alias("slot"), point.alias("u"))
+    dealt = spark.range(slots).select(F.col("id").alias("slot"), points(F.col("id")).alias("u"))
     # the bins only route; more bins than points of a chunk would not help
-    dealt = range_join(points, shares.withColumn("high", F.least("high", F.lit(1.0 + 1 / 8192))), "u", "low", "high", 1 / 4096).select("slot", "sid")
+    dealt = range_join(dealt, shares.withColumn("high", F.least("high", F.lit(1.0 + 1 / 8192))), "u", "low", "high", 1 / 4096).select("slot", "sid")
     dealt = dealt.withColumn("chunk", (F.col("slot") / F.lit(CHUNK_SLOTS)).cast("long"))
     counts = dealt.groupBy("sid", "chunk").agg(F.count(F.lit(1)).alias("n"))
     before = Window.partitionBy("sid").orderBy("chunk").rowsBetween(Window.unboundedPreceding, -1)
@@ -72,29 +92,24 @@ def schedule(sources: DataFrame, block: int, slots: int) -> DataFrame:
     return dealt.withColumn("inside", inside).join(bases, ["sid", "chunk"]).select("slot", "sid", (F.col("base") + F.col("inside") - 1).alias("rank"))
 
 
-def _slots_needed(block: int):
+def needed_slots(sources: DataFrame, block: int) -> DataFrame:
+    """(sid, goal, need): whole words of the target and the blocks they take."""
     goal = F.floor("target").cast("long")
-    blocks = F.ceil(F.col("source_size") / F.lit(block)).cast("long")
-    turns = F.when(F.col("source_size") > 0, F.floor(goal / F.col("source_size"))).otherwise(F.lit(0)).cast("long")
-    rest = goal - turns * F.col("source_size")
-    return goal, blocks, turns * blocks + F.ceil(rest / F.lit(block)).cast("long")
-
-
-def block_slots(sources: DataFrame, block: int, total: float) -> DataFrame:
-    """(slot, sid, pass, block, words): what each slot of the finished schedule takes."""
-    slots = int(total / block) + 1
-    goal, blocks, need = _slots_needed(block)
-    plan = sources.filter(goal > 0).select("sid", "source_size", goal.alias("goal"), blocks.alias("blocks"), need.alias("need"))
-    dealt = cut(schedule(sources, block, slots))
+    return sources.select("sid", goal.alias("goal"), F.ceil(goal / F.lit(block)).cast("long").alias("need"))
+
+
+def full_schedule(sources: DataFrame, block: int = BLOCK, points: Callable[[Column], Column] = golden) -> tuple[DataFrame, int]:
+    """((slot, sid, rank) of the ranks that take words, tail included; number of slots before the tail)."""
+    plan = cut(needed_slots(sources, block), 1)
+    got = plan.agg(F.sum("need"), F.max("sid")).first()
+    slots, most = got[0] or 0, got[1] or 0
+    dealt = cut(schedule(sources, slots, points))
     have = dealt.groupBy("sid").agg(F.count(F.lit(1)).alias("have"))
     short = plan.join(have, "sid", "left").withColumn("have", F.coalesce("have", F.lit(0))).filter(F.col("have") < F.col("need"))
-    extra = short.select("sid", F.explode(F.sequence(F.col("have"), F.col("need") - 1)).alias("rank")).select((F.col("rank") + F.lit(slots)).alias("slot"), "sid", "rank")
-    all_slots = dealt.unionByName(extra).join(F.broadcast(plan) if _few(plan) else plan, "sid").filter(F.col("rank") < F.col("need"))
-    turn = (F.col("rank") / F.col("blocks")).cast("long")
-    at = F.pmod(F.col("rank"), F.col("blocks"))
-    begin = turn * F.col("source_size") + at * F.lit(block)
-    words = F.least(F.lit(block), F.col("source_size") - at * F.lit(block), F.col("goal") - begin)
-    return all_slots.select("slot", "sid", turn.alias("turn"), at.alias("block"), words.alias("words"))
+    tail = short.select("sid", "have", F.explode(F.sequence(F.col("have"), F.col("need") - 1)).alias("rank"))
+    tail = tail.select((F.lit(slots) + (F.col("rank") - F.col("have")) * F.lit(most) + F.col("sid") - 1).alias("slot"), "sid", "rank")
+    used = dealt.join(F.broadcast(plan) if _few(plan) else plan, "sid").filter(F.col("rank") < F.col("need"))
+    return used.select("slot", "sid", "rank").unionByName(tail), slots
 
 
 def _few(plan: DataFrame, most: int = 10_000) -> bool:
@@ -105,13 +120,13 @@ def _few(plan: DataFrame, most: int = 10_000) -> bool:
 def shuffled(docs: DataFrame, sources: DataFrame, seed: int = 17) -> DataFrame:
     """Documents in a fixed shuffled order per source: adds sid, row identity and word offset.
 
-    The order is by a hash; buckets of it are sorted apart and put end to end by
-    the sums of the buckets before, so no source is sorted in one task.
+    The order is by a hash of the row; buckets of it are sorted apart and put end
+    to end by the sums of the buckets before, so no source is sorted in one task.
     """
-    u = F.shiftrightunsigned(F.xxhash64(F.lit(seed), F.col("doc_id"), F.col("size")), 11) / F.lit(float(1 << 53))
+    u = F.shiftrightunsigned(F.xxhash64(F.lit(seed), F.col("__k1"), F.col("__k2")), 11) / F.lit(float(1 << 53))
     dealt = join_hot(docs, sources.select("skey", "sid", "n_docs", "source_size", "target", F.col("n_docs").alias("__w")), ["skey"], "__w")
     dealt = dealt.withColumn("__u", u).withColumn("__bucket", F.floor(F.col("__u") * F.ceil(F.col("n_docs") / F.lit(BUCKET_ROWS))).cast("long"))
-    w = Window.partitionBy("sid", "__bucket").orderBy("__u", "doc_id", "size")
+    w = Window.partitionBy("sid", "__bucket").orderBy("__u", "__k1", "__k2")
     sums = dealt.groupBy("sid", "__bucket").agg(F.sum("size").alias("n"))
     before = Window.partitionBy("sid").orderBy("__bucket").rowsBetween(Window.unboundedPreceding, -1)
     bases = sums.select("sid", "__bucket", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("__base"))
@@ -119,74 +134,71 @@ def shuffled(docs: DataFrame, sources: DataFrame, seed: int = 17) -> DataFrame:
     return ranked.join(bases, ["sid", "__bucket"]).withColumn("offset", F.col("__base") + F.col("__run")).drop("__u", "__run", "__base", "skey")
 
 
-def takes(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, cap: float = CAP, block: int | None = None, seed: int = 17) -> tuple[DataFrame, DataFrame]:
-    """(documents with offsets, pieces taken).
+def takes(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, cap: float = CAP, block: int = BLOCK, seed: int = 17, points: Callable[[Column], Column] = golden) -> tuple[DataFrame, DataFrame, int]:
+    """(documents with offsets, pieces taken, slots before the tail).
 
-    ``docs`` has doc_id, source, text.  Pieces: (sid, bucket, row, slot, turn,
-    from, words) are the word ranges of a document that a slot takes.
+    ``docs`` has doc_id, source, text.  Pieces: (sid, bucket, row, turn, slot,
+    from, words) are the word ranges of a document that a slot takes; a turn is
+    one pass over the source.
     """
-    sized = cut(docs.select("doc_id", "source", count_words(F.col("text")).alias("size"), F.coalesce(F.concat(F.lit("="), F.col("source")), F.lit("")).alias("skey")))
+    keys = [row_key(docs).alias("__k1"), row_key(docs, 1).alias("__k2")]
+    sized = cut(docs.select("doc_id", count_words(F.col("text")).alias("size"), "source", F.coalesce(F.concat(F.lit("="), F.col("source")), F.lit("")).alias("skey"), *keys))
     sources = cut(source_targets(sized, weights, share, cap), 1)
-    total = sources.agg(F.sum("target")).first()[0] or 0.0
-    block = block or int(min(4096, max(16, total // (1 << 20))))
     placed = cut(shuffled(sized, sources, seed))
-    if total < 1:
-        return placed, None
-    slots = block_slots(sources, block, total)
-    first, last = (F.col("offset") / F.lit(block)).cast("long"), ((F.col("offset") + F.col("size") - 1) / F.lit(block)).cast("long")
-    parts = placed.filter("size > 0").select("sid", "__bucket", "__row", "offset", "size", F.explode(F.sequence(first, last)).alias("block"))
-    begin = F.greatest(F.col("offset") - F.col("block") * F.lit(block), F.lit(0))
-    end = F.least(F.col("offset") + F.col("size") - F.col("block") * F.lit(block), F.lit(block))
-    parts = parts.select("sid", "__bucket", "__row", "block", begin.alias("begin"), end.alias("end"), (F.col("block") * F.lit(block) + begin - F.col("offset")).alias("from"))
-    met = parts.join(slots, ["sid", "block"]).filter(F.col("words") > F.col("begin"))
-    got = F.least("end", "words") - F.col("begin")
-    return placed, met.select("sid", "__bucket", "__row", "slot", "turn", "from", got.alias("words"))
+    slots, n = full_schedule(sources, block, points)
+    turns = F.sequence(F.lit(0), F.greatest(F.ceil(F.floor("target") / F.greatest("source_size", F.lit(1))), F.lit(1)).cast("int") - 1)
+    lines = placed.filter("size > 0").select("sid", "__bucket", "__row", "offset", "size", "source_size", F.floor("target").cast("long").alias("goal"), F.explode(turns).alias("turn"))
+    lines = lines.withColumn("begin", F.col("turn") * F.col("source_size") + F.col("offset")).withColumn("end", F.least(F.col("begin") + F.col("size"), F.col("goal"))).filter("begin < end")
+    ranks = F.sequence((F.col("begin") / F.lit(block)).cast("long"), ((F.col("end") - 1) / F.lit(block)).cast("long"))
+    parts = lines.select("sid", "__bucket", "__row", "turn", "begin", "end", F.explode(ranks).alias("rank"))
+    first, last = F.greatest("begin", F.col("rank") * F.lit(block)), F.least("end", (F.col("rank") + 1) * F.lit(block))
+    met = parts.join(slots, ["sid", "rank"])
+    return placed, met.select("sid", "__bucket", "__row", "turn", "slot", (first - F.col("begin")).alias("from"), (last - first).alias("words")), n
+
+
+_ROW = ["sid", "__bucket", "__row"]
 
 
 def mix(docs: DataFrame, **how) -> DataFrame:
-    """(doc_id, size, source_size, target, taken), one row per document.
+    """(doc_id, size, source_size, target, taken, first_slot), one row per document.
 
-    Null text has no words; null sources are one source, the last; empty tables
-    give no rows; a repeated row is another document; extra columns are ignored.
+    ``taken`` sums the words of the slots that take any of it, ``first_slot`` is
+    where the mix first meets it (null: not at all).  Null text has no words;
+    null sources are one source, the last; empty tables give no rows; a repeated
+    row is another document; extra columns are ignored.
     """
-    placed, met = takes(docs, **how)
-    keys = ["sid", "__bucket", "__row"]
-    if met is None:
-        return placed.select("doc_id", "size", "source_size", "target", F.lit(0).cast("long").alias("taken"))
-    got = met.groupBy(*keys).agg(F.sum("words").alias("taken"))
-    return placed.join(got, keys, "left").select("doc_id", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"))
+    placed, met, _ = takes(docs, **how)
+    got = met.groupBy(*_ROW).agg(F.sum("words").alias("taken"), F.min("slot").alias("first_slot"))
+    return placed.join(got, _ROW, "left").select("doc_id", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"), "first_slot")
 
 
 def mix_documents(docs: DataFrame, **how) -> DataFrame:
-    """The mixed corpus: a row of ``docs`` for each turn in which words of it are taken, with that text.
+    """The mixed corpus in the order of the schedule: a row of ``docs`` for each
+    turn in which words of it are taken, at the first slot that takes them.
 
-    A document at the border of a turn keeps the words taken (its first or last
-    ones), joined by single spaces.  Documents of equal doc_id,
-    source and size stand for each other.
+    A document at the border of a target keeps the words taken (its first ones),
+    joined by single spaces.  Rows that agree in all columns are as many
+    documents, each with its own place.  Partitions follow each other in slot
+    order and are sorted inside; each has about as many words.
     """
-    placed, met = takes(docs, **how)
-    if met is None:
-        return docs.limit(0)
-    keys = ["sid", "__bucket", "__row"]
-    turns = met.groupBy(*keys, "turn").agg(F.min("from").alias("__from"), F.sum("words").alias("__words"))
-    chosen = placed.join(turns, keys).select("doc_id", "source", "size", "__from", "__words")
-    name = ["doc_id", "source", "size"]
-    nth = chosen.groupBy(*name).agg(F.collect_list(F.struct("__from", "__words")).alias("__takes"))
-    rows = placed.groupBy(*name).agg(F.count(F.lit(1)).alias("__rows"))
-    same = [F.col("doc_id").eqNullSafe(F.col("__d")), F.col("source").eqNullSafe(F.col("__s")), F.col("size") == F.col("__n")]
-    nth = nth.join(rows.select(F.col("doc_id").alias("__d"), F.col("source").alias("__s"), F.col("size").alias("__n"), "__rows"), same)
-    nth = nth.select("__d", "__s", "__n", "__rows", "__takes")
-    sized = docs.withColumn("__size", count_words(F.col("text")))
-    # texts are only sorted where rows repeat; all others stream past the hashed takes
-    met = sized.join(nth.hint("shuffle_hash"), [F.col("doc_id").eqNullSafe(F.col("__d")), F.col("source").eqNullSafe(F.col("__s")), F.col("__size") == F.col("__n")])
-    nth_row = F.row_number().over(Window.partitionBy("__d", "__s", "__n").orderBy("text"))
-    repeats = met.filter("__rows > 1").withColumn("__nth", nth_row).filter("__nth = 1").drop("__nth")
-    joined = met.filter("__rows = 1").unionByName(repeats)
-    each = joined.select(*docs.columns, "__size", F.explode("__takes").alias("__t"))
-    whole = F.col("__t.__words") >= F.col("__size")
+    placed, met, n = takes(docs, **how)
+    turns = met.groupBy(*_ROW, "turn").agg(F.min("slot").alias("slot"), F.sum("words").alias("words"))
+    chosen = placed.join(turns, _ROW).select("__k1", "__k2", "slot", "words")
+    taken = chosen.groupBy("__k1", "__k2").agg(F.collect_list(F.struct("slot", "words")).alias("__takes"))
+    rows = placed.groupBy("__k1", "__k2").agg(F.count(F.lit(1)).alias("__rows"))
+    taken = cut(taken.join(rows, ["__k1", "__k2"]))
+    keyed = docs.withColumn("__k1", row_key(docs)).withColumn("__k2", row_key(docs, 1))
+    # the takes are the small side: hashed, so that texts stream past them
+    met = keyed.join(taken.hint("shuffle_hash"), ["__k1", "__k2"])
+    if not taken.filter("__rows > 1").isEmpty():
+        met = met.filter("__rows = 1").unionByName(met.filter("__rows > 1").dropDuplicates(["__k1", "__k2"]))
+    each = met.select(*docs.columns, F.explode("__takes").alias("__t"))
+    whole = F.col("__t.words") >= count_words(F.col("text"))
     words = F.split(F.btrim(F.col("text"), F.lit(" \t\n\x0b\x0c\r")), "[\\x20\\x09-\\x0D]+")
-    taken = F.array_join(F.slice(words, (F.col("__t.__from") + 1).cast("int"), F.col("__t.__words").cast("int")), " ")
-    out = each.withColumn("text", F.when(whole, F.col("text")).otherwise(taken))
+    out = each.withColumn("text", F.when(whole, F.col("text")).otherwise(F.array_join(F.slice(words, 1, F.col("__t.words").cast("int")), " ")))
     if "n_chars" in docs.columns:
         out = out.withColumn("n_chars", F.char_length("text").cast("long"))
-    return out.select(*docs.columns)
+    block = how.get("block", BLOCK)
+    parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), n * block // PART_WORDS + 1)
+    part = F.least(F.floor(F.col("__t.slot") * F.lit(parts) / F.lit(max(n, 1))), F.lit(parts - 1)).cast("int")
+    return out.repartitionById(parts, part).sortWithinPartitions("__t.slot").select(*docs.columns)
