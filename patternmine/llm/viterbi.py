@@ -7,13 +7,16 @@ their substrings that end at one position are looked up among the sorted hashes
 of the pieces, and the best predecessor is a maximum over the lengths.  The best
 segmentation has the greatest sum of scores; of equal sums the one with the
 longer last piece is taken.  Characters outside all pieces become byte pieces.
-A literal mark character in a text is encoded as bytes, so decoding is exact.
+A long word is first cut where no piece of its substrings reaches across, which
+changes nothing, so that text without spaces is batched too.  A literal mark
+character in a text is encoded as bytes, so decoding is exact for every text.
 """
 
 from __future__ import annotations
 
 import hashlib
 import re
+from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
@@ -24,14 +27,25 @@ from patternmine.llm.flat import mix, pieces
 #: where the public tokenizers' files are on this machine; a parameter everywhere
 MODEL_PATH = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
-#: words longer than this are searched one by one
+#: words longer than this are cut where no piece reaches across before the search
 LONG = 96
+#: characters of the words that advance together (a longer word is alone)
+GROUP_CHARACTERS = 800_000
 #: distinct words remembered by a worker
 CACHE_WORDS = 200_000
 _BASE = np.uint64(0x9E3779B97F4A7C15)
 _UNKNOWN_PENALTY = 10.0
 
 
+def _codes(text: str) -> np.ndarray:
+    return np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
+
+
+def _values(codes: np.ndarray) -> np.ndarray:
+    """One hash value per character; none is zero, so that a leading character always counts."""
+    return mix(codes.astype(np.uint64) + np.uint64(1))
+
+
 class PieceModel:
     """Pieces, scores and the byte pieces of a model file."""
 
@@ -69,6 +83,8 @@ class PieceModel:
     def load(cls, path: str = MODEL_PATH) -> PieceModel:
         import sentencepiece
 
+        if not Path(path).is_file():
+            raise FileNotFoundError(f"no tokenizer model at {path}; pass model_path")
         m = sentencepiece.SentencePieceProcessor(model_file=path)
         ids = range(m.get_piece_size())
         kind = lambda i: "byte" if m.is_byte(i) else "control" if m.is_control(i) else "unknown" if m.is_unknown(i) else "piece"
@@ -76,7 +92,7 @@ class PieceModel:
 
     def _hash_one(self, piece: str) -> int:
         h = 0
-        for v in mix(np.array([ord(c) for c in piece], np.uint64)).tolist():
+        for v in _values(_codes(piece)).tolist():
             h = (h * int(_BASE) + v) & 0xFFFFFFFFFFFFFFFF
         return h
 
@@ -86,8 +102,8 @@ class PieceModel:
         """Best pieces of words of one length, all at once, one row each, filled from the right;
         -1 - codepoint stands for an unknown character."""
         n, size = len(words), len(words[0])
-        codes = np.frombuffer("".join(words).encode("utf-32-le"), np.uint32).reshape(n, size)
-        values = mix(codes)
+        codes = _codes("".join(words)).reshape(n, size)
+        values = _values(codes)
         prefix = np.zeros((n, size + 1), np.uint64)
         for j in range(size):
             prefix[:, j + 1] = prefix[:, j] * _BASE + values[:, j]
@@ -121,29 +137,40 @@ class PieceModel:
             at -= 1
         return found
 
-    def _one(self, word: str) -> list[int]:
-        """The same search for one long word."""
+    def _cuts(self, word: str) -> list[str]:
+        """``word`` in parts between which no piece reaches."""
         size = len(word)
-        best, came, chosen = [0.0] * (size + 1), [0] * (size + 1), [0] * (size + 1)
-        scores = self.scores
-        for j in range(1, size + 1):
-            top = -np.inf
-            for span in range(min(j, self.most), 0, -1):
-                p = self.normal.get(word[j - span : j])
-                if p is None and span > 1:
-                    continue
-                s = best[j - span] + (self.floor if p is None else scores[p])
-                if s > top:
-                    top, came[j], chosen[j] = s, span, -1 - ord(word[j - 1]) if p is None else p
-            best[j] = top
-        back, j = [], size
-        while j:
-            back.append(chosen[j])
-            j -= came[j]
-        return back[::-1]
+        values = _values(_codes(word))
+        over = np.zeros(size + 1, np.int64)  # pieces that begin before a position and end after it
+        sub = values.copy()
+        for span in range(2, min(self.most, size) + 1):
+            sub = sub[:-1] * _BASE + values[span - 1 :]
+            at = np.searchsorted(self.keys, sub)
+            at[at == len(self.keys)] = 0
+            begin = np.flatnonzero(self.keys[at] == sub)
+            over += np.bincount(begin + 1, minlength=size + 1) - np.bincount(begin + span, minlength=size + 1)
+        free = np.flatnonzero(np.cumsum(over)[1:-1] == 0) + 1
+        ends = [0, *free.tolist(), size]
+        return [word[a:b] for a, b in zip(ends, ends[1:], strict=False)]
 
     def segment_flat(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """(piece ids of all words end to end, number of ids of each word); ``MARK`` means a space."""
+        cut = {i: self._cuts(w) for i, w in enumerate(words) if len(w) > LONG}
+        if not cut:
+            return self._searched(words)
+        # the distinct parts of all words are searched, then put together again
+        units = [cut.get(i, [w]) for i, w in enumerate(words)]
+        place: dict[str, int] = {}
+        code = np.array([place.setdefault(u, len(place)) for us in units for u in us], np.int64)
+        ids, counts = self._searched(list(place))
+        n = counts[code]
+        ends = np.cumsum(n)
+        begins = np.cumsum(counts) - counts
+        flat = ids[np.arange(int(ends[-1])) + np.repeat(begins[code] - (ends - n), n)]
+        borders = np.concatenate([np.zeros(1, np.int64), np.cumsum([len(us) for us in units])])
+        return flat, np.diff(np.concatenate([np.zeros(1, np.int64), ends])[borders])
+
+    def _searched(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
         parts: list[np.ndarray] = []
         order: list[int] = []
         counts = np.zeros(len(words), np.int64)
@@ -151,26 +178,20 @@ class PieceModel:
         for i, w in enumerate(words):
             by_length.setdefault(len(w), []).append(i)
         for size, members in by_length.items():
-            if size > LONG:
-                for i in members:
-                    found = np.array(self._with_bytes(self._one(words[i])), np.int64)
+            step = max(1, GROUP_CHARACTERS // max(1, size))
+            for a in range(0, len(members) if size else 0, step):
+                part = np.array(members[a : a + step])
+                grid = self._group([words[i] for i in part])
+                used = grid != _NO_PIECE
+                odd = (used & (grid < 0)).any(axis=1)
+                counts[part[~odd]] = used[~odd].sum(axis=1)
+                parts.append(grid[~odd][used[~odd]])
+                order += part[~odd].tolist()
+                for i, row, mask in zip(part[odd].tolist(), grid[odd], used[odd], strict=True):
+                    found = np.array(self._with_bytes(row[mask].tolist()), np.int64)
                     parts.append(found)
                     counts[i] = len(found)
                     order.append(i)
-            elif size:
-                for a in range(0, len(members), 8192):
-                    part = np.array(members[a : a + 8192])
-                    grid = self._group([words[i] for i in part])
-                    used = grid != _NO_PIECE
-                    odd = (used & (grid < 0)).any(axis=1)
-                    counts[part[~odd]] = used[~odd].sum(axis=1)
-                    parts.append(grid[~odd][used[~odd]])
-                    order += part[~odd].tolist()
-                    for i, row, mask in zip(part[odd].tolist(), grid[odd], used[odd], strict=True):
-                        found = np.array(self._with_bytes(row[mask].tolist()), np.int64)
-                        parts.append(found)
-                        counts[i] = len(found)
-                        order.append(i)
         if not parts:
             return np.zeros(0, np.int64), counts
         ids = np.concatenate(parts)
@@ -236,8 +257,8 @@ class PieceModel:
         return self.bytes[np.arange(int(ends[-1])) + np.repeat(self.begins[ids] - (ends - n), n)]
 
 
-#: stands for a literal mark inside the search; a private character that is no piece
-_LITERAL = "\U0010fffd"
+#: stands for a literal mark inside the search; half a surrogate pair, which no text can hold
+_LITERAL = "\udc00"
 _NO_PIECE = -(1 << 40)
 
 
