@@ -42,7 +42,7 @@ def test_mix(docs):
         assert 0 <= r["taken"] <= 2 * r["size"]
         by.setdefault((r["target"], r["source_size"]), []).append(r["taken"])
     for (target, size), taken in by.items():
-        assert target <= 2 * size + 1e-6 and abs(sum(taken) - target) <= 1
+        assert target <= 2 * size + 1e-6 and sum(taken) == int(target + 1e-6)
     assert sum(t for t, _ in by) == pytest.approx(1.5 * sum(s for _, s in by))
     assert sorted(map(str, got)) == sorted(map(str, mixing.mix(docs).collect()))
     assert mixing.mix(docs.limit(0)).count() == 0
@@ -100,7 +100,6 @@ def model():
 def test_viterbi_is_optimal_and_exact(model):
     words = ["▁hello", "▁the", "ab", "▁Straße", "▁x日本", "zzzzq", "▁▁▁a"]
     for w, ids in zip(words, model.segment(words), strict=True):
-        assert ids == model._with_bytes(model._one(w))
         best = [0.0] + [-np.inf] * len(w)
         for j in range(1, len(w) + 1):
             for i in range(max(0, j - model.most), j):
@@ -108,10 +107,34 @@ def test_viterbi_is_optimal_and_exact(model):
                 s = model.scores[p] if p is not None else model.floor if j - i == 1 else -np.inf
                 best[j] = max(best[j], best[i] + s)
         assert model.score(ids) == pytest.approx(best[-1])
-    for text in ("", " ", "a  b\n c▁d", "é\u0000 日本\t語 ", "x" * 500, "\U0010fffd?"[1:]):
+    for text in ("", " ", "a  b\n c▁d", "é\u0000 日本\t語 ", "x" * 500, "\U0010fffd?", "▁", "▁▁ \U0010fffd▁"):
         assert model.decode(model.encode([text])[0]) == text
 
 
+def test_every_kind_of_code_point_comes_back(model):
+    kinds = [0, 9, 10, 13, 31, 32, 127, 0x80, 0xA0, 0x2581, 0x2580, 0x3000, 0xD7FF, 0xE000, 0xFFFD, 0xFFFF, 0x10000, 0x1F600, 0xF0000, 0x10FFFD, 0x10FFFF]
+    chars = [chr(c) for c in kinds] + ["a", "é", "語", "ß", "<0x41>", "<s>", "<unk>"]
+    texts = chars + [a + b for a in chars for b in chars] + ["".join(chars), "".join(chars) * 20]
+    for text, ids in zip(texts, model.encode(texts), strict=True):
+        assert model.decode(ids) == text
+
+
+def test_long_words_are_cut_where_nothing_reaches_across(model):
+    rnd = random.Random(3)
+    pool = list("aeinrst▁x") + ["th", "日", "本", "ё", "\U0001f600"]
+    for n in (97, 300, 2000):
+        word = "▁" + "".join(rnd.choice(pool) for _ in range(n)).replace("▁", "")
+        assert "".join(model._cuts(word)) == word
+        best = [0.0] + [-np.inf] * len(word)
+        for j in range(1, len(word) + 1):
+            for i in range(max(0, j - model.most), j):
+                p = model.normal.get(word[i:j])
+                s = model.scores[p] if p is not None else model.floor if j - i == 1 else -np.inf
+                best[j] = max(best[j], best[i] + s)
+        whole, cut = model._searched([word])[0].tolist(), model.segment([word, "▁the", word])
+        assert cut[0] == cut[2] == whole and model.score(whole) == pytest.approx(best[-1])
+
+
 def test_encode_documents(docs):
     got = {r["doc_id"]: r for r in viterbi.encode_documents(docs).collect()}
     for r in docs.collect():
@@ -148,6 +171,7 @@ def test_jaccard_against_brute_force(spark, words, percent):
             x, y = find(a), find(b)
             root[max(x, y)] = min(x, y)
     df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert jaccard.link_components(df.limit(0), words, percent).count() == 0
     got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard.link_components(df, words, percent).collect()}
     assert got == {i: (len(s), find(i)) for i, s in sets.items()}
 
@@ -159,7 +183,7 @@ def test_a_short_text_alone_in_its_piece(spark, words):
         assert [len(x) for x in alone] == [min(n, 1)]
     for text in ("one two", "one two three"):
         df = spark.createDataFrame([(1, text)], "doc_id long, text string").coalesce(1)
-        assert [(r["doc_id"], r["n"]) for r in jaccard.sketches(df, words).filter("n >= 0").collect()] == [(1, 1)]
+        assert [(r["doc_id"], r["n"]) for r in jaccard.sketches(df.withColumn("key", df.doc_id), words).filter("n >= 0").collect()] == [(1, 1)]
 
 
 def test_most_frequent_keeps_whole_levels(spark):

@@ -48,6 +48,7 @@ def test_stage_edges(spark, stages, name):
         assert kept[1] == TEXT and kept[3] is None and kept[6] == LONG
         assert "number three" in kept[2] and "number 9 " not in kept[2]
     if name == "near_duplicates":
-        assert ids.count(1) == 2 and 2 not in ids and ids.count(None) == 2
+        # rows that agree in every column are a group of which one stays
+        assert ids.count(1) == 1 and 2 not in ids and ids.count(None) == 2
     if name == "source_mix":
         assert sum(len((r["text"] or "").split()) for r in got if r["doc_id"] == 6) <= 2 * 20_000
