@@ -1,25 +1,35 @@
 """LM scoring with a hierarchical Pitman-Yor model.
 
-Tokens are words and one end per text.  Each word, and the end, is a context
-restaurant of its own for the next token; all share one parent over words,
-whose base is uniform over the known words and one unknown word.  The counts of
-all pairs of neighbours are a table, and so is the seating (tables per context
-and dish): each sweep joins a cell with the tables of its context and the
-parent's probability of its word, and seats it anew.  A cell of one customer
-always has one table and is not visited.  Predictive probabilities are averaged
-over samples.
-
-Numbers of the most frequent words and pairs (at most 262,144 each) are sent to
-workers; those of all others are joined by shuffle, so every pair counts.
+Tokens are words and one end per text.  Every pair of words is a context
+restaurant for the word after it; the pairs with one last word share a parent,
+that word's restaurant; all words' restaurants share the root, whose base is
+uniform over the known words and one unknown word.  Tables per restaurant and
+dish are sampled by Gibbs sweeps at every level, and predictive probabilities are
+averaged over samples.
+
+What hangs on one last word is a tree of its own given the root, so words are
+dealt to shards, and a shard does all its sweeps without another shuffle:
+
+1. pairs of words: a first seating of the words' restaurants, whose tables are
+   the customers of the root (and, counted, the unigrams);
+2. the root is seated;
+3. all tokens, with the root's probabilities of the shard's words: the restaurants
+   of pairs and words are seated, and the tokens of every text are scored.
+
+A word before a very large number of tokens has several trees, dealt by the word
+before it; a pair's restaurant is always whole.  Tokens travel as packed columns
+with a dictionary of their own, repeats in a text counted.
 """
 
 from __future__ import annotations
 
 import math
 import zlib
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -27,11 +37,17 @@ from pyspark.sql import functions as F
 from patternmine.llm.flat import Flat, mix, pieces
 from patternmine.llm.util import cut, drop, release
 
+#: words whose numbers are sent to all workers (the most frequent ones); those of others go where they occur
 LOCAL_WORDS = 262_144
+#: words that may have several trees, tokens of one tree, tokens of a shard, tokens packed at once
+SPLIT_WORDS = 262_144
+TREE_TOKENS = 500_000
+SHARD_TOKENS = 1_500_000
+PACK_TOKENS = 3_000_000
 #: the end token's key; the words' keys are scrambled 64-bit hashes
 END_KEY = -7_234_567_890_123_456_789
 PARTS, HELD = 7, 2
-BURN, SAMPLES = 3, 5
+BURN, SAMPLES = 2, 4
 EXACT_COUNT = 48
 _GRID = np.geomspace(0.05, 200.0, 24)
 
@@ -132,365 +148,431 @@ def seat(c, t, total, p, theta: float, d: float, logs: np.ndarray, rng: np.rando
     return out
 
 
-class Restaurants:
-    """Dishes' customers ``c`` (restaurants x dishes) and tables ``t`` under a common parent."""
+def _drawn(n: np.ndarray, tables: np.ndarray, d: float, rng: np.random.Generator) -> float:
+    """A strength for restaurants of ``n`` customers, by the probability of the tables opened."""
+    full = n > 0
+    return draw_strength(strength_logs(n[full].astype(float), tables[full].astype(float), d), rng) if full.any() else 1.0
 
-    def __init__(self, c: np.ndarray, rng: np.random.Generator):
-        self.c, self.rng = c, rng
-        self.d = discount_of(c)
-        self.theta = 1.0
+
+class Level:
+    """Restaurants of one context length: cells (restaurant, dish) with customers ``c`` and tables ``t``."""
+
+    def __init__(self, owner: np.ndarray, c: np.ndarray, rng: np.random.Generator):
+        self.owner, self.rng = owner, rng
+        self.n = int(owner.max()) + 1 if len(owner) else 0
+        self.c = c
         self.t = np.minimum(c, 1)
+        self.d, self.theta = discount_of(c), 1.0
         self.logs = stirling_logs(EXACT_COUNT, self.d)
 
-    def sweep(self, parent: np.ndarray) -> None:
-        """Resample the tables of every dish given the parent's probabilities and the other tables."""
-        total = self.t.sum(axis=1)
-        r, w = np.nonzero(self.c >= 2)
-        self.t[r, w] = seat(self.c[r, w], self.t[r, w], total[r], parent[w], self.theta, self.d, self.logs, self.rng)
+    def _totals(self) -> tuple[np.ndarray, np.ndarray]:
+        return np.bincount(self.owner, self.c, self.n), np.bincount(self.owner, self.t, self.n)
 
-    def sample_strength(self) -> None:
-        """Strength from a grid, by the probability of the tables opened."""
-        n, tables = self.c.sum(axis=1).astype(float), self.t.sum(axis=1).astype(float)
-        if (n > 0).any():
-            self.theta = draw_strength(strength_logs(n[n > 0], tables[n > 0], self.d), self.rng)
+    def sweep(self, parent: np.ndarray) -> None:
+        """Seat every dish anew, given the parent's probability of it in each cell; then the strength."""
+        many = np.flatnonzero(self.c >= 2)
+        _, tables = self._totals()
+        self.t = np.minimum(np.maximum(self.t, np.minimum(self.c, 1)), self.c)
+        self.t[many] = seat(self.c[many], self.t[many], tables[self.owner[many]], parent[many], self.theta, self.d, self.logs, self.rng)
+        self.theta = _drawn(*self._totals(), self.d, self.rng)
 
     def predictive(self, parent: np.ndarray) -> np.ndarray:
-        n = self.c.sum(axis=1, keepdims=True)
-        fresh = self.theta + self.d * self.t.sum(axis=1, keepdims=True)
-        return (self.c - self.d * self.t + fresh * parent) / (n + self.theta)
-
-
-def class_model(counts: np.ndarray, burn: int = BURN, samples: int = SAMPLES, seed: int = 5) -> np.ndarray:
-    """Averaged P(next class | class) from class bigram counts; each row sums to one."""
-    k = counts.shape[0]
-    rng = np.random.default_rng(seed)
-    contexts = Restaurants(counts.astype(np.int64), rng)
-    base = np.full(k, 1.0 / k)
-    parent = Restaurants(contexts.t.sum(axis=0, keepdims=True), rng)
-    out = np.zeros((k, k))
-    for i in range(burn + samples):
-        shared = parent.predictive(base)[0]
-        contexts.sweep(shared)
-        contexts.sample_strength()
-        parent.c = contexts.t.sum(axis=0, keepdims=True)
-        parent.t = np.minimum(np.maximum(parent.t, np.minimum(parent.c, 1)), parent.c)
-        parent.sweep(base)
-        parent.sample_strength()
-        if i >= burn:
-            out += contexts.predictive(parent.predictive(base)[0])
-    return out / samples
-
-
-# -- counting ---------------------------------------------------------------------
-
-
-def _bigrams(part: pa.RecordBatch):
-    """(word before, word, text) of every token, ends included; a text begins after an end."""
-    f = Flat(part.column(1))
-    f.find_words()
-    tokens = np.insert(f.word_hashes().view(np.int64), f.first[1:], END_KEY)
-    before = np.concatenate([np.full(1, END_KEY), tokens[:-1]])
-    return before, tokens, np.repeat(np.arange(f.docs), np.diff(f.first) + 1), np.diff(f.first) + 1
+        n, tables = self._totals()
+        fresh = (self.theta + self.d * tables)[self.owner]
+        return (self.c - self.d * self.t + fresh * parent) / (n[self.owner] + self.theta)
 
 
-def pair_keys(u: np.ndarray, w: np.ndarray) -> np.ndarray:
-    return mix(mix(u.view(np.uint64)) * np.uint64(3) + w.view(np.uint64)).view(np.int64)
+class Shard:
+    """Restaurants of pairs and of their last words, from tokens (u, v, w) with counts and the root's P(w).
 
+    ``u``, ``v``, ``w`` number the shard's words; tokens of count 0 are asked for but not learnt.
+    """
 
-def bigram_counts(docs: DataFrame) -> DataFrame:
-    """(u, w, c): how often w follows u in the training texts, 0 where only held-out texts have it."""
+    def __init__(self, u, v, w, count, root: np.ndarray, seed):
+        rng = np.random.default_rng(seed)
+        size = len(root)
+        pairs, pair = np.unique(v * size + u, return_inverse=True)
+        cells, self.cell = np.unique(pair * size + w, return_inverse=True)
+        pair, dish = cells // size, cells % size
+        last = (pairs // size)[pair]
+        shorter, self.up = np.unique(last * size + dish, return_inverse=True)
+        self.root = root[shorter % size]
+        _, owner = np.unique(shorter // size, return_inverse=True)
+        self.long = Level(pair, np.bincount(self.cell, count, len(cells)).astype(np.int64), rng)
+        self.short = Level(owner, np.bincount(self.up, self.long.t, len(shorter)).astype(np.int64), rng)
+
+    def sweep(self) -> None:
+        self.long.sweep(self.short.predictive(self.root)[self.up])
+        self.short.c = np.bincount(self.up, self.long.t, len(self.short.c)).astype(np.int64)
+        self.short.sweep(self.root)
+
+    def probabilities(self, burn: int = BURN, samples: int = SAMPLES) -> np.ndarray:
+        """P(w | u, v) of every token given, averaged over ``samples`` sweeps."""
+        total = np.zeros(len(self.long.c))
+        for i in range(burn + samples):
+            self.sweep()
+            if i >= burn:
+                total += self.long.predictive(self.short.predictive(self.root)[self.up])
+        return (total / samples)[self.cell]
+
+
+# -- tokens in packed columns -----------------------------------------------------
+
+
+def _tokens(part: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
+    """(keys of all tokens, ends included; number of tokens of each text)."""
+    f = Flat(part.column(1))
+    f.find_words()
+    return np.insert(f.word_hashes().view(np.int64), f.first[1:], END_KEY), np.diff(f.first) + 1
+
+
+def _before(tokens: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The two tokens before each; before a text are ends."""
+    first = np.cumsum(n) - n
+    v = np.concatenate([tokens[:1] * 0 + END_KEY, tokens[:-1]])
+    v[first] = END_KEY
+    u = np.concatenate([v[:1], v[:-1]])
+    u[first] = END_KEY
+    return u, v
+
+
+def _batches(rows: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """(tokens, tokens per text, doc ids, held out) of about ``PACK_TOKENS`` tokens each; null ids are -1 and valid is told apart."""
+    held: list[tuple] = []
+    size = 0
+    for batch in rows:
+        for part in pieces(batch, "text", 3_000_000):
+            ids = part.column(0).cast(pa.int64())
+            out = np.array([is_held_out(x) for x in ids.to_pylist()], bool)
+            held.append((*_tokens(part), ids, out))
+            size += len(held[-1][0])
+            if size > PACK_TOKENS:
+                yield _joined(held)
+                held, size = [], 0
+    if held:
+        yield _joined(held)
+
+
+def _joined(held):
+    tokens, n, ids, out = zip(*held, strict=True)
+    return np.concatenate(tokens), np.concatenate(n), pa.concat_arrays(ids), np.concatenate(out)
+
+
+def _narrow(x: np.ndarray) -> np.ndarray:
+    return x.astype(np.uint16 if not len(x) or x.max() < 1 << 16 else np.uint32)
+
+
+def pack(words: np.ndarray, columns: list[np.ndarray]) -> bytes:
+    """A dictionary of 64-bit keys and columns of small non-negative integers of one length, compressed."""
+    narrow = [_narrow(c) for c in columns]
+    head = np.array([len(words), len(columns[0]), len(columns), *[c.itemsize for c in narrow]], np.int64)
+    return zstandard.ZstdCompressor(level=1).compress(b"".join([head.tobytes(), words.tobytes(), *[c.tobytes() for c in narrow]]))
+
+
+def unpack(blob: bytes) -> tuple[np.ndarray, list[np.ndarray]]:
+    raw = zstandard.ZstdDecompressor().decompress(blob)
+    n_words, n, k = np.frombuffer(raw, np.int64, 3)
+    sizes = np.frombuffer(raw, np.int64, k, 24).tolist()
+    at = 24 + 8 * int(k)
+    words = np.frombuffer(raw, np.int64, n_words, at)
+    at += 8 * int(n_words)
+    out = []
+    for size in sizes:
+        out.append(np.frombuffer(raw, np.uint16 if size == 2 else np.uint32, n, at).astype(np.int64))
+        at += size * int(n)
+    return words, out
+
+
+def _counted(columns: list[np.ndarray], sizes: list[int]) -> tuple[list[np.ndarray], np.ndarray]:
+    """Distinct rows of the columns, sorted, and how often each occurs."""
+    if math.prod(sizes) >= 1 << 62:  # too wide for one key: number the distinct rows of the first columns
+        found, at = np.unique(columns[0] * sizes[1] + columns[1], return_inverse=True)
+        rows, times = _counted([at, *columns[2:]], [len(found), *sizes[2:]])
+        pair = found[rows[0]]
+        return [pair // sizes[1], pair % sizes[1], *rows[1:]], times
+    key = columns[0]
+    for c, size in zip(columns[1:], sizes[1:], strict=True):
+        key = key * size + c
+    rows, times = np.unique(key, return_counts=True)
+    out = []
+    for size in sizes[:0:-1]:
+        out.append(rows % size)
+        rows = rows // size
+    return [rows, *out[::-1]], times
+
+
+def _slices(shard: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+    """(shard, positions of its tokens)."""
+    order = np.argsort(shard.astype(np.uint16) if len(shard) and shard.max() < 1 << 16 else shard, kind="stable")
+    cuts = np.flatnonzero(np.diff(shard[order])) + 1
+    for at in np.split(order, cuts) if len(order) else ():
+        yield int(shard[at[0]]), at
+
+
+def _rows(words: np.ndarray, columns: list[np.ndarray], docs: np.ndarray | None = None) -> bytes:
+    """Packed distinct rows of token numbers (and texts), their words renumbered, with their counts."""
+    used, at = np.unique(np.concatenate(columns), return_inverse=True)
+    columns, sizes = np.split(at, len(columns)), [len(used)] * len(columns)
+    if docs is not None:
+        columns, sizes = [*columns, docs], [*sizes, int(docs.max()) + 1]
+    rows, times = _counted(columns, sizes)
+    return pack(words[used], [*rows, times])
+
+
+class Router:
+    """Which shard a token belongs to: by the word before it, and for very frequent ones by the one before that too."""
+
+    def __init__(self, shards: int, keys: np.ndarray, trees: np.ndarray):
+        order = np.argsort(keys)
+        self.shards, self.keys, self.trees = shards, keys[order], trees[order]
+
+    def of(self, words: np.ndarray, u: np.ndarray, v: np.ndarray) -> np.ndarray:
+        h = mix(words.view(np.uint64))
+        home = h[v]
+        if len(self.keys):
+            at = np.minimum(np.searchsorted(self.keys, words), len(self.keys) - 1)
+            trees = np.where(self.keys[at] == words, self.trees[at], 1).astype(np.uint64)
+            home = mix(home + mix(h[u] + np.uint64(77)) % trees[v] * np.uint64(0x9E3779B97F4A7C15))
+        else:
+            home = mix(home)
+        return (home % np.uint64(self.shards)).astype(np.int64)
+
+
+_PACKED = "shard int, kind int, blob binary, w long, p double, n long"
+
+
+def _blob_batch(rows: list[tuple[int, int, bytes]]) -> pa.RecordBatch:
+    shard, kind, blob = zip(*rows, strict=True)
+    k = len(rows)
+    arrays = [pa.array(shard, pa.int32()), pa.array(kind, pa.int32()), pa.array(blob, pa.binary()), pa.nulls(k, pa.int64()), pa.nulls(k, pa.float64()), pa.nulls(k, pa.int64())]
+    return pa.RecordBatch.from_arrays(arrays, names=["shard", "kind", "blob", "w", "p", "n"])
+
+
+# -- the passes ---------------------------------------------------------------------
+
+
+def _groups(batches) -> Iterator[tuple[int, list[pa.RecordBatch]]]:
+    """Rows of one shard after another; they come sorted by shard."""
+    now, held = None, []
+    for b in batches:
+        shard = b.column("shard").to_numpy()
+        for at in np.split(np.arange(len(shard)), np.flatnonzero(np.diff(shard)) + 1):
+            if not len(at):
+                continue
+            if now is not None and shard[at[0]] != now:
+                yield now, held
+                held = []
+            now = int(shard[at[0]])
+            held.append(b.slice(int(at[0]), len(at)))
+    if held:
+        yield now, held
+
+
+def _merged(blobs: list[bytes]) -> tuple[np.ndarray, list[np.ndarray]]:
+    """One dictionary and the columns of several packs; the first columns are renumbered words, the last two others."""
+    read = [unpack(x) for x in blobs]
+    words = np.unique(np.concatenate([w for w, _ in read]))
+    columns = []
+    for own, parts in read:
+        at = np.searchsorted(words, own)
+        columns.append([at[c] for c in parts[:-2]] + parts[-2:])
+    return words, [np.concatenate(c) for c in zip(*columns, strict=True)]
+
+
+def word_table(docs: DataFrame, shards: int, seed: int) -> DataFrame:
+    """(w, n, q): how often a word occurs in training texts, and the tables its dishes open in the words' restaurants."""
+    router = Router(shards, np.zeros(0, np.int64), np.zeros(0, np.int64))
+
+    def split(batches):
+        for tokens, n, _, held in _batches(batches):
+            _, v = _before(tokens, n)
+            learnt = np.repeat(~held, n)
+            words, at = np.unique(np.concatenate([tokens[learnt], v[learnt]]), return_inverse=True)
+            w, v = np.split(at, 2)
+            for shard, own in _slices(router.of(words, v, v)):
+                yield _blob_batch([(shard, 0, _rows(words, [v[own], w[own]], np.zeros(len(own), np.int64)))])
 
-    def merge(found):
-        u, w, c = (np.concatenate(x) for x in zip(*found, strict=True))
-        _, at, inverse = np.unique(pair_keys(u, w), return_index=True, return_inverse=True)
-        return u[at], w[at], np.bincount(inverse, c, len(at)).astype(np.int64)
+    def run(batches):
+        for shard, rows in _groups(batches):
+            words, (v, w, _, times) = _merged([x for b in rows for x in b.column("blob").to_pylist()])
+            cells, at = np.unique(v * len(words) + w, return_inverse=True)
+            _, owner = np.unique(cells // len(words), return_inverse=True)
+            dish = cells % len(words)
+            level = Level(owner, np.bincount(at, times, len(cells)).astype(np.int64), np.random.default_rng([seed, shard]))
+            n = np.bincount(dish, level.c, len(words))
+            near = ((n + 1) / (n.sum() + len(words) + 1))[dish]
+            level.sweep(near)
+            level.sweep(near)
+            q = np.bincount(dish, level.t, len(words))
+            yield pa.RecordBatch.from_arrays([pa.array(words[n > 0]), pa.array(n[n > 0].astype(np.int64)), pa.array(q[n > 0].astype(np.int64))], names=["w", "n", "q"])
+
+    packed = docs.mapInArrow(split, _PACKED).repartitionById(shards, F.col("shard")).sortWithinPartitions("shard")
+    return packed.mapInArrow(run, "w long, n long, q long").groupBy("w").agg(F.sum("n").alias("n"), F.sum("q").alias("q"))
+
+
+def root_probabilities(words: DataFrame, types: int, seed: int) -> tuple[DataFrame, float]:
+    """((w, n, p): the root's probability of each known word, that of the unknown word)."""
+    got = words.agg(F.sum("q"), F.count_if(F.expr("q = 1")), F.count_if(F.expr("q = 2"))).first()
+    customers, base = got[0] or 0, 1.0 / (types + 1)
+    d = float(np.clip(got[1] / (got[1] + 2 * got[2]), 0.05, 0.9)) if got[1] else 0.05
+    rng = np.random.default_rng([seed, 1])
+    theta = draw_strength(strength_logs(np.array([float(customers)]), np.array([float(types)]), d), rng) if customers else 1.0
+    logs = stirling_logs(EXACT_COUNT, d)
 
     def run(batches):
-        found, held = [], 0
-        for batch in batches:
-            for part in pieces(batch, "text", 3_000_000):
-                u, w, doc, _ = _bigrams(part)
-                own = np.array([not is_held_out(x) for x in part.column(0).to_pylist()])
-                found.append(merge([(u, w, own[doc].astype(np.int64))]))
-                held += len(found[-1][0])
-                if held > 2_000_000:
-                    yield _frame(merge(found))
-                    found, held = [], 0
-        if found:
-            yield _frame(merge(found))
-
-    def _frame(cells):
-        return pa.RecordBatch.from_arrays([pa.array(x) for x in cells], names=["u", "w", "c"])
-
-    return docs.select("doc_id", "text").mapInArrow(run, "u long, w long, c long").groupBy("u", "w").agg(F.sum("c").alias("c"))
-
-
-# -- the distributed sampler ------------------------------------------------------
-
-
-class Known:
-    """Numbers of the most frequent words, for workers: by key, with default from a joined column."""
-
-    def __init__(self, table: pa.Table, columns: list[str]):
-        keys = table.column("key").to_numpy()
-        by = np.argsort(keys)
-        self.keys = keys[by]
-        self.values = {c: _numbers(table.column(c).combine_chunks())[by] for c in columns}
-
-    def fill(self, keys: np.ndarray, column: str, joined: np.ndarray) -> np.ndarray:
-        if not len(self.keys):
-            return joined
-        at = np.minimum(np.searchsorted(self.keys, keys), len(self.keys) - 1)
-        hit = self.keys[at] == keys
-        out = joined.copy()
-        out[hit] = self.values[column][at[hit]]
-        return out
-
-    def has(self, keys: np.ndarray) -> np.ndarray:
-        if not len(self.keys):
-            return np.zeros(len(keys), bool)
-        return self.keys[np.minimum(np.searchsorted(self.keys, keys), len(self.keys) - 1)] == keys
-
-
-def _numbers(x: pa.Array) -> np.ndarray:
-    """A number or array column as float64 (rows x values); null is zero."""
-    if pa.types.is_list(x.type):
-        width = SAMPLES
-        out = np.zeros((len(x), width))
-        full = x.is_valid().to_numpy(zero_copy_only=False)
-        out[full] = x.drop_null().flatten().to_numpy(zero_copy_only=False).reshape(-1, width)
-        return out
-    return x.fill_null(0).to_numpy(zero_copy_only=False).astype(np.float64)
-
-
-def _with_words(cells: DataFrame, words: DataFrame, of_u: list[str], of_w: list[str]) -> DataFrame:
-    """``cells`` with columns of their context and of their word, null for frequent words, which workers know.
-
-    Rows of frequent words get a spread key that matches nothing; other words have few cells.
-    """
-    rare = words.filter("NOT local")
-    near, far = cells.filter("lu AND lw"), cells.filter("NOT (lu AND lw)")
-    spread = F.xxhash64("u", "w")
-    far = far.withColumn("__u", F.when(F.col("lu"), spread).otherwise(F.col("u"))).withColumn("__w", F.when(F.col("lw"), spread).otherwise(F.col("w")))
-    far = far.join(rare.select(F.col("key").alias("__u"), *[F.col(c).alias(f"u_{c}") for c in of_u]), "__u", "left")
-    far = far.join(rare.select(F.col("key").alias("__w"), *[F.col(c).alias(f"w_{c}") for c in of_w]), "__w", "left")
-    return near.unionByName(far.drop("__u", "__w"), allowMissingColumns=True)
-
-
-class Model:
-    """The seating of all word contexts: ``cells`` (u, w, c, ...) and ``words`` (key, ...) are tables."""
-
-    def __init__(self, counts: DataFrame, local: int, seed: int):
-        self.rng, self.seed, self.spark = np.random.default_rng(seed), seed, counts.sparkSession
-        nexts = counts.groupBy(F.col("w").alias("key")).agg(F.sum("c").alias("n"), F.count_if(F.expr("c = 1")).alias("once_w"), F.count_if(F.expr("c > 0")).alias("q"))
-        contexts = counts.groupBy(F.col("u").alias("key")).agg(F.count_if(F.expr("c = 1")).alias("once_u"), F.count_if(F.expr("c > 0")).alias("tables"))
-        # every token follows one token and precedes one, ends included, so both have the same keys and counts
-        words = cut(nexts.join(contexts, "key"))
-        top = words.filter("n > 0").orderBy(F.desc("n"), "key").limit(local).select("key", "n").toArrow()
-        self.known = Known(top, ["n"])
-        self.words = cut(self._marked(words))
-        self.drop(words)
-        got = self.words.agg(F.sum("n"), F.count_if(F.expr("n > 0")), F.sum("q"), F.count_if(F.expr("q = 1")), F.count_if(F.expr("q = 2")), F.sum(F.when(F.col("key") == END_KEY, F.col("n")))).first()
-        self.tokens, self.types, self.customers, self.ends = got[0] or 0, got[1] or 0, got[2] or 0, got[5] or 0
-        small = {r["c"]: r["n"] for r in counts.filter("c IN (1, 2)").groupBy("c").agg(F.count(F.lit(1)).alias("n")).collect()}
-        self.d, self.d0 = self._discount(small.get(1, 0), small.get(2, 0)), self._discount(got[3] or 0, got[4] or 0)
-        self.theta, self.theta0, self.tables0 = 1.0, 1.0, self.types
-        self.base = 1.0 / (self.types + 1)
-        self.thetas: list[float] = []
-        self.words = self.words.withColumn("s", F.least("q", F.lit(1))).withColumn("ts", F.lit(None).cast("array<double>")).withColumn("ps", F.lit(None).cast("array<double>"))
-        self.words = self.words.withColumn("p", self._parent())
-        cells = self._marked(counts.withColumn("t", F.least("c", F.lit(1))), "lu", "u", "lw", "w").withColumn("kept", F.lit(None).cast("array<int>"))
-        self.once = cut(cells.filter("c < 2"))
-        self.cells = cut(cells.filter("c >= 2"))
-
-    @staticmethod
-    def _discount(one: int, two: int) -> float:
-        return float(np.clip(one / (one + 2 * two), 0.05, 0.9)) if one else 0.05
-
-    def _marked(self, df: DataFrame, *names: str) -> DataFrame:
-        """Flags whether a word is a frequent one."""
-        names = names or ("local", "key")
-        flags, keys, known = names[::2], names[1::2], self.known
-
-        def run(batches):
-            for b in batches:
-                for flag, key in zip(flags, keys, strict=True):
-                    b = b.append_column(flag, pa.array(known.has(b.column(key).to_numpy())))
-                yield b
-
-        return df.mapInArrow(run, ", ".join([f"{c} {t}" for c, t in df.dtypes] + [f"{f} boolean" for f in flags]))
-
-    def _parent(self):
-        """P(word) of the shared parent, from the columns q (customers) and s (tables)."""
-        fresh = (self.theta0 + self.d0 * self.tables0) * self.base
-        return (F.col("q") - F.lit(self.d0) * F.col("s") + F.lit(float(fresh))) / F.lit(float(self.customers + self.theta0))
-
-    def drop(self, *frames: DataFrame) -> None:
-        drop(self.spark, *frames)
-
-    def sweep(self, turn: int, keep: bool) -> None:
-        known = Known(self.words.filter("local").select("key", "tables", "p").toArrow(), ["tables", "p"])
-        theta, d, seed, logs = self.theta, self.d, self.seed, stirling_logs(EXACT_COUNT, self.d)
-
-        def run(batches):
-            rng = np.random.default_rng([seed, turn, TaskContext.get().partitionId()])
-            for b in batches:
-                u, w, c, t = (b.column(x).to_numpy() for x in ("u", "w", "c", "t"))
-                has = "u_tables" in b.schema.names
-                total = known.fill(u, "tables", _numbers(b.column("u_tables")) if has else np.zeros(len(u)))
-                p = known.fill(w, "p", _numbers(b.column("w_p")) if has else np.zeros(len(u)))
-                at = b.schema.get_field_index("t")
-                yield b.set_column(at, "t", pa.array(seat(c, t, total, p, theta, d, logs, rng))).select(names)
-
-        names = ["u", "w", "c", "t", "lu", "lw", "kept"]
-        old = self.cells
-        seated = _with_words(old, self.words, ["tables"], ["p"]).mapInArrow(run, "u long, w long, c long, t long, lu boolean, lw boolean, kept array<int>")
-        if keep:
-            seated = seated.withColumn("kept", F.concat(F.coalesce("kept", F.array().cast("array<int>")), F.array(F.col("t").cast("int"))))
-        self.cells = cut(seated)
-        self.drop(old)
-        self._count(turn, keep)
-
-    def _count(self, turn: int, keep: bool) -> None:
-        """Tables of each context and word after a sweep; then the parent's seating and both strengths."""
-        d, d0, theta0, tables0, base, seed = self.d, self.d0, self.theta0, self.tables0, self.base, self.seed
-        by = lambda c: self.cells.groupBy(F.col(c).alias("key")).agg(F.sum("t").alias(f"more_{c}"))
-        zero = lambda c: F.coalesce(F.col(c), F.lit(0))
-        old = self.words
-        words = old.join(by("u"), "key", "left").join(by("w"), "key", "left")
-        words = words.withColumn("tables", F.col("once_u") + zero("more_u")).withColumn("q", F.col("once_w") + zero("more_w")).drop("more_u", "more_w", "p")
-        logs = stirling_logs(EXACT_COUNT, d0)
-
-        def parent(batches):
-            rng = np.random.default_rng([seed, turn, 1 << 20, TaskContext.get().partitionId()])
-            for b in batches:
-                q, s = b.column("q").to_numpy(), b.column("s").to_numpy()
-                s = np.minimum(np.maximum(s, np.minimum(q, 1)), q)
-                many = np.flatnonzero(q >= 2)
-                s[many] = seat(q[many], s[many], np.full(len(many), tables0), np.full(len(many), base), theta0, d0, logs, rng)
-                yield b.set_column(b.schema.get_field_index("s"), "s", pa.array(s))
-
-        self.words = cut(words.withColumn("s", F.col("s").cast("long")).mapInArrow(parent, ", ".join(f"{c} {'long' if c == 's' else t}" for c, t in words.dtypes)))
-        got = self.words.agg(F.sum("q"), F.sum("s")).first()
-        self.customers, self.tables0 = got[0] or 0, got[1] or 0
-
-        def grid(batches):
-            total = np.zeros(len(_GRID))
-            for b in batches:
-                n, tables = b.column(0).to_numpy().astype(float), b.column(1).to_numpy().astype(float)
-                total += strength_logs(n, tables, d)
-            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(_GRID))), pa.array(total)], names=["i", "x"])
-
-        sums = self.words.filter("n > 0").select("n", "tables").mapInArrow(grid, "i long, x double").groupBy("i").agg(F.sum("x").alias("x"))
-        found = {r["i"]: r["x"] for r in sums.collect()}
-        if self.customers:
-            self.theta = draw_strength(np.array([found[i] for i in range(len(_GRID))]), self.rng)
-            self.theta0 = draw_strength(strength_logs(np.array([float(self.customers)]), np.array([float(self.tables0)]), d0), self.rng)
-        p = self._parent()
-        if keep:
-            self.thetas.append(self.theta)
-            add = lambda c, x: F.concat(F.coalesce(F.col(c), F.array().cast("array<double>")), F.array(x.cast("double")))
-            self.words = self.words.withColumn("ts", add("ts", F.col("tables"))).withColumn("ps", add("ps", p))
-        self.words = self.words.withColumn("p", p)
-        new = cut(self.words)
-        self.drop(self.words, *([old] if turn else []))
-        self.words = new
-
-    def predictive(self) -> DataFrame:
-        """(pair, c, score, base, seen) of every pair of the corpus: log10 P(w | u) averaged over samples, log10(count + 1)."""
-        known = Known(self.words.filter("local").select("key", "n", "ts", "ps").toArrow(), ["n", "ts", "ps"])
-        d, thetas = self.d, np.array(self.thetas)
-
-        def run(batches):
-            for b in batches:
-                u, w = b.column("u").to_numpy(), b.column("w").to_numpy()
-                c = b.column("c").to_numpy()[:, None]
-                get = lambda keys, column, name: known.fill(keys, column, _numbers(b.column(name)))
-                n, tables = get(u, "n", "u_n")[:, None], get(u, "ts", "u_ts")
-                p, n_w = get(w, "ps", "w_ps"), get(w, "n", "w_n")
-                t = _numbers(b.column("kept")) if b.column("kept").null_count < len(u) else np.zeros((len(u), SAMPLES))
-                t = np.where(c >= 2, t, np.minimum(c, 1))
-                met = ((c - d * t + (thetas + d * tables) * p) / (n + thetas)).mean(axis=1)
-                arrays = [pair_keys(u, w), c[:, 0], np.log10(met), np.log10(n_w + 1), n_w > 0]
-                yield pa.RecordBatch.from_arrays([pa.array(x) for x in arrays], names=["pair", "c", "score", "base", "seen"])
-
-        cells = self.cells.unionByName(self.once.withColumn("t", F.col("t").cast("long")))
-        joined = _with_words(cells, self.words, ["n", "ts"], ["n", "ps"])
-        return joined.mapInArrow(run, "pair long, c long, score double, base double, seen boolean")
-
-
-# -- scoring ----------------------------------------------------------------------
-
-_ROWS = "rid long, doc_id long, held_out boolean, n_tokens long, n_known long, base double, score double, light array<long>, times array<int>"
-
-
-def _local_scores(docs: DataFrame, known: Known) -> DataFrame:
-    """Per text: the sums over its most frequent pairs, and its other pairs with their numbers."""
+        own = np.random.default_rng([seed, 2, TaskContext.get().partitionId()])
+        for b in batches:
+            q = b.column("q").to_numpy()
+            s = np.minimum(q, 1)
+            many = np.flatnonzero(q >= 2)
+            s[many] = seat(q[many], s[many], np.full(len(many), types), np.full(len(many), base), theta, d, logs, own)
+            yield b.append_column("s", pa.array(s.astype(np.int64)))
+
+    seated = cut(words.mapInArrow(run, "w long, n long, q long, s long"))
+    tables = seated.agg(F.sum("s")).first()[0] or 0
+    if customers:
+        theta = draw_strength(strength_logs(np.array([float(customers)]), np.array([float(tables)]), d), rng)
+    fresh = (theta + d * tables) * base
+    p = (F.col("q") - F.lit(d) * F.col("s") + F.lit(float(fresh))) / F.lit(float(customers + theta))
+    return seated.select("w", "n", p.alias("p")), fresh / (customers + theta)
+
+
+def _rare_words(docs: DataFrame, router: Router, frequent: np.ndarray) -> DataFrame:
+    """(shard, w): words outside the ``frequent`` ones that a shard's tokens have."""
+
+    def run(batches):
+        for tokens, n, _, _ in _batches(batches):
+            u, v = _before(tokens, n)
+            words, at = np.unique(np.concatenate([tokens, u, v]), return_inverse=True)
+            w, u, v = np.split(at, 3)
+            rare = np.ones(len(words), bool)
+            if len(frequent):
+                rare = frequent[np.minimum(np.searchsorted(frequent, words), len(frequent) - 1)] != words
+            own = np.flatnonzero(rare[w])
+            shard = router.of(words, u[own], v[own])
+            found = np.unique(shard * len(words) + w[own])
+            yield pa.RecordBatch.from_arrays([pa.array(found // len(words), pa.int32()), pa.array(words[found % len(words)])], names=["shard", "w"])
+
+    return docs.mapInArrow(run, "shard int, w long").distinct()
+
+
+_SCORES = "rid long, doc_id long, held_out boolean, n_tokens long, n_known long, base double, score double, known_score double"
+
+
+def _scores(docs: DataFrame, rare: DataFrame, router: Router, frequent: pa.Table, unknown: float, seed: int) -> DataFrame:
+    """Partial sums per text (rid): a row of the text itself, and one from each shard that has tokens of it."""
+    keys, known, chance = (frequent.column(c).to_numpy() for c in ("w", "n", "p"))
+
+    def split(batches):
+        at = TaskContext.get().partitionId() << 33
+        for tokens, n, ids, held in _batches(batches):
+            u, v = _before(tokens, n)
+            words, number = np.unique(np.concatenate([tokens, u, v]), return_inverse=True)
+            w, u, v = np.split(number, 3)
+            doc = np.repeat(np.arange(len(n)), n)
+            info = pa.BufferOutputStream()
+            table = pa.table({"rid": at + np.arange(len(n)), "doc_id": ids, "held_out": held, "n_tokens": n})
+            with pa.ipc.new_stream(info, table.schema) as out:
+                out.write_table(table)
+            # a text's own row goes to any shard and through it
+            yield _blob_batch([(int(at + len(n)) % router.shards, 1, info.getvalue().to_pybytes())])
+            for shard, own in _slices(router.of(words, u, v)):
+                texts, local = np.unique(doc[own], return_inverse=True)
+                mark = np.int64(at) + texts
+                blob = _rows(words, [v[own], u[own], w[own]], local)
+                yield _blob_batch([(shard, 2, len(mark).to_bytes(8, "little") + mark.tobytes() + held[texts].tobytes() + blob)])
+            at += len(n)
+
+    def partial(shard, rows):
+        blobs, rid, out = [], [], []
+        for b in rows:
+            for kind, x in zip(b.column("kind").to_pylist(), b.column("blob").to_pylist(), strict=True):
+                if kind == 2:
+                    k = int.from_bytes(x[:8], "little")
+                    rid.append(np.frombuffer(x, np.int64, k, 8))
+                    out.append(np.frombuffer(x, bool, k, 8 + 8 * k))
+                    blobs.append(x[8 + 9 * k :])
+        if not blobs:
+            return None
+        sizes = np.cumsum([0, *map(len, rid)])[:-1]
+        read = [unpack(x) for x in blobs]
+        del blobs
+        words = np.unique(np.concatenate([x for x, _ in read]))
+        columns = []
+        for (own, (v, u, w, local, times)), base in zip(read, sizes.tolist(), strict=True):
+            at = np.searchsorted(words, own)
+            columns.append((at[u], at[v], at[w], local + base, times))
+        del read
+        u, v, w, local, times = (np.concatenate(c) for c in zip(*columns, strict=True))
+        del columns
+        rid, out = np.concatenate(rid), np.concatenate(out)
+        n, p = np.zeros(len(words)), np.full(len(words), unknown)
+        need = pa.Table.from_batches(rows).filter(pa.compute.field("kind") == 0)
+        for k, c, x in ((keys, known, chance), tuple(need.column(name).to_numpy() for name in ("w", "n", "p"))):
+            if len(k):
+                at = np.minimum(np.searchsorted(words, k), len(words) - 1)
+                hit = words[at] == k
+                n[at[hit]], p[at[hit]] = c[hit], x[hit]
+        chance_of = Shard(u, v, w, np.where(out[local], 0, times), p, [seed, 3, shard]).probabilities()
+        logs, seen = np.log10(chance_of) * times, n[w] > 0
+        sums = [np.bincount(local, x, len(rid)) for x in (times * seen, np.log10(n[w] + 1) * times, logs, np.where(seen, logs, 0.0))]
+        empty = [pa.nulls(len(rid), pa.int64()), pa.nulls(len(rid), pa.bool_()), pa.array(np.zeros(len(rid), np.int64))]
+        return pa.RecordBatch.from_arrays([pa.array(rid), *empty, pa.array(sums[0].astype(np.int64)), *map(pa.array, sums[1:])], names=_NAMES)
 
     def run(batches):
-        rid = TaskContext.get().partitionId() << 33
-        for batch in batches:
-            for part in pieces(batch, "text", 3_000_000):
-                u, w, doc, n = _bigrams(part)
-                docs_ = len(n)
-                keys = pair_keys(u, w)
-                here = known.has(keys)
-                at = lambda c: np.bincount(doc[here], known.fill(keys[here], c, np.zeros(here.sum())), docs_)  # noqa: E731, B023
-                score, base, seen = at("score"), at("base"), at("seen")
-                o, k = doc[~here], keys[~here]
-                order = np.lexsort((k, o))
-                o, k = o[order], k[order]
-                new = np.ones(len(k), bool)
-                new[1:] = (k[1:] != k[:-1]) | (o[1:] != o[:-1])
-                first = np.flatnonzero(new)
-                times = np.diff(np.append(first, len(k)))
-                ends = np.concatenate([np.zeros(1, np.int64), np.cumsum(np.bincount(o[first], minlength=docs_))])
-                held = [is_held_out(x) for x in part.column(0).to_pylist()]
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(rid + np.arange(docs_)), part.column(0).cast(pa.int64()), pa.array(held, pa.bool_()), pa.array(n), pa.array(seen.astype(np.int64)), pa.array(base), pa.array(score),
-                     pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(k[first])), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(times, pa.int32()))],
-                    names=["rid", "doc_id", "held_out", "n_tokens", "n_known", "base", "score", "light", "times"],
-                )
-                rid += docs_
-
-    return docs.select("doc_id", "text").mapInArrow(run, _ROWS)
-
-
-def score_documents(docs: DataFrame, local: int = LOCAL_WORDS, seed: int = 5) -> DataFrame:
-    """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) per document.
+        for shard, rows in _groups(batches):
+            for b in rows:
+                for kind, x in zip(b.column("kind").to_pylist(), b.column("blob").to_pylist(), strict=True):
+                    if kind == 1:
+                        t = pa.ipc.open_stream(x).read_all().combine_chunks()
+                        zero = [np.zeros(t.num_rows, np.int64), *[np.zeros(t.num_rows)] * 3]
+                        yield pa.RecordBatch.from_arrays([*[t.column(c).combine_chunks() for c in t.column_names], *map(pa.array, zero)], names=_NAMES)
+            found = partial(shard, rows)
+            if found is not None:
+                yield found
+
+    packed = docs.mapInArrow(split, _PACKED)
+    needed = rare.select("shard", F.lit(0).alias("kind"), F.lit(None).cast("binary").alias("blob"), "w", "p", "n")
+    both = packed.unionByName(needed).repartitionById(router.shards, F.col("shard")).sortWithinPartitions("shard")
+    return both.mapInArrow(run, _SCORES)
+
 
+_NAMES = [x.split()[0] for x in _SCORES.split(", ")]
+
+
+def score_documents(docs: DataFrame, local: int = LOCAL_WORDS, seed: int = 5, shards: int | None = None) -> DataFrame:
+    """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, known_score) per document.
+
+    ``known_score`` is the part of ``score`` from words of the training texts.
     Null text is empty: one end token.  Rows without id are learnt from.  A
     repeated row is learnt from and scored each time.  Without training rows
-    every token is unknown.  Extra columns are ignored.
+    every token is unknown.  Extra columns are ignored.  Reruns agree.
     """
     docs = docs.select("doc_id", "text")
-    counts = cut(bigram_counts(docs))
-    model = Model(counts, local, seed)
-    model.drop(counts)
-    for i in range(BURN + SAMPLES):
-        model.sweep(i, i >= BURN)
-        release(docs.sparkSession)
-    pairs = cut(model.predictive())
-    model.drop(model.cells, model.once, model.words)
-    top = pairs.orderBy(F.desc("c"), "pair").limit(local).select(F.col("pair").alias("key"), "score", "base", F.col("seen").cast("int").alias("seen"))
-    rows = cut(_local_scores(docs, Known(top.toArrow(), ["score", "base", "seen"])))
+    if shards is None:
+        # words have six bytes or so; the number only sets the size of the shards
+        shards = int((docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0) / 6 // SHARD_TOKENS) + 1
+    words = cut(word_table(docs, shards, seed))
+    release(docs.sparkSession)
+    got = words.agg(F.sum("n"), F.count(F.lit(1))).first()
+    tokens, types = got[0] or 0, got[1]
+    split = words.filter(F.col("n") > TREE_TOKENS).orderBy(F.desc("n"), "w").limit(SPLIT_WORDS).select("w", F.ceil(F.col("n") / TREE_TOKENS).alias("k")).toArrow()
+    router = Router(shards, split.column("w").to_numpy(), split.column("k").to_numpy())
+    known, unknown = root_probabilities(words, types, seed)
+    frequent = known.orderBy(F.desc("n"), "w").limit(local).toArrow()
+    rare = _rare_words(docs, router, np.sort(frequent.column("w").to_numpy())).join(known, "w")
+    parts = _scores(docs, rare, router, frequent, unknown, seed)
+    sums = [F.sum(c).alias(c) for c in ("n_tokens", "n_known", "base", "score", "known_score")]
+    done = cut(parts.groupBy("rid").agg(F.max("doc_id").alias("doc_id"), F.max("held_out").alias("held_out"), *sums))
+    drop(docs.sparkSession, words, known)
     release(docs.sparkSession)
-    # a pair outside the frequent ones is in few texts, so its key is never hot
-    light = rows.select("rid", F.explode(F.arrays_zip("light", "times")).alias("w")).select("rid", F.col("w.light").alias("pair"), F.col("w.times").alias("times"))
-    sums = light.join(pairs.drop("c"), "pair").groupBy("rid").agg(
-        F.sum(F.when(F.col("seen"), F.col("times")).otherwise(F.lit(0))).alias("k"), F.sum(F.col("base") * F.col("times")).alias("b"), F.sum(F.col("score") * F.col("times")).alias("s")
-    )
-    done = rows.drop("light", "times").join(sums, "rid", "left")
-    zero = lambda c: F.coalesce(F.col(c), F.lit(0))
-    floor = F.lit(float(np.log10(model.tokens + model.types + 1)))
-    return done.select(
-        "doc_id", "held_out", "n_tokens", (F.col("n_known") + zero("k")).alias("n_known"), F.lit(model.tokens).cast("long").alias("train_tokens"),
-        (F.col("base") + zero("b") - F.col("n_tokens") * floor).alias("base_score"), (F.col("score") + zero("s")).alias("score"),
-    )
+    floor = F.lit(float(np.log10(tokens + types + 1)))
+    return done.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(tokens).cast("long").alias("train_tokens"), (F.col("base") - F.col("n_tokens") * floor).alias("base_score"), "score", "known_score")
 
 
 def perplexity(scores: DataFrame) -> DataFrame:
-    """(held_out, n_docs, tokens, perplexity, base_perplexity): ten to the mean negative log."""
-    by = scores.groupBy("held_out").agg(F.count(F.lit(1)).alias("n_docs"), F.sum("n_tokens").alias("tokens"), F.sum("score").alias("s"), F.sum("base_score").alias("b"))
-    power = lambda c: F.pow(F.lit(10.0), -F.col(c) / F.col("tokens"))
-    return by.select("held_out", "n_docs", "tokens", power("s").alias("perplexity"), power("b").alias("base_perplexity"))
+    """(held_out, n_docs, tokens, known_tokens, perplexity, known_perplexity, base_perplexity): ten to the mean negative log."""
+    total = {"tokens": "n_tokens", "known_tokens": "n_known", "s": "score", "k": "known_score", "b": "base_score"}
+    by = scores.groupBy("held_out").agg(F.count(F.lit(1)).alias("n_docs"), *[F.sum(c).alias(name) for name, c in total.items()])
+    power = lambda c, n: F.pow(F.lit(10.0), -F.col(c) / F.nullif(F.col(n), F.lit(0)))
+    return by.select("held_out", "n_docs", "tokens", "known_tokens", power("s", "tokens").alias("perplexity"), power("k", "known_tokens").alias("known_perplexity"), power("b", "tokens").alias("base_perplexity"))
