@@ -29,6 +29,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
@@ -85,9 +86,9 @@ def discount_of(counts: np.ndarray) -> float:
     return float(np.clip(one / (one + 2 * two), 0.05, 0.9)) if one else 0.05
 
 
-def strength_logs(n: np.ndarray, tables: np.ndarray, d: float) -> np.ndarray:
+def strength_logs(n: np.ndarray, tables: np.ndarray, d: float, times=1) -> np.ndarray:
     """For each strength of the grid, the log probability of so many tables for so many customers, summed."""
-    return np.array([(tables * np.log(d) + gammaln(x / d + tables) - gammaln(x / d) - gammaln(x + n) + gammaln(x)).sum() for x in _GRID])
+    return np.array([(times * (tables * np.log(d) + gammaln(x / d + tables) - gammaln(x / d) - gammaln(x + n) + gammaln(x))).sum() for x in _GRID])
 
 
 def draw_strength(logs: np.ndarray, rng: np.random.Generator) -> float:
@@ -151,7 +152,12 @@ def seat(c, t, total, p, theta: float, d: float, logs: np.ndarray, rng: np.rando
 def _drawn(n: np.ndarray, tables: np.ndarray, d: float, rng: np.random.Generator) -> float:
     """A strength for restaurants of ``n`` customers, by the probability of the tables opened."""
     full = n > 0
-    return draw_strength(strength_logs(n[full].astype(float), tables[full].astype(float), d), rng) if full.any() else 1.0
+    if not full.any():
+        return 1.0
+    # most restaurants are alike: each kind is looked at once
+    span = np.int64(tables.max()) + 1
+    kinds, times = np.unique(n[full].astype(np.int64) * span + tables[full].astype(np.int64), return_counts=True)
+    return draw_strength(strength_logs((kinds // span).astype(float), (kinds % span).astype(float), d, times), rng)
 
 
 class Level:
@@ -219,78 +225,114 @@ class Shard:
 # -- tokens in packed columns -----------------------------------------------------
 
 
-def _tokens(part: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
-    """(keys of all tokens, ends included; number of tokens of each text)."""
-    f = Flat(part.column(1))
-    f.find_words()
-    return np.insert(f.word_hashes().view(np.int64), f.first[1:], END_KEY), np.diff(f.first) + 1
+class Pack:
+    """Tokens of some texts: ``words`` are their distinct keys (the end among them), ``w`` the number of
+    each token's word, ``n`` the tokens of each text, ``ids`` and ``held`` its id and whether it is held out."""
 
+    def __init__(self, held: list[tuple]):
+        tokens, n, ids, out = zip(*held, strict=True)
+        self.n, self.ids, self.held = np.concatenate(n), pa.concat_arrays(ids), np.concatenate(out)
+        self.words, w = np.unique(np.concatenate(tokens), return_inverse=True)
+        self.w = w.astype(np.int32)
 
-def _before(tokens: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The two tokens before each; before a text are ends."""
-    first = np.cumsum(n) - n
-    v = np.concatenate([tokens[:1] * 0 + END_KEY, tokens[:-1]])
-    v[first] = END_KEY
-    u = np.concatenate([v[:1], v[:-1]])
-    u[first] = END_KEY
-    return u, v
+    def before(self) -> tuple[np.ndarray, np.ndarray]:
+        """The numbers of the two tokens before each; before a text are ends."""
+        first = np.cumsum(self.n) - self.n
+        end = self.w[first[0] + self.n[0] - 1] if len(self.n) else 0
+        v = np.concatenate([self.w[:1], self.w[:-1]])
+        v[first] = end
+        u = np.concatenate([v[:1], v[:-1]])
+        u[first] = end
+        return u, v
 
 
-def _batches(rows: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
-    """(tokens, tokens per text, doc ids, held out) of about ``PACK_TOKENS`` tokens each; null ids are -1 and valid is told apart."""
+def packs(batches: Iterator[pa.RecordBatch]) -> Iterator[Pack]:
+    """Packs of about ``PACK_TOKENS`` tokens."""
     held: list[tuple] = []
     size = 0
-    for batch in rows:
+    for batch in batches:
         for part in pieces(batch, "text", 3_000_000):
+            f = Flat(part.column(1))
+            f.find_words()
+            tokens = np.insert(f.word_hashes().view(np.int64), f.first[1:], END_KEY)
             ids = part.column(0).cast(pa.int64())
-            out = np.array([is_held_out(x) for x in ids.to_pylist()], bool)
-            held.append((*_tokens(part), ids, out))
-            size += len(held[-1][0])
+            held.append((tokens, np.diff(f.first) + 1, ids, np.array([is_held_out(x) for x in ids.to_pylist()], bool)))
+            size += len(tokens)
             if size > PACK_TOKENS:
-                yield _joined(held)
+                yield Pack(held)
                 held, size = [], 0
     if held:
-        yield _joined(held)
+        yield Pack(held)
 
 
-def _joined(held):
-    tokens, n, ids, out = zip(*held, strict=True)
-    return np.concatenate(tokens), np.concatenate(n), pa.concat_arrays(ids), np.concatenate(out)
+def _planes(x: np.ndarray) -> bytes:
+    """The bytes of numbers, all first bytes before all second ones: equal high bytes compress to nothing."""
+    return np.ascontiguousarray(x.view(np.uint8).reshape(len(x), x.itemsize).T).tobytes()
 
 
-def _narrow(x: np.ndarray) -> np.ndarray:
-    return x.astype(np.uint16 if not len(x) or x.max() < 1 << 16 else np.uint32)
+def _from_planes(raw: bytes, dtype, n: int, at: int) -> np.ndarray:
+    size = np.dtype(dtype).itemsize
+    return np.ascontiguousarray(np.frombuffer(raw, np.uint8, n * size, at).reshape(size, n).T).view(dtype).ravel()
 
 
-def pack(words: np.ndarray, columns: list[np.ndarray]) -> bytes:
-    """A dictionary of 64-bit keys and columns of small non-negative integers of one length, compressed."""
-    narrow = [_narrow(c) for c in columns]
-    head = np.array([len(words), len(columns[0]), len(columns), *[c.itemsize for c in narrow]], np.int64)
-    return zstandard.ZstdCompressor(level=1).compress(b"".join([head.tobytes(), words.tobytes(), *[c.tobytes() for c in narrow]]))
+def _steps(x: np.ndarray) -> np.ndarray:
+    return np.diff(x, prepend=x.dtype.type(0))
 
 
-def unpack(blob: bytes) -> tuple[np.ndarray, list[np.ndarray]]:
+def squeeze(words: np.ndarray, columns: list[np.ndarray], frequent: np.ndarray) -> bytes:
+    """Sorted 64-bit keys and columns of numbers of one length, compressed.
+
+    Keys among the sorted ``frequent`` ones go by their place there.  Columns are
+    floats, or non-negative integers below 2 ** 32.
+    """
+    at, hit = place_of(words, frequent)
+    parts = [_planes(_steps(at[hit].astype(np.uint32))), _planes(_steps(words[~hit].view(np.uint64)))]
+    kinds = []
+    for c in columns:
+        if c.dtype.kind != "f":
+            c = c.astype(np.uint16 if not len(c) or c.max() < 1 << 16 else np.uint32)
+        kinds.append(c.itemsize * (-1 if c.dtype.kind == "f" else 1))
+        parts.append(_planes(c))
+    head = np.array([int(hit.sum()), len(words), len(columns[0]), len(columns), *kinds], np.int64)
+    return zstandard.ZstdCompressor(level=1).compress(b"".join([head.tobytes(), *parts]))
+
+
+_KINDS = {2: np.uint16, 4: np.uint32, -4: np.float32, -8: np.float64}
+
+
+def expand(blob: bytes, frequent: np.ndarray) -> tuple[np.ndarray, list[np.ndarray]]:
+    """The keys (sorted, but frequent ones first) and columns of ``squeeze``, with the words renumbered to match."""
     raw = zstandard.ZstdDecompressor().decompress(blob)
-    n_words, n, k = np.frombuffer(raw, np.int64, 3)
-    sizes = np.frombuffer(raw, np.int64, k, 24).tolist()
-    at = 24 + 8 * int(k)
-    words = np.frombuffer(raw, np.int64, n_words, at)
-    at += 8 * int(n_words)
+    hits, n_words, n, k = np.frombuffer(raw, np.int64, 4).tolist()
+    kinds = np.frombuffer(raw, np.int64, k, 32).tolist()
+    at = 32 + 8 * k
+    near = np.cumsum(_from_planes(raw, np.uint32, hits, at), dtype=np.int64)
+    at += 4 * hits
+    far = np.cumsum(_from_planes(raw, np.uint64, n_words - hits, at), dtype=np.uint64).view(np.int64)
+    at += 8 * (n_words - hits)
     out = []
-    for size in sizes:
-        out.append(np.frombuffer(raw, np.uint16 if size == 2 else np.uint32, n, at).astype(np.int64))
-        at += size * int(n)
-    return words, out
+    for kind in kinds:
+        out.append(_from_planes(raw, _KINDS[kind], n, at))
+        at += abs(kind) * n
+    return np.sort(np.concatenate([frequent[near], far])), out
+
+
+def place_of(words: np.ndarray, among: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Place of each word among sorted keys, and whether it is there."""
+    if not len(among):
+        return np.zeros(len(words), np.int64), np.zeros(len(words), bool)
+    at = np.minimum(np.searchsorted(among, words), len(among) - 1)
+    return at, among[at] == words
 
 
 def _counted(columns: list[np.ndarray], sizes: list[int]) -> tuple[list[np.ndarray], np.ndarray]:
     """Distinct rows of the columns, sorted, and how often each occurs."""
     if math.prod(sizes) >= 1 << 62:  # too wide for one key: number the distinct rows of the first columns
-        found, at = np.unique(columns[0] * sizes[1] + columns[1], return_inverse=True)
+        found, at = np.unique(columns[0].astype(np.int64) * sizes[1] + columns[1], return_inverse=True)
         rows, times = _counted([at, *columns[2:]], [len(found), *sizes[2:]])
         pair = found[rows[0]]
         return [pair // sizes[1], pair % sizes[1], *rows[1:]], times
-    key = columns[0]
+    key = columns[0].astype(np.int64)
     for c, size in zip(columns[1:], sizes[1:], strict=True):
         key = key * size + c
     rows, times = np.unique(key, return_counts=True)
@@ -309,14 +351,26 @@ def _slices(shard: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
         yield int(shard[at[0]]), at
 
 
-def _rows(words: np.ndarray, columns: list[np.ndarray], docs: np.ndarray | None = None) -> bytes:
-    """Packed distinct rows of token numbers (and texts), their words renumbered, with their counts."""
+def _renumbered(size: int, columns: list[np.ndarray]) -> tuple[np.ndarray, list[np.ndarray]]:
+    """The numbers below ``size`` that the columns use, and the columns with places among them instead."""
+    if sum(map(len, columns)) * 16 > size:
+        mark = np.zeros(size, bool)
+        for c in columns:
+            mark[c] = True
+        place = np.cumsum(mark) - 1
+        return np.flatnonzero(mark), [place[c] for c in columns]
     used, at = np.unique(np.concatenate(columns), return_inverse=True)
-    columns, sizes = np.split(at, len(columns)), [len(used)] * len(columns)
+    return used, np.split(at, len(columns))
+
+
+def _rows(words: np.ndarray, columns: list[np.ndarray], docs: np.ndarray | None = None, frequent: np.ndarray = np.zeros(0, np.int64)) -> bytes:  # noqa: B008
+    """Squeezed distinct rows of token numbers (and texts), their words renumbered, with their counts."""
+    used, columns = _renumbered(len(words), columns)
+    sizes = [len(used)] * len(columns)
     if docs is not None:
         columns, sizes = [*columns, docs], [*sizes, int(docs.max()) + 1]
     rows, times = _counted(columns, sizes)
-    return pack(words[used], [*rows, times])
+    return squeeze(words[used], [*rows, times], frequent)
 
 
 class Router:
@@ -328,7 +382,7 @@ class Router:
 
     def of(self, words: np.ndarray, u: np.ndarray, v: np.ndarray) -> np.ndarray:
         h = mix(words.view(np.uint64))
-        home = h[v]
+        home = h[v]  # one number per token
         if len(self.keys):
             at = np.minimum(np.searchsorted(self.keys, words), len(self.keys) - 1)
             trees = np.where(self.keys[at] == words, self.trees[at], 1).astype(np.uint64)
@@ -338,63 +392,63 @@ class Router:
         return (home % np.uint64(self.shards)).astype(np.int64)
 
 
-_PACKED = "shard int, kind int, blob binary, w long, p double, n long"
+_SHARDED = "shard int, kind int, blob binary, pack long, w long, p double, n long"
 
 
-def _blob_batch(rows: list[tuple[int, int, bytes]]) -> pa.RecordBatch:
-    shard, kind, blob = zip(*rows, strict=True)
-    k = len(rows)
-    arrays = [pa.array(shard, pa.int32()), pa.array(kind, pa.int32()), pa.array(blob, pa.binary()), pa.nulls(k, pa.int64()), pa.nulls(k, pa.float64()), pa.nulls(k, pa.int64())]
-    return pa.RecordBatch.from_arrays(arrays, names=["shard", "kind", "blob", "w", "p", "n"])
+def _blob(shard: int, kind: int, blob: bytes, pack: int = 0) -> pa.RecordBatch:
+    none = [pa.nulls(1, pa.int64()), pa.nulls(1, pa.float64()), pa.nulls(1, pa.int64())]
+    arrays = [pa.array([shard], pa.int32()), pa.array([kind], pa.int32()), pa.array([blob], pa.binary()), pa.array([pack], pa.int64()), *none]
+    return pa.RecordBatch.from_arrays(arrays, names=["shard", "kind", "blob", "pack", "w", "p", "n"])
 
 
 # -- the passes ---------------------------------------------------------------------
 
 
-def _groups(batches) -> Iterator[tuple[int, list[pa.RecordBatch]]]:
-    """Rows of one shard after another; they come sorted by shard."""
+def _groups(batches, by: str = "shard") -> Iterator[tuple[int, list[pa.RecordBatch]]]:
+    """Rows of one key after another; they come sorted by it."""
     now, held = None, []
     for b in batches:
-        shard = b.column("shard").to_numpy()
-        for at in np.split(np.arange(len(shard)), np.flatnonzero(np.diff(shard)) + 1):
+        key = b.column(by).to_numpy()
+        for at in np.split(np.arange(len(key)), np.flatnonzero(np.diff(key)) + 1):
             if not len(at):
                 continue
-            if now is not None and shard[at[0]] != now:
+            if now is not None and key[at[0]] != now:
                 yield now, held
                 held = []
-            now = int(shard[at[0]])
+            now = int(key[at[0]])
             held.append(b.slice(int(at[0]), len(at)))
     if held:
         yield now, held
 
 
-def _merged(blobs: list[bytes]) -> tuple[np.ndarray, list[np.ndarray]]:
-    """One dictionary and the columns of several packs; the first columns are renumbered words, the last two others."""
-    read = [unpack(x) for x in blobs]
+def _of_kind(rows: list[pa.RecordBatch], kind: int) -> list[tuple[int, bytes]]:
+    """(pack, blob) of the rows of a kind."""
+    return [(p, x) for b in rows for k, p, x in zip(b.column("kind").to_pylist(), b.column("pack").to_pylist(), b.column("blob").to_pylist(), strict=True) if k == kind]
+
+
+def _merged(read: list[tuple[np.ndarray, list[np.ndarray]]], numbered: int) -> tuple[np.ndarray, list[np.ndarray]]:
+    """One dictionary for several packs, and their columns end to end; the first ``numbered`` ones are renumbered."""
     words = np.unique(np.concatenate([w for w, _ in read]))
-    columns = []
-    for own, parts in read:
-        at = np.searchsorted(words, own)
-        columns.append([at[c] for c in parts[:-2]] + parts[-2:])
-    return words, [np.concatenate(c) for c in zip(*columns, strict=True)]
+    places = [np.searchsorted(words, w) for w, _ in read]
+    k = len(read[0][1])
+    return words, [np.concatenate([at[c[i]] if i < numbered else c[i] for at, (_, c) in zip(places, read, strict=True)]) for i in range(k)]
 
 
 def word_table(docs: DataFrame, shards: int, seed: int) -> DataFrame:
     """(w, n, q): how often a word occurs in training texts, and the tables its dishes open in the words' restaurants."""
-    router = Router(shards, np.zeros(0, np.int64), np.zeros(0, np.int64))
+    router, none = Router(shards, np.zeros(0, np.int64), np.zeros(0, np.int64)), np.zeros(0, np.int64)
 
     def split(batches):
-        for tokens, n, _, held in _batches(batches):
-            _, v = _before(tokens, n)
-            learnt = np.repeat(~held, n)
-            words, at = np.unique(np.concatenate([tokens[learnt], v[learnt]]), return_inverse=True)
-            w, v = np.split(at, 2)
-            for shard, own in _slices(router.of(words, v, v)):
-                yield _blob_batch([(shard, 0, _rows(words, [v[own], w[own]], np.zeros(len(own), np.int64)))])
+        for pack in packs(batches):
+            _, v = pack.before()
+            learnt = np.repeat(~pack.held, pack.n)
+            w, v = pack.w[learnt], v[learnt]
+            for shard, own in _slices(router.of(pack.words, v, v)):
+                yield _blob(shard, 0, _rows(pack.words, [v[own], w[own]]))
 
     def run(batches):
         for shard, rows in _groups(batches):
-            words, (v, w, _, times) = _merged([x for b in rows for x in b.column("blob").to_pylist()])
+            words, (v, w, times) = _merged([expand(x, none) for _, x in _of_kind(rows, 0)], 2)
             cells, at = np.unique(v * len(words) + w, return_inverse=True)
             _, owner = np.unique(cells // len(words), return_inverse=True)
             dish = cells % len(words)
@@ -406,8 +460,8 @@ def word_table(docs: DataFrame, shards: int, seed: int) -> DataFrame:
             q = np.bincount(dish, level.t, len(words))
             yield pa.RecordBatch.from_arrays([pa.array(words[n > 0]), pa.array(n[n > 0].astype(np.int64)), pa.array(q[n > 0].astype(np.int64))], names=["w", "n", "q"])
 
-    packed = docs.mapInArrow(split, _PACKED).repartitionById(shards, F.col("shard")).sortWithinPartitions("shard")
-    return packed.mapInArrow(run, "w long, n long, q long").groupBy("w").agg(F.sum("n").alias("n"), F.sum("q").alias("q"))
+    sharded = docs.mapInArrow(split, _SHARDED).select("shard", "kind", "blob", "pack").repartitionById(shards, F.col("shard")).sortWithinPartitions("shard")
+    return sharded.mapInArrow(run, "w long, n long, q long").groupBy("w").agg(F.sum("n").alias("n"), F.sum("q").alias("q"))
 
 
 def root_probabilities(words: DataFrame, types: int, seed: int) -> tuple[DataFrame, float]:
@@ -441,103 +495,92 @@ def _rare_words(docs: DataFrame, router: Router, frequent: np.ndarray) -> DataFr
     """(shard, w): words outside the ``frequent`` ones that a shard's tokens have."""
 
     def run(batches):
-        for tokens, n, _, _ in _batches(batches):
-            u, v = _before(tokens, n)
-            words, at = np.unique(np.concatenate([tokens, u, v]), return_inverse=True)
-            w, u, v = np.split(at, 3)
-            rare = np.ones(len(words), bool)
-            if len(frequent):
-                rare = frequent[np.minimum(np.searchsorted(frequent, words), len(frequent) - 1)] != words
-            own = np.flatnonzero(rare[w])
-            shard = router.of(words, u[own], v[own])
-            found = np.unique(shard * len(words) + w[own])
-            yield pa.RecordBatch.from_arrays([pa.array(found // len(words), pa.int32()), pa.array(words[found % len(words)])], names=["shard", "w"])
+        for pack in packs(batches):
+            u, v = pack.before()
+            own = np.flatnonzero(~place_of(pack.words, frequent)[1][pack.w])
+            shard = router.of(pack.words, u[own], v[own])
+            found = np.unique(shard * len(pack.words) + pack.w[own])
+            yield pa.RecordBatch.from_arrays([pa.array(found // len(pack.words), pa.int32()), pa.array(pack.words[found % len(pack.words)])], names=["shard", "w"])
 
     return docs.mapInArrow(run, "shard int, w long").distinct()
 
 
-_SCORES = "rid long, doc_id long, held_out boolean, n_tokens long, n_known long, base double, score double, known_score double"
+_SCORES = "doc_id long, held_out boolean, n_tokens long, n_known long, base double, score double, known_score double"
 
 
 def _scores(docs: DataFrame, rare: DataFrame, router: Router, frequent: pa.Table, unknown: float, seed: int) -> DataFrame:
-    """Partial sums per text (rid): a row of the text itself, and one from each shard that has tokens of it."""
+    """Sums per text.  A pack's texts are numbered; shards give back sums for the numbers of each pack."""
     keys, known, chance = (frequent.column(c).to_numpy() for c in ("w", "n", "p"))
 
     def split(batches):
-        at = TaskContext.get().partitionId() << 33
-        for tokens, n, ids, held in _batches(batches):
-            u, v = _before(tokens, n)
-            words, number = np.unique(np.concatenate([tokens, u, v]), return_inverse=True)
-            w, u, v = np.split(number, 3)
-            doc = np.repeat(np.arange(len(n)), n)
-            info = pa.BufferOutputStream()
-            table = pa.table({"rid": at + np.arange(len(n)), "doc_id": ids, "held_out": held, "n_tokens": n})
-            with pa.ipc.new_stream(info, table.schema) as out:
-                out.write_table(table)
-            # a text's own row goes to any shard and through it
-            yield _blob_batch([(int(at + len(n)) % router.shards, 1, info.getvalue().to_pybytes())])
-            for shard, own in _slices(router.of(words, u, v)):
-                texts, local = np.unique(doc[own], return_inverse=True)
-                mark = np.int64(at) + texts
-                blob = _rows(words, [v[own], u[own], w[own]], local)
-                yield _blob_batch([(shard, 2, len(mark).to_bytes(8, "little") + mark.tobytes() + held[texts].tobytes() + blob)])
-            at += len(n)
+        name = TaskContext.get().partitionId() << 33
+        for pack in packs(batches):
+            u, v = pack.before()
+            doc = np.repeat(np.arange(len(pack.n)), pack.n)
+            texts = pa.record_batch({"doc_id": pack.ids, "held_out": pa.array(pack.held), "n_tokens": pa.array(pack.n)})
+            out = pa.BufferOutputStream()
+            with pa.ipc.new_stream(out, texts.schema) as to:
+                to.write_batch(texts)
+            # the pack's texts go to any shard, and through it
+            yield _blob(name % router.shards, 1, out.getvalue().to_pybytes(), name)
+            for shard, own in _slices(router.of(pack.words, u, v)):
+                mine, local = np.unique(doc[own], return_inverse=True)
+                blob = _rows(pack.words, [v[own], u[own], pack.w[own]], local, keys)
+                head = squeeze(np.zeros(0, np.int64), [mine, pack.held[mine].astype(np.int64)], keys)
+                yield _blob(shard, 2, len(head).to_bytes(8, "little") + head + blob, name)
+            name += len(pack.n)
 
     def partial(shard, rows):
-        blobs, rid, out = [], [], []
-        for b in rows:
-            for kind, x in zip(b.column("kind").to_pylist(), b.column("blob").to_pylist(), strict=True):
-                if kind == 2:
-                    k = int.from_bytes(x[:8], "little")
-                    rid.append(np.frombuffer(x, np.int64, k, 8))
-                    out.append(np.frombuffer(x, bool, k, 8 + 8 * k))
-                    blobs.append(x[8 + 9 * k :])
+        blobs = _of_kind(rows, 2)
         if not blobs:
-            return None
-        sizes = np.cumsum([0, *map(len, rid)])[:-1]
-        read = [unpack(x) for x in blobs]
-        del blobs
-        words = np.unique(np.concatenate([x for x, _ in read]))
-        columns = []
-        for (own, (v, u, w, local, times)), base in zip(read, sizes.tolist(), strict=True):
-            at = np.searchsorted(words, own)
-            columns.append((at[u], at[v], at[w], local + base, times))
+            return
+        texts, read, base = [], [], 0
+        for _, x in blobs:
+            cut_at = 8 + int.from_bytes(x[:8], "little")
+            texts.append(expand(x[8:cut_at], keys)[1])
+            words, columns = expand(x[cut_at:], keys)
+            columns[3] = columns[3].astype(np.int64) + base
+            base += len(texts[-1][0])
+            read.append((words, columns))
+        words, (v, u, w, local, times) = _merged(read, 3)
         del read
-        u, v, w, local, times = (np.concatenate(c) for c in zip(*columns, strict=True))
-        del columns
-        rid, out = np.concatenate(rid), np.concatenate(out)
         n, p = np.zeros(len(words)), np.full(len(words), unknown)
-        need = pa.Table.from_batches(rows).filter(pa.compute.field("kind") == 0)
+        need = pa.Table.from_batches(rows).filter(pc.field("kind") == 0)
         for k, c, x in ((keys, known, chance), tuple(need.column(name).to_numpy() for name in ("w", "n", "p"))):
-            if len(k):
-                at = np.minimum(np.searchsorted(words, k), len(words) - 1)
-                hit = words[at] == k
-                n[at[hit]], p[at[hit]] = c[hit], x[hit]
-        chance_of = Shard(u, v, w, np.where(out[local], 0, times), p, [seed, 3, shard]).probabilities()
-        logs, seen = np.log10(chance_of) * times, n[w] > 0
-        sums = [np.bincount(local, x, len(rid)) for x in (times * seen, np.log10(n[w] + 1) * times, logs, np.where(seen, logs, 0.0))]
-        empty = [pa.nulls(len(rid), pa.int64()), pa.nulls(len(rid), pa.bool_()), pa.array(np.zeros(len(rid), np.int64))]
-        return pa.RecordBatch.from_arrays([pa.array(rid), *empty, pa.array(sums[0].astype(np.int64)), *map(pa.array, sums[1:])], names=_NAMES)
+            at, hit = place_of(k, words)
+            n[at[hit]], p[at[hit]] = c[hit], x[hit]
+        held = np.concatenate([h for _, h in texts]).astype(bool)
+        logs = np.log10(Shard(u, v, w, np.where(held[local], 0, times), p, [seed, 3, shard]).probabilities()) * times
+        seen = n[w] > 0
+        sums = [np.bincount(local, x, base) for x in (times * seen, np.log10(n[w] + 1) * times, logs, np.where(seen, 0.0, logs))]
+        at = 0
+        for (name, _), (mine, _) in zip(blobs, texts, strict=True):
+            k, b, x, lost = (c[at : at + len(mine)] for c in sums)
+            at += len(mine)
+            yield _blob(0, 2, squeeze(np.zeros(0, np.int64), [mine, k.astype(np.int64), b, x.astype(np.float32), lost.astype(np.float32)], keys), name)
 
     def run(batches):
         for shard, rows in _groups(batches):
-            for b in rows:
-                for kind, x in zip(b.column("kind").to_pylist(), b.column("blob").to_pylist(), strict=True):
-                    if kind == 1:
-                        t = pa.ipc.open_stream(x).read_all().combine_chunks()
-                        zero = [np.zeros(t.num_rows, np.int64), *[np.zeros(t.num_rows)] * 3]
-                        yield pa.RecordBatch.from_arrays([*[t.column(c).combine_chunks() for c in t.column_names], *map(pa.array, zero)], names=_NAMES)
-            found = partial(shard, rows)
-            if found is not None:
-                yield found
-
-    packed = docs.mapInArrow(split, _PACKED)
-    needed = rare.select("shard", F.lit(0).alias("kind"), F.lit(None).cast("binary").alias("blob"), "w", "p", "n")
-    both = packed.unionByName(needed).repartitionById(router.shards, F.col("shard")).sortWithinPartitions("shard")
-    return both.mapInArrow(run, _SCORES)
-
-
-_NAMES = [x.split()[0] for x in _SCORES.split(", ")]
+            for name, x in _of_kind(rows, 1):
+                yield _blob(0, 1, x, name)
+            yield from partial(shard, rows)
+
+    def together(batches):
+        for _, rows in _groups(batches, "pack"):
+            (_, texts), parts = _of_kind(rows, 1)[0], _of_kind(rows, 2)
+            texts = pa.ipc.open_stream(texts).read_all().combine_chunks()
+            sums = np.zeros((4, texts.num_rows))
+            for _, x in parts:
+                mine, *columns = expand(x, keys)[1]
+                for total, c in zip(sums, columns, strict=True):
+                    total[mine] += c
+            columns = [*[texts.column(c).combine_chunks() for c in texts.column_names], sums[0].astype(np.int64), sums[1], sums[2], sums[2] - sums[3]]
+            yield pa.RecordBatch.from_arrays([pa.array(c) if isinstance(c, np.ndarray) else c for c in columns], names=[x.split()[0] for x in _SCORES.split(", ")])
+
+    needed = rare.select("shard", F.lit(0).alias("kind"), F.lit(None).cast("binary").alias("blob"), F.lit(0).cast("long").alias("pack"), "w", "p", "n")
+    both = docs.mapInArrow(split, _SHARDED).unionByName(needed).repartitionById(router.shards, F.col("shard")).sortWithinPartitions("shard")
+    found = both.mapInArrow(run, _SHARDED).select("kind", "blob", "pack")
+    return found.repartition("pack").sortWithinPartitions("pack").mapInArrow(together, _SCORES)
 
 
 def score_documents(docs: DataFrame, local: int = LOCAL_WORDS, seed: int = 5, shards: int | None = None) -> DataFrame:
@@ -559,11 +602,9 @@ def score_documents(docs: DataFrame, local: int = LOCAL_WORDS, seed: int = 5, sh
     split = words.filter(F.col("n") > TREE_TOKENS).orderBy(F.desc("n"), "w").limit(SPLIT_WORDS).select("w", F.ceil(F.col("n") / TREE_TOKENS).alias("k")).toArrow()
     router = Router(shards, split.column("w").to_numpy(), split.column("k").to_numpy())
     known, unknown = root_probabilities(words, types, seed)
-    frequent = known.orderBy(F.desc("n"), "w").limit(local).toArrow()
-    rare = _rare_words(docs, router, np.sort(frequent.column("w").to_numpy())).join(known, "w")
-    parts = _scores(docs, rare, router, frequent, unknown, seed)
-    sums = [F.sum(c).alias(c) for c in ("n_tokens", "n_known", "base", "score", "known_score")]
-    done = cut(parts.groupBy("rid").agg(F.max("doc_id").alias("doc_id"), F.max("held_out").alias("held_out"), *sums))
+    frequent = known.orderBy(F.desc("n"), "w").limit(local).toArrow().sort_by("w")
+    rare = _rare_words(docs, router, frequent.column("w").to_numpy()).join(known, "w")
+    done = cut(_scores(docs, rare, router, frequent, unknown, seed))
     drop(docs.sparkSession, words, known)
     release(docs.sparkSession)
     floor = F.lit(float(np.log10(tokens + types + 1)))
