@@ -5,6 +5,7 @@ from __future__ import annotations
 import gc
 import tempfile
 import uuid
+from contextlib import contextmanager
 
 from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
@@ -27,15 +28,31 @@ def shared_dir(spark: SparkSession) -> str:
     return found
 
 
+@contextmanager
+def _shuffles_freed(spark: SparkSession):
+    """Shuffle files of the executions inside are deleted as each ends (a run-time setting, put back after)."""
+    name = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(name, "false") if spark.conf.isModifiable(name) else "true"
+    if before != "true":
+        spark.conf.set(name, "true")
+    try:
+        yield
+    finally:
+        if before != "true":
+            spark.conf.set(name, before)
+
+
 def cut(df: DataFrame, partitions: int | None = None) -> DataFrame:
     """``df`` written as Parquet to the shared folder and read again: lineage ends here.
 
-    A lost executor costs only a re-read.  The files go when the session's JVM ends.
+    A lost executor costs only a re-read.  The shuffle files of the write go when
+    it is done, the table's when it is dropped or the session's JVM ends.
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/cut-{uuid.uuid4().hex}"
     schema = df.schema
-    (df.coalesce(partitions) if partitions else df).write.parquet(path)
+    with _shuffles_freed(spark):
+        (df.coalesce(partitions) if partitions else df).write.parquet(path)
     _written.append(path)
     jvm = spark.sparkContext._jvm
     place = jvm.org.apache.hadoop.fs.Path(path)
