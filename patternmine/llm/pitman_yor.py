@@ -44,7 +44,7 @@ LOCAL_WORDS = 262_144
 SPLIT_WORDS = 262_144
 TREE_TOKENS = 500_000
 SHARD_TOKENS = 1_500_000
-PACK_TOKENS = 3_000_000
+PACK_TOKENS = 2_200_000
 #: the end token's key; the words' keys are scrambled 64-bit hashes
 END_KEY = -7_234_567_890_123_456_789
 PARTS, HELD = 7, 2

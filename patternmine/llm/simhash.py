@@ -1,29 +1,39 @@
 """Document fingerprints: 128-bit SimHash, with DataFrame functions only.
 
-Terms are runs of three words (lower case; a shorter text is one term).  Each
+Terms are runs of two words (lower case; a shorter text is one term).  Each
 occurrence votes with its hash on the sign of every bit, so a term weighs as
 often as it occurs.  Votes are counted in two 32-bit lanes of each sum.
-Similar fingerprints are found with block tables: a fingerprint within radius r
-of another agrees with it on one of r + 1 blocks at least, so each table has
-one block in front and only equal fronts are compared.
+
+Similar fingerprints are found with permuted block tables: cut into radius + k
+blocks, a fingerprint within the radius of another agrees with it on k blocks at
+least, so there is a table for each choice of k blocks, with those in front, and
+only equal fronts are compared.  More blocks in front mean more tables and fewer
+comparisons; ``k`` is the one of least cost for the numbers at hand, and the
+result is exact for each.
 """
 
 from __future__ import annotations
 
 from functools import reduce
+from itertools import combinations
+from math import comb
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from patternmine.llm.util import cut, join_hot, words_of
 
-TERM_WORDS = 3
+TERM_WORDS = 2
 BITS = 128
+#: of texts whose five-word shingles have a Jaccard of 0.8 or more, 0.87 are within this (README)
+RADIUS = 12
+#: cost of a row of a block table, in comparisons
+ROW_COST = 5
 _LANES = 0x0000000100000001
 #: rows that one ordered bucket has on average, and most buckets (their heads are broadcast)
 BUCKET_ROWS = 512
-MOST_BUCKETS = 65_536
-MOST_KNOTS = 256
+MOST_BUCKETS = 1 << 20
+MOST_KNOTS = 4_096
 
 
 def word_hashes(text: Column) -> Column:
@@ -75,36 +85,64 @@ def as_hex(words: list[Column]) -> Column:
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
-    """(doc_id, p0..p3) for each row; null text counts as empty, whose fingerprint is zero.
+    """(doc_id, p0..p3) per document; null text counts as empty, whose fingerprint is zero.
 
-    Rows of one doc_id must have one text.
+    A document is a pair of doc_id and text: rows that repeat both give one row,
+    rows of one doc_id with different texts one each.
     """
-    rows = docs.select("doc_id", word_hashes(F.col("text")).alias("__w")).select("doc_id", F.explode_outer(term_hashes("__w", 0)).alias("t"))
-    counted = rows.select("doc_id", "t.h1", "t.h2").groupBy("doc_id").agg(*votes())
+    rows = docs.select("doc_id", F.xxhash64("text").alias("__rk"), word_hashes(F.col("text")).alias("__w")).select("doc_id", "__rk", F.explode_outer(term_hashes("__w", 0)).alias("t"))
+    counted = rows.select("doc_id", "__rk", "t.h1", "t.h2").groupBy("doc_id", "__rk").agg(*votes())
     return counted.select("doc_id", *[F.coalesce(p, F.lit(0)).alias(f"p{i}") for i, p in enumerate(parts())])
 
 
-def _blocks(radius: int) -> list[Column]:
-    n = next((n for n in (4, 8, 16) if n > radius), None)
-    if n is None:
-        raise ValueError("a radius of 15 at most")
-    width = BITS // n
-    per = 32 // width
-    return [F.shiftrightunsigned(f"p{i // per}", width * (i % per)).bitwiseAND(F.lit((1 << width) - 1)) for i in range(n)]
+def _edges(blocks: int) -> list[int]:
+    return [i * BITS // blocks for i in range(blocks + 1)]
+
+
+def _block(low: int, high: int) -> Column:
+    """Bits ``low`` to ``high`` (less than 32 + 1) of the fingerprint as a number."""
+    first, last = low // 32, (high - 1) // 32
+    whole = F.col(f"p{first}") if first == last else F.col(f"p{first}") + F.call_function("shiftleft", F.col(f"p{last}"), F.lit(32))
+    return F.shiftrightunsigned(whole, low - 32 * first).bitwiseAND(F.lit((1 << (high - low)) - 1))
+
+
+def blocks_in_front(radius: int, asked: int, stored: int) -> int:
+    """The number of blocks of least cost: rows of all tables against pairs that share a front by chance."""
+    def cost(k: int) -> float:
+        tables, width = comb(radius + k, k), _edges(radius + k)[1] * k
+        return tables * (ROW_COST * stored + asked * stored / 2.0**width)
+
+    fit = [k for k in range(1, 5) if radius + k >= 4 and k * (BITS // (radius + k) + 1) <= 62]
+    if not fit or radius >= BITS // 2:
+        raise ValueError("no block tables for this radius")
+    return min(fit, key=cost)
 
 
-def near_fingerprints(queries: DataFrame, every: DataFrame, radius: int = 3) -> DataFrame:
-    """All pairs of distinct fingerprints (q0..q3, p0..p3, distance) with distance <= radius."""
+def near_fingerprints(queries: DataFrame, every: DataFrame, radius: int = RADIUS, front: int | None = None) -> DataFrame:
+    """All pairs of distinct fingerprints (q0..q3, p0..p3, distance) with distance <= radius.
+
+    ``front`` fixes the number of blocks in front; without it the cheapest is taken.
+    """
     names = [f"p{i}" for i in range(4)]
-    front = F.posexplode(F.array(*_blocks(radius))).alias("table", "front")
-    mine = queries.select(*names).distinct().select(front, *[F.col(n).alias("q" + n[1]) for n in names])
-    theirs = every.select(*names).distinct().select(front, *names)
-    met = mine.join(theirs, ["table", "front"])
+    asked, stored = cut(queries.select(*names).distinct()), cut(every.select(*names).distinct())
+    k = front or blocks_in_front(radius, asked.count(), stored.count())
+    edges = _edges(radius + k)
+    blocks = F.array(*[_block(a, b) for a, b in zip(edges, edges[1:], strict=False)])
+    chosen = ";".join(",".join(map(str, c)) for c in combinations(range(radius + k), k))
+    tables = F.transform(F.split(F.lit(chosen), ";"), lambda x: F.split(x, ",").cast("array<int>"))
+    width = BITS // (radius + k) + 1
+    together = lambda c: F.aggregate(c, F.lit(0).cast("long"), lambda acc, i: acc * F.lit(1 << width) + F.get("__blocks", i))
+
+    def rows(df, to):
+        fronts = F.posexplode(F.transform(tables, together)).alias("table", "front")
+        return df.select(*names, blocks.alias("__blocks")).select(fronts, *[F.col(n).alias(to + n[1]) for n in names])
+
+    met = rows(asked, "q").join(rows(stored, "p"), ["table", "front"])
     differ = reduce(lambda x, y: x + y, [F.bit_count(F.col(f"q{i}").bitwiseXOR(F.col(f"p{i}"))) for i in range(4)])
     return met.withColumn("distance", differ).filter(F.col("distance") <= radius).select(*[f"q{i}" for i in range(4)], *names, "distance").distinct()
 
 
-def near_counts(prints: DataFrame, radius: int = 3, every: int = 20) -> DataFrame:
+def near_counts(prints: DataFrame, radius: int = RADIUS, every: int = 20) -> DataFrame:
     """(doc_id, near_docs) for ids divisible by ``every``: other documents within ``radius``."""
     names = [f"p{i}" for i in range(4)]
     asked = prints.filter(F.pmod(F.col("doc_id"), F.lit(every)) == 0)
@@ -115,32 +153,30 @@ def near_counts(prints: DataFrame, radius: int = 3, every: int = 20) -> DataFram
     return join_hot(asked.select("doc_id", *names), sums, names, "__w").select("doc_id", (F.col("n") - 1).alias("near_docs"))
 
 
-def _order(ids: DataFrame):
-    """A monotone map of doc_id to about equal buckets, as an expression, and the number of rows.
+def _order(ids: DataFrame) -> Column:
+    """A monotone map of doc_id to about equal buckets, as an expression.
 
-    Between quantiles (at most 256, found by one aggregate) the map is linear.
+    Quantiles (at most 4,096, found by one aggregate) cut the ids into segments;
+    between two of them the map is linear.
     """
     n = ids.count()
     buckets = max(1, min(MOST_BUCKETS, n // BUCKET_ROWS))
     segments = min(buckets, MOST_KNOTS)
-    got = ids.agg(F.min("doc_id"), F.max("doc_id"), F.percentile_approx("doc_id", [i / segments for i in range(1, segments)] or [0.5], 20_000)).first()
+    got = ids.agg(F.min("doc_id"), F.max("doc_id"), F.percentile_approx("doc_id", [i / segments for i in range(1, segments)] or [0.5], 100_000)).first()
     if got[0] is None:
         return F.lit(-1).cast("long")
     low, high = got[0], got[1] + 1
     knots = [low, *sorted({k for k in got[2] if low < k < high}), high]
-    sub = -(-buckets // (len(knots) - 1))
-
-    def segment(i):
-        share = (F.col("doc_id") - F.lit(knots[i])) / F.lit(float(knots[i + 1] - knots[i]))
-        return F.lit(i * sub).cast("long") + F.least(F.floor(share * sub).cast("long"), F.lit(sub - 1).cast("long"))
-
-    def tree(a, b):
-        if b - a == 1:
-            return segment(a)
-        mid = (a + b) // 2
-        return F.when(F.col("doc_id") < F.lit(knots[mid]), tree(a, mid)).otherwise(tree(mid, b))
-
-    return F.when(F.col("doc_id").isNull(), F.lit(-1).cast("long")).otherwise(tree(0, len(knots) - 1))
+    last = len(knots) - 2
+    sub = -(-buckets // (last + 1))
+    table = F.split(F.lit(",".join(map(str, knots))), ",").cast("array<bigint>")
+    steps = F.split(F.lit(",".join(str(1 << b) for b in range(max(1, last.bit_length()) - 1, -1, -1))), ",").cast("array<int>")
+    # binary search: a step is taken where it does not pass the id
+    ahead = lambda at, step: (at + step <= F.lit(last)) & (F.get(table, F.least(at + step, F.lit(last))) <= F.col("doc_id"))
+    search = F.aggregate(steps, F.lit(0), lambda at, step: F.when(ahead(at, step), at + step).otherwise(at))
+    between = lambda i: (F.col("doc_id") - F.get(table, i)) / (F.get(table, i + 1) - F.get(table, i)).cast("double")
+    bucket = F.aggregate(F.array(search), F.lit(0).cast("long"), lambda _, i: i.cast("long") * F.lit(sub) + F.least(F.floor(between(i) * sub).cast("long"), F.lit(sub - 1).cast("long")))
+    return F.when(F.col("doc_id").isNull(), F.lit(-1).cast("long")).otherwise(bucket)
 
 
 def with_next(docs: DataFrame) -> DataFrame:
@@ -197,7 +233,7 @@ def compare_with_edits(docs: DataFrame) -> DataFrame:
     )
 
 
-def fingerprint_report(docs: DataFrame, radius: int = 3, every: int = 20) -> DataFrame:
+def fingerprint_report(docs: DataFrame, radius: int = RADIUS, every: int = 20) -> DataFrame:
     """``compare_with_edits`` and, for ids divisible by ``every``, how many documents are near.
 
     Null text is empty; an empty table gives no rows; extra columns are ignored.
