@@ -62,9 +62,11 @@ def test_simhash(spark, docs):
     assert same[1] == same[31] != same[2]
     prints = simhash.fingerprints(few)
     all_ = {r["doc_id"]: tuple(r[1:]) for r in prints.collect()}
-    pairs = {(tuple(r[:4]), tuple(r[4:8])) for r in simhash.near_fingerprints(prints, prints, 15).collect()}
-    brute = {(a, b) for a, b in itertools.product(set(all_.values()), repeat=2) if sum((x ^ y).bit_count() for x, y in zip(a, b, strict=True)) <= 15}
-    assert pairs == brute
+    for radius, front in ((12, None), (12, 2), (3, 1), (15, 1), (30, 1)):
+        pairs = {(tuple(r[:4]), tuple(r[4:8])) for r in simhash.near_fingerprints(prints, prints, radius, front).collect()}
+        brute = {(a, b) for a, b in itertools.product(set(all_.values()), repeat=2) if sum((x ^ y).bit_count() for x, y in zip(a, b, strict=True)) <= radius}
+        assert pairs == brute
+    assert simhash.blocks_in_front(12, 10, 100) == 1 < simhash.blocks_in_front(12, 10**7, 10**9)
     assert simhash.fingerprint_report(docs).count() == docs.count()
     assert simhash.fingerprint_report(docs.limit(0)).count() == 0
     assert prints.select(F.col("p0")).first() is not None

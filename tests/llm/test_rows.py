@@ -151,3 +151,41 @@ def test_decode_documents(spark):
     back = viterbi.decode_documents(viterbi.encode_documents(df)).collect()
     assert sorted((r["doc_id"], r["text"]) for r in back) == sorted((i, t or "") for i, t in rows)
     assert re.match("no tokenizer", str(pytest.raises(FileNotFoundError, viterbi.PieceModel.load, "/nowhere").value))
+
+
+def test_fingerprint_bits_are_the_votes(spark):
+    from patternmine.llm import simhash
+
+    rnd = random.Random(4)
+    rows = [(i, " ".join(rnd.choice(["Aa", "b", "cc", "d", "e"]) for _ in range(n))) for i, n in enumerate([0, 1, 2, 3, 9, 40, 200])] + [(3, "other text"), (3, "other text"), (9, None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sorted((r["doc_id"], tuple(r[1:])) for r in simhash.fingerprints(df).collect())
+    hashed = {}
+    words = spark.createDataFrame([(w,) for w in ["aa", "b", "cc", "d", "e", "other", "text"]], "w string")
+    for r in words.select("w", F.xxhash64("w").alias("h")).collect():
+        hashed[r["w"]] = r["h"]
+    pairs = [(a, b) for a in hashed for b in [*hashed, None]]
+    frame = spark.createDataFrame([(a, b, hashed[a], hashed.get(b)) for a, b in pairs], "a string, b string, x long, y long")
+    terms = {(r["a"], r["b"]): (r["h1"], r["h2"]) for r in frame.select("a", "b", F.xxhash64("x", "y").alias("h1"), F.xxhash64(F.lit(9), "x", "y").alias("h2")).collect()}
+    want = set()
+    for i, t in rows:
+        w = (t or "").lower().split()
+        runs = list(zip(w, w[1:], strict=False)) or [(w[0], None)] if w else []
+        words_ = []
+        for part in range(2):
+            for half in (0, 32):
+                words_.append(sum(1 << k for k in range(32) if 2 * sum((terms[x][part] >> (half + k)) & 1 for x in runs) > len(runs)))
+        want.add((i, tuple(words_)))
+    assert got == sorted(want)
+
+
+def test_next_texts_over_many_buckets(spark, monkeypatch):
+    from patternmine.llm import simhash
+
+    monkeypatch.setattr(simhash, "BUCKET_ROWS", 3)
+    ids = [1, 2, 3, 5, 8, 1000, 1001, 1002, 1003, 1004, 10**9, 10**9 + 1, 10**12, 10**12 + 7, 10**12 + 8]
+    for knots in (1, 4, 4096):
+        monkeypatch.setattr(simhash, "MOST_KNOTS", knots)
+        rows = [(i, f"t{i}") for i in ids] + [(None, "none")]
+        got = {r["doc_id"]: r["next_text"] for r in simhash.with_next(spark.createDataFrame(rows, "doc_id long, text string")).filter("ghost = 0").collect()}
+        assert got == {None: None, **{a: f"t{b}" for a, b in zip(ids, ids[1:] + ids[:1], strict=True)}}
