@@ -7,7 +7,8 @@ often as it occurs.  Votes are counted in two 32-bit lanes of each sum.
 Similar fingerprints are found with permuted block tables: cut into radius + k
 blocks, a fingerprint within the radius of another agrees with it on k blocks at
 least, so there is a table for each choice of k blocks, with those in front, and
-only equal fronts are compared.  More blocks in front mean more tables and fewer
+only equal fronts are compared; a pair is made once, in the table of the first k
+blocks in which it agrees.  More blocks in front mean more tables and fewer
 comparisons; ``k`` is the one of least cost for the numbers at hand, and the
 result is exact for each.
 """
@@ -99,10 +100,10 @@ def _edges(blocks: int) -> list[int]:
     return [i * BITS // blocks for i in range(blocks + 1)]
 
 
-def _block(low: int, high: int) -> Column:
-    """Bits ``low`` to ``high`` (less than 32 + 1) of the fingerprint as a number."""
+def _block(low: int, high: int, words: list[Column]) -> Column:
+    """Bits ``low`` to ``high`` (32 at most) of four 32-bit words as a number."""
     first, last = low // 32, (high - 1) // 32
-    whole = F.col(f"p{first}") if first == last else F.col(f"p{first}") + F.call_function("shiftleft", F.col(f"p{last}"), F.lit(32))
+    whole = words[first] if first == last else words[first] + F.call_function("shiftleft", words[last], F.lit(32))
     return F.shiftrightunsigned(whole, low - 32 * first).bitwiseAND(F.lit((1 << (high - low)) - 1))
 
 
@@ -127,19 +128,25 @@ def near_fingerprints(queries: DataFrame, every: DataFrame, radius: int = RADIUS
     asked, stored = cut(queries.select(*names).distinct()), cut(every.select(*names).distinct())
     k = front or blocks_in_front(radius, asked.count(), stored.count())
     edges = _edges(radius + k)
-    blocks = F.array(*[_block(a, b) for a, b in zip(edges, edges[1:], strict=False)])
+    blocks = F.array(*[_block(a, b, [F.col(n) for n in names]) for a, b in zip(edges, edges[1:], strict=False)])
     chosen = ";".join(",".join(map(str, c)) for c in combinations(range(radius + k), k))
     tables = F.transform(F.split(F.lit(chosen), ";"), lambda x: F.split(x, ",").cast("array<int>"))
     width = BITS // (radius + k) + 1
     together = lambda c: F.aggregate(c, F.lit(0).cast("long"), lambda acc, i: acc * F.lit(1 << width) + F.get("__blocks", i))
 
     def rows(df, to):
-        fronts = F.posexplode(F.transform(tables, together)).alias("table", "front")
-        return df.select(*names, blocks.alias("__blocks")).select(fronts, *[F.col(n).alias(to + n[1]) for n in names])
-
-    met = rows(asked, "q").join(rows(stored, "p"), ["table", "front"])
-    differ = reduce(lambda x, y: x + y, [F.bit_count(F.col(f"q{i}").bitwiseXOR(F.col(f"p{i}"))) for i in range(4)])
-    return met.withColumn("distance", differ).filter(F.col("distance") <= radius).select(*[f"q{i}" for i in range(4)], *names, "distance").distinct()
+        fronts = F.posexplode(F.transform(tables, lambda c: F.struct(together(c).alias("front"), F.array_max(c).alias("last")))).alias("table", "at")
+        rows = df.select(*names, blocks.alias("__blocks")).select(fronts, *[F.col(n).alias(to + n[1]) for n in names])
+        return rows.select(F.col("table").alias(f"{to}_table"), F.col("at.front").alias(f"{to}_front"), F.col("at.last").alias(f"{to}_last"), *[f"{to}{i}" for i in range(4)])
+
+    other = [F.col(f"q{i}").bitwiseXOR(F.col(f"p{i}")) for i in range(4)]
+    differ = reduce(lambda x, y: x + y, [F.bit_count(x) for x in other])
+    # a pair is made in one table only: that of the first k blocks in which both agree
+    equal = [F.when(_block(a, b, other) == 0, F.lit(1 << i)).otherwise(F.lit(0)) for i, (a, b) in enumerate(zip(edges, edges[1:], strict=False))]
+    up_to = F.call_function("shiftleft", F.lit(2).cast("long"), F.col("q_last")) - F.lit(1)
+    here = F.bit_count(reduce(lambda x, y: x + y, equal).cast("long").bitwiseAND(up_to)) == k
+    met = rows(asked, "q").join(rows(stored, "p"), (F.col("q_table") == F.col("p_table")) & (F.col("q_front") == F.col("p_front")) & (differ <= radius) & here)
+    return met.select(*[f"q{i}" for i in range(4)], *names, differ.alias("distance"))
 
 
 def near_counts(prints: DataFrame, radius: int = RADIUS, every: int = 20) -> DataFrame:
