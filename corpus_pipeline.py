@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from patternmine.llm import jaccard, language, line_dedup, mixing, viterbi
-from patternmine.llm.util import cut
+from patternmine.llm.util import cut, drop_all_but_last, tables_so_far
 from patternmine.sources.readers import load
 
 
@@ -25,12 +25,12 @@ def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def join_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group linked by five-word shingles at 0.8, the document of least id stays."""
+    """Of each group linked by five-word shingles at 0.8, the row of least id stays."""
     return jaccard.first_of_each(docs)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Sources brought to their target weights; a document may come twice or in part."""
+    """Sources brought to their target weights, in the order of the schedule; a document may come twice or in part."""
     return mixing.mix_documents(docs)
 
 
@@ -54,7 +54,10 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = load(spark, sf_dir, "documents")
     for k, (_, stage) in enumerate(STAGES):
+        mark = tables_so_far()
         docs = stage(spark, docs, sf_dir)
         if k < len(STAGES) - 1:
             docs = cut(docs)
+            # what the stage stored on its way, and the stage before, are not read again
+            drop_all_but_last(spark, max(0, mark - 1) if k else mark)
     return docs
