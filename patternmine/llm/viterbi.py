@@ -29,7 +29,8 @@ MODEL_PATH = "/opt/tokenizers/piece_bpe_32k.model"
 MARK = "▁"
 #: words longer than this are cut where no piece reaches across before the search
 LONG = 96
-#: characters of the words that advance together (a longer word is alone)
+#: words that advance together, and their characters (a longer word is alone): their arrays stay in the cache
+GROUP_WORDS = 8_192
 GROUP_CHARACTERS = 800_000
 #: distinct words remembered by a worker
 CACHE_WORDS = 200_000
@@ -178,7 +179,7 @@ class PieceModel:
         for i, w in enumerate(words):
             by_length.setdefault(len(w), []).append(i)
         for size, members in by_length.items():
-            step = max(1, GROUP_CHARACTERS // max(1, size))
+            step = max(1, min(GROUP_WORDS, GROUP_CHARACTERS // max(1, size)))
             for a in range(0, len(members) if size else 0, step):
                 part = np.array(members[a : a + step])
                 grid = self._group([words[i] for i in part])

@@ -233,14 +233,36 @@ def test_chat(spark):
 
 
 def test_pitman_yor(spark, docs):
-    p = pitman_yor.class_model(np.random.RandomState(2).poisson(30, (12, 12)))
-    assert np.allclose(p.sum(axis=1), 1)
-    got = pitman_yor.score_documents(docs).collect()
-    assert len(got) == docs.count() and all(r["score"] < 0 and r["base_score"] <= 0 for r in got)
-    assert {r["n_tokens"] for r in got if r["doc_id"] in (90, 91, 92)} == {1}
+    # every context, met or not, shares all of its probability among the words
+    rnd = np.random.default_rng(2)
+    words = 12
+    u, v, w = np.indices((words, words, words)).reshape(3, -1)
+    count = rnd.poisson(0.4, len(u)) * (u < 10)
+    shard = pitman_yor.Shard(u, v, w, count, np.full(words, 1 / words), 7)
+    p = shard.probabilities().reshape(words, words, words)
+    assert np.allclose(p.sum(axis=2), 1) and (p > 0).all()
+    again = pitman_yor.Shard(u, v, w, count, np.full(words, 1 / words), 7).probabilities()
+    assert (again.reshape(p.shape) == p).all()
+    # the tables of a pair's restaurant are the customers of the word's
+    assert shard.long.t.sum() == shard.short.c.sum() and (shard.long.t <= shard.long.c).all() and ((shard.long.t > 0) == (shard.long.c > 0)).all()
     assert pitman_yor.score_documents(docs.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("shards", [1, 3])
+def test_pitman_yor_counts_against_brute_force(spark, docs, shards):
+    got = pitman_yor.score_documents(docs, shards=shards).collect()
+    rows = [(r["doc_id"], re.findall(r"[^\x20\x09-\x0D]+", re.sub("[A-Z]", lambda m: m[0].lower(), r["text"] or "")) + [None]) for r in docs.collect()]
+    train = {}
+    for i, tokens in rows:
+        if not pitman_yor.is_held_out(i):
+            for t in tokens:
+                train[t] = train.get(t, 0) + 1
+    total = sum(train.values())
+    want = sorted((str(i), pitman_yor.is_held_out(i), len(ts), sum(t in train for t in ts), total, round(sum(np.log10((train.get(t, 0) + 1) / (total + len(train) + 1)) for t in ts), 6)) for i, ts in rows)
+    assert sorted((str(r["doc_id"]), r["held_out"], r["n_tokens"], r["n_known"], r["train_tokens"], round(r["base_score"], 6)) for r in got) == want
+    assert all(r["score"] < 0 and r["known_score"] >= r["score"] - 1e-4 for r in got)
+
+
 def test_quality(spark, docs):
     labels = spark.createDataFrame([(i, i % 2, 0) for i in range(20)], "doc_id long, quality int, toxic int")
     got = quality.quality_scores(docs, labels).collect()
