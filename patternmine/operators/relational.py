@@ -19,6 +19,18 @@ def top_per(df: DataFrame, group: list[str], k: int, by: str = "support") -> Dat
     return df.withColumn("rank", F.row_number().over(w)).filter(F.col("rank") <= k)
 
 
+def ranked(df: DataFrame, group: list[str], by: str = "support", tiles: int = 4) -> DataFrame:
+    """Rank with gaps, rank without, and the tile of each pattern in its group, strongest first."""
+    ties = [c for c in df.columns if c != by and c not in group]
+    strongest = Window.partitionBy(*group).orderBy(F.desc(by))
+    return df.withColumns({"rank": F.rank().over(strongest), "dense_rank": F.dense_rank().over(strongest), "tile": F.ntile(tiles).over(Window.partitionBy(*group).orderBy(F.desc(by), *ties))})
+
+
+def compare_supports(a: DataFrame, b: DataFrame, keys: list[str], by: str = "support") -> DataFrame:
+    """Patterns of either result with the measures of both (full outer join; null where one has none)."""
+    return a.select(*keys, F.col(by).alias("first")).join(b.select(*keys, F.col(by).alias("second")), keys, "full_outer")
+
+
 def running_share(df: DataFrame, group: list[str], by: str = "support") -> DataFrame:
     """Running total of support inside each group, strongest first."""
     ties = [c for c in df.columns if c != by and c not in group]

@@ -1,4 +1,4 @@
-"""Association rules between single items: support, confidence, interest.
+"""Association rules between items, and from sets to one item: support, confidence, interest.
 
 Ratios are compared as products of integers, so no float decides a result.
 """
@@ -55,3 +55,26 @@ def with_ratios(counts: DataFrame) -> DataFrame:
     rate = F.col("support_second") / F.col("n_baskets")
     conf = F.col("support_both") / F.col("support_first")
     return counts.withColumn("confidence", conf).withColumn("lift", conf / rate).withColumn("leverage", conf - rate)
+
+
+def set_rules(levels: dict[int, DataFrame], theta) -> DataFrame:
+    """Rules with one item on the right and all others of a frequent set on the left.
+
+    ``levels`` are those of ``frequent_itemsets``: every set one item smaller is
+    frequent too, so its support is found by a join.  Result: size, antecedent
+    (items in order, joined by commas), consequent, support_both, support_first,
+    support_second; confidence support_both / support_first is at least ``theta``.
+    """
+    single = levels[1].select(F.col("item_1").cast("string").alias("consequent"), F.col("support").alias("support_second"))
+    out = None
+    for k in sorted(levels)[1:]:
+        names = [f"item_{i}" for i in range(1, k + 1)]
+        for right in names:
+            left = [c for c in names if c != right]
+            below = levels[k - 1].select(*[F.col(f"item_{i}").alias(c) for i, c in enumerate(left, 1)], F.col("support").alias("support_first"))
+            met = levels[k].withColumnRenamed("support", "support_both").join(below, left)
+            part = met.select(F.lit(k).alias("size"), F.concat_ws(",", *[F.col(c).cast("string") for c in left]).alias("antecedent"), F.col(right).cast("string").alias("consequent"), "support_both", "support_first")
+            out = part if out is None else out.unionByName(part)
+    if out is None:
+        out = single.select(F.lit(0).alias("size"), F.lit("").alias("antecedent"), "consequent", F.lit(0).cast("long").alias("support_both"), F.lit(0).cast("long").alias("support_first")).limit(0)
+    return confident(out.join(single, "consequent"), theta).select("size", "antecedent", "consequent", "support_both", "support_first", "support_second")

@@ -9,18 +9,20 @@ step on the atoms joined so far, so the answer is the same under every policy.
 from __future__ import annotations
 
 import time
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
+from itertools import combinations
 
-from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from patternmine.catalog import Catalog
-from patternmine.compile import atom_node, comparison, finish, pick_order
+from patternmine.compile import _determines, answers_to_df, atom_node, comparison, evaluate_body, finish, pick_order
 from patternmine.model import Absent, Branch, Compare, Match, Param, PatternError, PatternQuery
-from patternmine.plans.cost import _threshold
-from patternmine.plans.safety import require_safe, safety
-from patternmine.plans.steps import can_screen
+from patternmine.plans.cost import CostModel
+from patternmine.plans.safety import require_safe, safe_union_choices, safety
+from patternmine.plans.stats import Profile
+from patternmine.plans.steps import Screen, can_screen, make_union_screen, run_screen
+from patternmine.sources.scratch import store
 
 
 @dataclass(frozen=True)
@@ -120,31 +122,30 @@ def simulate(order, b: Branch, sizes: dict, c: int, policy: Policy = Policy()) -
 class AdaptiveRun:
     """State of one adaptive evaluation; ``result`` and ``trace`` are its outcome."""
 
-    def __init__(self, q: PatternQuery, catalog: Catalog, order: list[Match] | None, policy: Policy, storage: StorageLevel):
-        self.q, self.catalog, self.policy, self.storage = q, catalog, policy, storage
+    def __init__(self, q: PatternQuery, catalog: Catalog, order: list[Match] | None, policy: Policy):
+        self.q, self.catalog, self.policy = q, catalog, policy
         self.branch = q.body
         require_safe(self.branch)
         self.condition = q.condition.monotone_part() if can_screen(q, catalog) else None
-        self.c = _threshold(self.condition) if self.condition is not None else None
+        self.c = CostModel(catalog, Profile()).threshold(self.condition, self.branch) if self.condition is not None else None
         self.history: dict[tuple[str, ...], list[float]] = {}
         self.values: dict[str, int] = {}
         self.trace: list[NodeTrace] = []
-        self.kept: list[DataFrame] = []
+        self.shared: dict = {}
         self.order = order or self._order()
 
     def _order(self) -> list[Match]:
         atoms = list(self.branch.positive)
-        return [atoms[i] for i in pick_order([atom_node(a, self.catalog) for a in atoms])]
+        order = [atoms[i] for i in pick_order([atom_node(a, self.catalog) for a in atoms])]
+        weights = set(self.condition.columns) if self.condition is not None else set()
+        # a weight bound late would leave nothing to screen before the root
+        return sorted(order, key=lambda a: not weights & a.symbols)
 
-    def _keep(self, df: DataFrame) -> DataFrame:
-        df = df.persist(self.storage)
-        self.kept.append(df)
-        return df
-
-    def measure(self, df: DataFrame, params: list[str]) -> tuple[int, int, float | None, list[int]]:
+    def measure(self, df: DataFrame, params: list[str], unique: bool) -> tuple[int, int, float | None, list[int]]:
         """(rows, observed assignments, share of rows in failing groups, values per parameter), one job."""
         heads = [h.column for h in dict.fromkeys(self.branch.head)]
-        tuples = df.select(*params, *heads).distinct()
+        tuples = df.select(*params, *heads)
+        tuples = tuples if unique else tuples.distinct()
         groups = tuples.groupBy(*params).agg(F.count(F.lit(1)).alias("n_rows"), *self.condition.aggregates())
         passing = F.coalesce(self.condition.predicate(), F.lit(False))
         got = groups.agg(
@@ -153,7 +154,26 @@ class AdaptiveRun:
         values = [got[1]] if len(params) == 1 else list(got[3:])
         return got[0], got[1], (got[2] / got[0] if got[0] else None), values
 
-    def visit(self, df: DataFrame, atoms, name: str, leaf: bool) -> DataFrame:
+    def _shape(self, a: Match):
+        """Equal for atoms that differ only in the names of their parameters."""
+        return a.predicate, tuple("parameter" if isinstance(t, Param) else t for t in a.terms), len(a.symbols)
+
+    def leaf(self, a: Match):
+        """The visited leaf of an atom; of atoms equal up to parameter names one is measured and screened."""
+        node = atom_node(a, self.catalog)
+        twin = self.shared.get(self._shape(a))
+        if twin is None:
+            df = self.visit(node.df, [a], a.predicate, True, node.keys, node.columns)
+            self.shared[self._shape(a)] = (a, df, self.trace[-1])
+            return node, df
+        other, df, seen = twin
+        params = tuple(sorted(t.column for t in a.symbols if isinstance(t, Param)))
+        self.trace.append(replace(seen, params=params, reason=f"shared: {seen.reason}", seconds=0.0))
+        if len(params) == 1 and params[0] not in self.values and len(seen.params) == 1 and seen.params[0] in self.values:
+            self.values[params[0]] = self.values[seen.params[0]]
+        return node, df.select(*[F.col(t.column).alias(s.column) for t, s in dict(zip(other.terms, a.terms, strict=True)).items() if hasattr(t, "column")])
+
+    def visit(self, df: DataFrame, atoms, name: str, leaf: bool, keys, columns) -> DataFrame:
         began = time.time()
         ok, why = screenable(atoms, self.branch)
         params = sorted({s.column for a in atoms for s in a.symbols if isinstance(s, Param)})
@@ -164,7 +184,8 @@ class AdaptiveRun:
         if not ok:
             self.trace.append(NodeTrace(name, tuple(params), None, None, None, None, "skip", why))
             return df
-        rows, observed, dropped, values = self.measure(df, params)
+        unique = _determines(frozenset(params) | {h.column for h in self.branch.head}, keys, columns)
+        rows, observed, dropped, values = self.measure(df, params, unique)
         key = tuple(params)
         history = self.history.setdefault(key, [])
         seen = observed
@@ -179,9 +200,9 @@ class AdaptiveRun:
             heads = list(dict.fromkeys(self.branch.head))
             tuples = df.select(*params, *[h.column for h in heads])
             ps = tuple(Param(p[2:]) for p in params)
-            alive = finish(tuples, False, ps, self.condition).select(*params)
-            df = self._keep(df.join(alive, params, "left_semi"))
-            rows2, observed2, _, values = self.measure(df, params)
+            alive = finish(tuples, unique, ps, self.condition).select(*params)
+            df = store(df.join(alive, params, "left_semi"))
+            rows2, observed2, _, values = self.measure(df, params, unique)
             after = rows2 / max(observed2, 1)
         if len(params) == 1:
             self.values[params[0]] = values[0]
@@ -193,12 +214,15 @@ class AdaptiveRun:
         b = self.branch
         pending = [a for a in b.atoms if not isinstance(a, Match)]
         leaves = []
+        keys: list = []
         for a in self.order:
-            leaves.append((a, self.visit(atom_node(a, self.catalog).df, [a], a.predicate, True)))
+            node, df = self.leaf(a)
+            leaves.append((a, df, node))
         for a in pending:
             if isinstance(a, Absent):
                 self.trace.append(NodeTrace(f"not {a.predicate}", (), None, None, None, None, "skip", screenable([a], b)[1] or "unsafe"))
-        (first, df), rest = leaves[0], leaves[1:]
+        (first, df, node), rest = leaves[0], leaves[1:]
+        keys, bound = list(node.keys), node.columns
         joined: list = [first]
         name = first.predicate
         wanted = {p.column for p in b.params} | {h.column for h in b.head}
@@ -217,12 +241,13 @@ class AdaptiveRun:
         df = settle(df)
         while rest:
             # a comparison or negation bound by this join is applied at the same node
-            k = next((i for i, (_, leaf) in enumerate(rest) if set(leaf.columns) & set(df.columns)), None)
+            k = next((i for i, (_, leaf, _) in enumerate(rest) if set(leaf.columns) & set(df.columns)), None)
             if k is None:
                 raise PatternError("the body is not connected")
-            a, leaf = rest.pop(k)
+            a, leaf, node = rest.pop(k)
             on = sorted(set(leaf.columns) & set(df.columns))
             df = df.join(leaf, on)
+            keys, bound = keys + node.keys, bound | node.columns
             joined.append(a)
             name += "+" + a.predicate
             if rest or any(isinstance(p, Absent) for p in pending):
@@ -230,18 +255,61 @@ class AdaptiveRun:
                 pending[:] = [p for p in pending if not isinstance(p, Absent)]
                 df = settle(df)
                 pending += before
-                later = {s.column for p in pending for s in p.symbols}.union(*[leaf.columns for _, leaf in rest]) if pending or rest else set()
-                df = self._keep(df.select(*sorted(set(df.columns) & (wanted | later))).distinct())
-                df = self.visit(df, list(joined), name, False)
+                later = {s.column for p in pending for s in p.symbols}.union(*[leaf.columns for _, leaf, _ in rest]) if pending or rest else set()
+                kept = frozenset(set(df.columns) & (wanted | later))
+                df = df.select(*sorted(kept))
+                if not _determines(kept, keys, bound):
+                    df, keys, bound = df.distinct(), [(kept, kept)], kept
+                df = self.visit(store(df), list(joined), name, False, keys, bound)
         df = settle(df)
         self.trace.append(NodeTrace("root", tuple(sorted(p.column for p in b.params)), None, None, None, None, "screen", "root"))
         columns = [p.column for p in self.q.params] + [h.column for h in dict.fromkeys(b.head)]
-        self.result = finish(df.select(*columns), False, self.q.params, self.q.condition)
+        self.result = finish(df.select(*columns), _determines(frozenset(columns), keys, bound), self.q.params, self.q.condition)
         return self.result
 
-    def close(self):
-        for df in self.kept:
-            df.unpersist()
+
+class AdaptiveUnion:
+    """Adaptive evaluation of a union: a node is one safe sub-body for each branch over one set of parameters.
+
+    Nodes go from few parameters to many, each on the survivors so far; the same
+    policy decides, from head tuples per assignment over all branches, and the
+    root is the whole union.
+    """
+
+    def __init__(self, q: PatternQuery, catalog: Catalog, policy: Policy):
+        self.q, self.catalog, self.policy = q, catalog, policy
+        for b in q.branches:
+            require_safe(b)
+        self.trace: list[NodeTrace] = []
+
+    def run(self) -> DataFrame:
+        q, done, survivors = self.q, [], {}
+        condition = q.condition.monotone_part() if can_screen(q, self.catalog) else None
+        c = CostModel(self.catalog, Profile()).threshold(condition, q.branches[0]) if condition is not None else None
+        sets = [frozenset(x) for k in range(1, len(q.params) + 1) for x in combinations(q.params, k)]
+        history: dict = {}
+        for ps in sets:
+            choices = [x for x in safe_union_choices(q, ps) if x != tuple(q.branches)]
+            names = tuple(sorted(p.column for p in ps))
+            name = "+".join(sorted({a.predicate for b in (choices or [q.branches])[0] for a in b.positive}))
+            if condition is None or not choices:
+                self.trace.append(NodeTrace(name, names, None, None, None, None, "skip", "no monotone condition" if condition is None else "no safe choice in each branch"))
+                continue
+            began = time.time()
+            screen = make_union_screen(q, choices[0], f"ok_{'_'.join(names)}").using(done)
+            df, unique = answers_to_df(screen.params, screen.branches, self.catalog, survivors)
+            groups = (df if unique else df.distinct()).groupBy(*[p.column for p in screen.params]).agg(F.count(F.lit(1)).alias("n_rows"), *condition.aggregates())
+            failing = ~F.coalesce(condition.predicate(), F.lit(False))
+            got = groups.agg(F.coalesce(F.sum("n_rows"), F.lit(0)), F.count(F.lit(1)), F.coalesce(F.sum(F.when(failing, F.col("n_rows"))), F.lit(0))).first()
+            ratio, before = got[0] / max(got[1], 1), history.setdefault(len(ps), [])
+            yes, why = self.policy.decide(ratio, c, before, len(ps) == 1, got[2] / got[0] if got[0] else None)
+            if yes:
+                survivors[screen.name] = store(run_screen(screen, self.catalog, survivors))
+                done.append(screen)
+            self.trace.append(NodeTrace(name, names, got[0], got[1], ratio, min(before, default=None), "screen" if yes else "skip", why, time.time() - began))
+        self.trace.append(NodeTrace("root", tuple(sorted(p.column for p in q.params)), None, None, None, None, "screen", "root"))
+        final = Screen("result", q.params, q.branches, q.condition).using(done)
+        return evaluate_body(replace(q, branches=final.branches), self.catalog, survivors)
 
 
 def run_adaptive(
@@ -249,10 +317,10 @@ def run_adaptive(
     catalog: Catalog,
     order: list[Match] | None = None,
     policy: Policy | str = Policy(),
-    storage: StorageLevel = StorageLevel.MEMORY_AND_DISK,
-) -> tuple[DataFrame, AdaptiveRun]:
-    """Lazy result and the run with its trace; call ``run.close()`` once the result is used."""
-    run = AdaptiveRun(q, catalog, order, Policy(mode=policy) if isinstance(policy, str) else policy, storage)
+) -> tuple[DataFrame, AdaptiveRun | AdaptiveUnion]:
+    """Lazy result and the run with its trace.  Tables on the way are stored in the shared folder."""
+    policy = Policy(mode=policy) if isinstance(policy, str) else policy
+    run = AdaptiveRun(q, catalog, order, policy) if len(q.branches) == 1 else AdaptiveUnion(q, catalog, policy)
     return run.run(), run
 
 

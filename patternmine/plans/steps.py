@@ -20,6 +20,7 @@ from patternmine.compile import answers_to_df, evaluate_body, finish
 from patternmine.conditions import Condition, summed, weights_are_non_negative
 from patternmine.model import Branch, Match, Param, PatternError, PatternQuery
 from patternmine.plans.safety import require_safe, safety
+from patternmine.sources.scratch import store
 
 
 @dataclass(frozen=True)
@@ -108,15 +109,13 @@ def plan_from(q: PatternQuery, screens: list[Screen], chain: bool = False) -> Sc
 
 
 def materialize(df: DataFrame, mode: str | None, path: str | None = None) -> DataFrame:
-    """Keep a step's result: not at all, cached, checkpointed, or as Parquet in a shared folder."""
+    """Keep a step's result: not at all, cached, stored in the folder of spark.checkpoint.dir, or as Parquet at ``path``."""
     if mode in (None, "lazy"):
         return df
     if mode == "cache":
         return df.persist()
     if mode == "checkpoint":
-        if df.sparkSession.conf.get("spark.checkpoint.dir", None) is None and df.sparkSession.sparkContext.getCheckpointDir() is None:
-            raise PatternError("checkpointing needs spark.checkpoint.dir, a folder that all executors share")
-        return df.checkpoint()
+        return store(df)
     if mode == "parquet":
         df.write.mode("overwrite").parquet(path)
         return df.sparkSession.read.parquet(path)

@@ -27,6 +27,12 @@ def session_baskets(events: DataFrame, gap: str = "30 minutes", late: str | None
     return df.groupBy(F.session_window("ts", gap).alias("window"), "user_id").agg(F.collect_set("event_type").alias("items"))
 
 
+def without_repeats(events: DataFrame, keys: tuple[str, ...] = ("event_id",), late: str = "10 minutes") -> DataFrame:
+    """Events delivered again within the watermark go (state is kept that long only); all repeats in a batch."""
+    df = events.withColumn("ts", F.col("ts").cast("timestamp"))
+    return df.withWatermark("ts", late).dropDuplicatesWithinWatermark(list(keys)) if events.isStreaming else df.dropDuplicates(list(keys))
+
+
 def pair_rows(baskets: DataFrame) -> DataFrame:
     return baskets.select("window", "user_id", F.explode(pairs_of(F.col("items"))).alias("pair")).select("window", "user_id", "pair.*")
 

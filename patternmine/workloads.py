@@ -128,6 +128,15 @@ ORACLES["w2_supplier_pairs_unordered"] = f"""WITH {LINES} SELECT a.item AS item_
 FROM w a JOIN w b ON a.basket = b.basket GROUP BY 1, 2 HAVING count(*) >= 20"""
 
 
+@_add("w1_word_pairs_one_percent", f"""WITH {WORDS}, n AS (SELECT greatest(1, ceil(count(DISTINCT basket) / 100.0)) AS c FROM w)
+SELECT a.item AS item_1, b.item AS item_2, count(*) AS support FROM w a JOIN w b ON a.basket = b.basket AND a.item < b.item GROUP BY 1, 2 HAVING count(*) >= (SELECT c FROM n)""")
+def w1_one_percent(spark, d):
+    """The usual floor: one per cent of the baskets."""
+    baskets = A.basket_words(spark, d)
+    c = CountAtLeast.fraction(0.01, rules.basket_count(baskets).first()[0])
+    return named(run_plan(item_screen_plan(itemset_query(2, having=c)), A.basket_catalog(spark, baskets)), "support")
+
+
 @_add("w2b_part_pairs_bad_screen", _pairs_sql(PARTS, "w", "count(*) >= 3"))
 def w2b(spark, d, c=3):
     cat = A.basket_catalog(spark, A.basket_lines(spark, d, "l_partkey"))
@@ -154,6 +163,12 @@ def w3_sequence(spark, d, c=60):
     return named(run_plan(plan_from(q, steps, chain=True), A.basket_catalog(spark, A.basket_brands(spark, d))), "support")
 
 
+@_add("w3_brand_search_sequence", f"{BRAND_SETS} SELECT * FROM t")
+def w3_search(spark, d, c=60):
+    """The sequence search's own plan for triples."""
+    return named(mine(itemset_query(3, c), A.basket_catalog(spark, A.basket_brands(spark, d)), "sequence"), "support")
+
+
 @_add(
     "w3_brand_levels",
     f"""{BRAND_SETS}, p AS (SELECT a.item AS item_1, b.item AS item_2, count(*) AS support FROM w a JOIN w b ON a.basket = b.basket AND a.item < b.item GROUP BY 1, 2 HAVING count(*) >= 60),
@@ -231,6 +246,22 @@ def w4_ratio(spark, d):
     return named(mine(q, A.basket_catalog(spark, A.basket_lines(spark, d)), "single"), "support", "support_first")
 
 
+@_add(
+    "w4_rules_brand_sets",
+    f"""{BRAND_SETS}, p AS (SELECT a.item AS item_1, b.item AS item_2, count(*) AS support FROM w a JOIN w b ON a.basket = b.basket AND a.item < b.item GROUP BY 1, 2 HAVING count(*) >= 60),
+s AS (SELECT item, count(*) AS support FROM w GROUP BY 1), r AS (
+SELECT 2 AS size, item_1 AS antecedent, item_2 AS consequent, p.support AS support_both, s.support AS support_first FROM p JOIN s ON s.item = item_1 UNION ALL
+SELECT 2, item_2, item_1, p.support, s.support FROM p JOIN s ON s.item = item_2 UNION ALL
+SELECT 3, t.item_1 || ',' || t.item_2, t.item_3, t.support, p.support FROM t JOIN p ON p.item_1 = t.item_1 AND p.item_2 = t.item_2 UNION ALL
+SELECT 3, t.item_1 || ',' || t.item_3, t.item_2, t.support, p.support FROM t JOIN p ON p.item_1 = t.item_1 AND p.item_2 = t.item_3 UNION ALL
+SELECT 3, t.item_2 || ',' || t.item_3, t.item_1, t.support, p.support FROM t JOIN p ON p.item_1 = t.item_2 AND p.item_2 = t.item_3)
+SELECT r.*, s.support AS support_second FROM r JOIN s ON s.item = consequent WHERE support_both * 6 >= support_first""",
+)
+def w4_sets(spark, d, c=60):
+    """Rules from the brand sets of all sizes; the SQL has sizes 2 and 3, all there are at sf0.01."""
+    return rules.set_rules(frequent_itemsets(A.basket_brands(spark, d), c), Fraction(1, 6))
+
+
 # -- side effects -------------------------------------------------------------
 
 DENSE = """ex AS (SELECT DISTINCT o_custkey AS p, l_suppkey AS s FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_returnflag = 'R'),
@@ -338,6 +369,16 @@ def w8_screened(spark, d, c=5):
     return named(run_plan(plan_from(q, steps), A.web(spark, d)), "support")
 
 
+@_add("w8_web_words_adaptive", f"WITH {WEB} SELECT word_1, word_2, count(*) AS support FROM u GROUP BY 1, 2 HAVING count(*) >= 3")
+def w8_adaptive(spark, d, c=3):
+    return named(mine(web_words_query(c), A.web(spark, d), "adaptive"), "support")
+
+
+@_add("w8_web_words_sequence", f"WITH {WEB} SELECT word_1, word_2, count(*) AS support FROM u GROUP BY 1, 2 HAVING count(*) >= 5")
+def w8_sequence(spark, d, c=5):
+    return named(mine(web_words_query(c), A.web(spark, d), "sequence"), "support")
+
+
 # -- paths ----------------------------------------------------------------------
 
 ARCS = """ar AS (SELECT DISTINCT a.l_partkey AS s, b.l_partkey AS t FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey AND a.l_linenumber + 1 = b.l_linenumber
@@ -390,6 +431,13 @@ def w10_words(spark, d, least=200_000):
     return named(run_plan(plan_from(q, screens), cat), "total_weight")
 
 
+ORACLES["w10_weighted_words_auto"] = ORACLES["w10_weighted_words_adaptive"] = ORACLES["w10_weighted_words"]
+for _how in ("auto", "adaptive"):
+    _add(f"w10_weighted_words_{_how}")(
+        lambda s, d, how=_how: named(mine(weighted_itemset_query(2, 200_000), A.basket_catalog(s, A.basket_words(s, d), A.document_weights(s, d)), how), "total_weight")
+    )
+
+
 @_add("w12_band_pairs", _pairs_sql(WORDS, "w", "count(*) BETWEEN 20 AND 30"))
 def w12(spark, d):
     q = itemset_query(2, having=Band(20, 30))
@@ -406,6 +454,12 @@ def w14_min(spark, d):
     return _weighted(spark, d, MinAtMost(Var("w"), 1_500), "smallest")
 
 
+for _name, _having, _measure in (("max", MaxAtLeast(Var("w"), 497_000), "largest"), ("min", MinAtMost(Var("w"), 1_500), "smallest")):
+    _add(f"w14_{_name}_price_pairs_auto", ORACLES[f"w14_{_name}_price_pairs"])(
+        lambda s, d, having=_having, measure=_measure: named(mine(weighted_itemset_query(2, having=having), A.basket_catalog(s, A.basket_lines(s, d), A.order_weights(s, d)), "auto"), measure)
+    )
+
+
 @_add("w15_partners_of_one", f"WITH {LINES} SELECT b.item AS item_2, count(*) AS support FROM w a JOIN w b ON a.basket = b.basket WHERE a.item = 7 AND b.item > 7 GROUP BY 1 HAVING count(*) >= 20")
 def w15(spark, d, supplier=7, c=20):
     q = bind(itemset_query(2, c), Param("item_1"), supplier)
@@ -425,7 +479,6 @@ def trace_words(spark, d, c=20):
 @_add("screen_trace_adaptive_parts")
 def trace_parts(spark, d, c=4):
     _, run = run_adaptive(side_effect_query(c), A.part_medical(spark, d))
-    run.close()
     return trace_frame(spark, run.trace)
 
 
@@ -504,7 +557,23 @@ def op_json(spark, d):
     return named(mine(pattern(u, [match("has", u, k)], CountAtLeast(3)), cat, "single"), "support")
 
 
-@_add("op_session_baskets")
+@_add("op_patterns_ranked", f"{_PAIRS} SELECT *, rank() OVER s AS rank, dense_rank() OVER s AS dense_rank, ntile(4) OVER (PARTITION BY item_1 ORDER BY support DESC, item_2)::INT AS tile FROM pr WINDOW s AS (PARTITION BY item_1 ORDER BY support DESC)")
+def op_ranked(spark, d):
+    out = relational.ranked(w2(spark, d), ["item_1"])
+    return out.select("item_1", "item_2", "support", F.col("rank").cast("long").alias("rank"), F.col("dense_rank").cast("long").alias("dense_rank"), "tile")
+
+
+@_add("op_compare_supports", f"{_PAIRS} SELECT a.item_1, a.item_2, a.support AS first, CASE WHEN a.support >= 25 THEN a.support END AS second FROM pr a")
+def op_compare(spark, d):
+    return relational.compare_supports(w2(spark, d), w2(spark, d, 25), ["item_1", "item_2"])
+
+
+@_add(
+    "op_session_baskets",
+    """WITH g AS (SELECT user_id, event_type, ts, CASE WHEN ts < lag(ts) OVER o + INTERVAL 6 HOUR THEN 0 ELSE 1 END AS fresh FROM events WINDOW o AS (PARTITION BY user_id ORDER BY ts)),
+s AS (SELECT DISTINCT user_id, event_type AS item, n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts RANGE UNBOUNDED PRECEDING) AS n FROM g))
+SELECT a.item AS item_1, b.item AS item_2, count(*) AS support FROM s a JOIN s b ON a.user_id = b.user_id AND a.n = b.n AND a.item < b.item GROUP BY 1, 2""",
+)
 def op_sessions(spark, d):
     pairs = pair_rows(session_baskets(load(spark, d, "events"), "6 hours", None))
     return pairs.groupBy("item_1", "item_2").agg(F.count(F.lit(1)).alias("support"))

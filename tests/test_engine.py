@@ -107,3 +107,62 @@ def test_itemsets_of_any_size(spark, monkeypatch):
     monkeypatch.setattr(workloads.A, "basket_brands", lambda spark, d: df)
     assert rows(workloads.w13(spark, "", 2)) == {(len(s), ",".join(s), found[s]) for s in largest}
     assert {(tuple(x for x in r[1:-1] if x), r[-1]) for r in workloads.w3_levels(spark, "", 2).collect()} == set(found.items())
+
+
+def test_adaptive_runs_leave_nothing_persisted_and_count_once(spark):
+    from patternmine import Catalog
+    from patternmine.operators.mine import mine
+    from patternmine.operators.shapes import itemset_query
+    from patternmine.plans.adaptive import run_adaptive
+
+    rows = [(b, i) for b in range(40) for i in range(12) if (b * 7 + i * 3) % 5 < 2]
+    cat = Catalog(spark)
+    cat.register("baskets", spark.createDataFrame(rows, "basket long, item long"), ["basket", "item"])
+    q = itemset_query(2, 5)
+    found, run = run_adaptive(q, cat)
+    leaves = [t for t in run.trace if t.node == "baskets"]
+    assert len(leaves) == 2 and leaves[1].reason.startswith("shared") and leaves[0].ratio == leaves[1].ratio
+    # one aggregate above the join: its rows are known to be distinct
+    assert found._jdf.queryExecution().optimizedPlan().toString().split("Join")[0].count("Aggregate") == 1
+    want = {tuple(r) for r in mine(q, cat, "single").collect()}
+    assert {tuple(r) for r in found.collect()} == want and want
+    assert spark.sparkContext._jsc.getPersistentRDDs().size() == 0
+
+
+def test_sums_and_extremes_screen(spark):
+    from patternmine import Catalog
+    from patternmine.conditions import MaxAtLeast, MinAtMost, SumAtLeast
+    from patternmine.model import Var
+    from patternmine.operators.mine import choose, mine
+    from patternmine.operators.shapes import weighted_itemset_query
+
+    rows = [(b, i) for b in range(60) for i in range(30) if (b + i * i) % 7 == 0 or i < 4]
+    cat = Catalog(spark)
+    cat.register("baskets", spark.createDataFrame(rows, "basket long, item long"), ["basket", "item"])
+    cat.register("importance", spark.createDataFrame([(b, b % 11) for b in range(60)], "basket long, weight long"), ["basket", "weight"], key=["basket"])
+    for having in (SumAtLeast(Var("w"), 200), MaxAtLeast(Var("w"), 10), MinAtMost(Var("w"), 0)):
+        q = weighted_itemset_query(2, having=having)
+        want = {tuple(r) for r in mine(q, cat, "single").collect()}
+        for how in ("auto", "param_sets", "sequence", "adaptive"):
+            assert {tuple(r) for r in mine(q, cat, how).collect()} == want
+    assert len(choose(weighted_itemset_query(2, having=SumAtLeast(Var("w"), 200)), cat, "auto")) > 1
+
+
+def test_rules_from_sets_against_brute_force(spark):
+    from fractions import Fraction
+    from itertools import combinations
+
+    from patternmine.operators.itemsets import frequent_itemsets
+    from patternmine.operators.rules import set_rules
+
+    baskets = [{"a", "b", "c", "d"}] * 4 + [{"a", "b", "c"}] * 3 + [{"a", "d"}, {"b"}, {"c", "d"}]
+    df = spark.createDataFrame([(k, i) for k, b in enumerate(baskets) for i in b], "basket long, item string")
+    count = lambda s: sum(set(s) <= b for b in baskets)
+    want = set()
+    for k in (2, 3, 4):
+        for s in combinations("abcd", k):
+            for right in s:
+                left = [x for x in s if x != right]
+                if count(s) >= 3 and count(s) * 5 >= count(left) * 3:
+                    want.add((k, ",".join(left), right, count(s), count(left), count(right)))
+    assert {tuple(r) for r in set_rules(frequent_itemsets(df, 3), Fraction(3, 5)).collect()} == want
