@@ -19,13 +19,15 @@ def main():
     conf = {"spark.sql.shuffle.partitions": str(4 * int(cpus) if cpus.isdigit() else 32), "spark.driver.memory": "16g", "spark.ui.enabled": "false", "spark.ui.showConsoleProgress": "false", "spark.sql.session.timeZone": "UTC"}
     spark = SparkSession.builder.master(f"local[{cpus}]").config(map=conf).getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
-    c = 200
+    # 200 of sf0.1's baskets are as 20 of sf0.01's, where the published threshold of 20 is run
+    c = 20 if d.rstrip("/").endswith(("sf0.01", "sf0.001")) else 200
     runs = {
         "warm_up": lambda: w.w2(spark, d),
         "w1_word_pairs_plain": lambda: baselines.plain_pairs(A.basket_words(spark, d), c),
         "w1_word_pairs_prefiltered": lambda: baselines.prefiltered_pairs(A.basket_words(spark, d), c),
         "w1_word_pairs_screened": lambda: w.w1_screened(spark, d, c),
         "w1_word_pairs_adaptive": lambda: w.w1_adaptive(spark, d, c),
+        "w1_word_pairs_one_percent": lambda: w.w1_one_percent(spark, d),
         "w2_supplier_pairs": lambda: w.w2(spark, d),
         "w5_side_effects_single": lambda: w.QUERIES["w5_side_effects_single"](spark, d),
         "w5_side_effects_two_screens": lambda: w.QUERIES["w5_side_effects_two_screens"](spark, d),
@@ -42,7 +44,9 @@ def main():
         took[name] = round(time.time() - began, 3)
         spark.catalog.clearCache()
     took.pop("warm_up")
-    print(json.dumps({"metric": "headline_queries_total", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "screening_speedup": round(took["w1_word_pairs_plain"] / took["w1_word_pairs_screened"], 2), "sf": d.rsplit("sf", 1)[-1]}))
+    # the plain baseline is what the engine is measured against, not a part of it
+    plain = took["w1_word_pairs_plain"]
+    print(json.dumps({"metric": "headline_queries_total_without_plain_baseline", "value": round(sum(took.values()) - plain, 3), "unit": "sec", "plain_baseline_seconds": plain, "queries": took, "threshold": c, "screening_speedup": round(took["w1_word_pairs_plain"] / took["w1_word_pairs_screened"], 2), "sf": d.rsplit("sf", 1)[-1]}))
 
 
 if __name__ == "__main__":
