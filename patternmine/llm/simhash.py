@@ -145,7 +145,8 @@ def near_fingerprints(queries: DataFrame, every: DataFrame, radius: int = RADIUS
     equal = [F.when(_block(a, b, other) == 0, F.lit(1 << i)).otherwise(F.lit(0)) for i, (a, b) in enumerate(zip(edges, edges[1:], strict=False))]
     up_to = F.call_function("shiftleft", F.lit(2).cast("long"), F.col("q_last")) - F.lit(1)
     here = F.bit_count(reduce(lambda x, y: x + y, equal).cast("long").bitwiseAND(up_to)) == k
-    met = rows(asked, "q").join(rows(stored, "p"), (F.col("q_table") == F.col("p_table")) & (F.col("q_front") == F.col("p_front")) & (differ <= radius) & here)
+    # Spark sizes exploded rows by the table they come from, so it would broadcast one many times its limit
+    met = rows(asked, "q").hint("merge").join(rows(stored, "p"), (F.col("q_table") == F.col("p_table")) & (F.col("q_front") == F.col("p_front")) & (differ <= radius) & here)
     return met.select(*[f"q{i}" for i in range(4)], *names, differ.alias("distance"))
 
 
